@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import licences, lines, mixing
+from . import archives, decontam, langid, licences, lines, mixing, secretscan
 from .supermin import near_duplicates
 
 
@@ -14,6 +14,22 @@ def _table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
+def op1_benchmark_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return decontam.find_leaks(_table(spark, sf_dir, "documents"), _table(spark, sf_dir, "benchmark"))
+
+
+def op4_secret_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return secretscan.scan_secrets(_table(spark, sf_dir, "documents"))
+
+
+def op5_warc_zip(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return archives.round_trip(_table(spark, sf_dir, "pages"))
+
+
+def op6_language_id(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return langid.identify(_table(spark, sf_dir, "documents"))
+
+
 def op7_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return lines.line_digests(_table(spark, sf_dir, "documents"))
 
@@ -31,8 +47,8 @@ def op10_license_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {f.__name__: f for f in (op7_line_dedup, op8_mixing, op9_minhash_near_dedup, op10_license_scan)}
+    return {f.__name__: f for f in (op1_benchmark_decontamination, op4_secret_scan, op5_warc_zip, op6_language_id, op7_line_dedup, op8_mixing, op9_minhash_near_dedup, op10_license_scan)}
 
 
 def oracle_sql() -> dict[str, str]:
-    return {"op7_line_dedup": lines.ORACLE, "op8_mixing": mixing.ORACLE, "op10_license_scan": licences.oracle()}
+    return {"op5_warc_zip": archives.ORACLE, "op7_line_dedup": lines.ORACLE, "op8_mixing": mixing.ORACLE, "op10_license_scan": licences.oracle()}
