@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import archives, decontam, langid, licences, lines, mixing, neighbours, secretscan
+from . import archives, decontam, langid, licences, lines, mixing, neighbours, passages, secretscan
 from .supermin import near_duplicates
 
 
@@ -22,6 +22,10 @@ def op2_approximate_neighbours(spark: SparkSession, sf_dir: str) -> DataFrame:
     return neighbours.nearest(_table(spark, sf_dir, "embeddings"))
 
 
+def op3_substring_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return passages.repeated_passages(_table(spark, sf_dir, "documents"))
+
+
 def op4_secret_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
     return secretscan.scan_secrets(_table(spark, sf_dir, "documents"))
 
@@ -51,7 +55,7 @@ def op10_license_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {f.__name__: f for f in (op1_benchmark_decontamination, op2_approximate_neighbours, op4_secret_scan, op5_warc_zip, op6_language_id, op7_line_dedup, op8_mixing, op9_minhash_near_dedup, op10_license_scan)}
+    return {f.__name__: f for f in (op1_benchmark_decontamination, op2_approximate_neighbours, op3_substring_dedup, op4_secret_scan, op5_warc_zip, op6_language_id, op7_line_dedup, op8_mixing, op9_minhash_near_dedup, op10_license_scan)}
 
 
 def oracle_sql() -> dict[str, str]:
