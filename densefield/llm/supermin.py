@@ -19,3 +19,16 @@ def near_duplicates(docs: DataFrame, percent: int = 85, registers: int = 64, row
     """
     groups, _ = near_groups(docs.select(F.col("doc_id").alias("k"), "text"), percent, "super_minhash", registers, rows)
     return groups.select(F.col("k").alias("doc_id"), F.col("n").alias("n_shingles"), F.col("component").alias("component_id"), F.coalesce(F.col("k") == F.col("component"), F.lit(True)).alias("kept"))
+
+
+def keep_one(docs: DataFrame, percent: int = 85) -> DataFrame:
+    """``docs`` with one document of each group of near copies, the one with the least doc_id; all columns stay.
+
+    Rows that repeat both doc_id and text are one document; rows with a null doc_id stay as they are.
+    """
+    mark = F.xxhash64(F.coalesce("text", F.lit("")))
+    named = docs.where("doc_id is not null").withColumn("_mark", mark)
+    groups, _ = near_groups(named.select(F.struct("doc_id", F.col("_mark").alias("mark")).alias("k"), "text"), percent)
+    kept = groups.where("k = component").select(F.col("k.doc_id").alias("doc_id"), F.col("k.mark").alias("_mark")).distinct()
+    out = named.join(kept.hint("merge"), ["doc_id", "_mark"], "left_semi").dropDuplicates(["doc_id", "_mark"]).select(docs.columns)
+    return out.unionByName(docs.where("doc_id is null"))
