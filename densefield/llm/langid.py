@@ -1,6 +1,7 @@
 """Language ID (operator 6): compression classification with per-language zstandard raw-content dictionaries.
 
 A text is compressed once with each language's dictionary; the language whose dictionary leaves the fewest bytes wins. The margin to the second says how sure that is.
+Short texts, which zstandard would store as they are, are measured by the bytes they add behind stretches of the dictionary.
 """
 
 from __future__ import annotations
@@ -15,6 +16,7 @@ from pyspark.sql import functions as F
 
 _WORD = re.compile(r"[^\W\d_]+")
 _LETTER = re.compile(r"[^\W\d_]")
+_SHORT, _BEHIND, _STRETCH = 250, 4, 1000
 
 
 def normalised(text: str) -> bytes:
@@ -52,15 +54,21 @@ class Classifier:
     def __init__(self, dictionaries: dict[str, bytes], level: int, piece: int) -> None:
         self.langs = sorted(dictionaries)
         self.piece = piece
+        self.before = [[d[len(d) * i // _BEHIND :][:_STRETCH] + b" " for i in range(_BEHIND)] for d in (dictionaries[x] for x in self.langs)]
         self.tools = [zstandard.ZstdCompressor(level=level, dict_data=zstandard.ZstdCompressionDict(dictionaries[x] or b" ", dict_type=zstandard.DICT_TYPE_RAWCONTENT), write_checksum=False, write_content_size=False, write_dict_id=False) for x in self.langs]
+        self.base = [sum(len(t.compress(b)) for b in own) for t, own in zip(self.tools, self.before)]
+
+    def _costs(self, data: bytes) -> list[int]:
+        if len(data) < _SHORT:
+            return [max(1, sum(len(t.compress(b + data)) for b in own) - base) for t, own, base in zip(self.tools, self.before, self.base)]
+        pieces = [data[i : i + self.piece] for i in range(0, len(data), self.piece)]
+        return [sum(len(t.compress(p)) for p in pieces) for t in self.tools]
 
     def __call__(self, text: str | None) -> tuple[str, float, float]:
         """Language, score and margin; ``und`` if there is no letter or no language was learned."""
         if not text or not self.langs or not _LETTER.search(text):
             return "und", 0.0, 0.0
-        data = normalised(text)
-        pieces = [data[i : i + self.piece] for i in range(0, len(data), self.piece)]
-        costs = [sum(len(t.compress(p)) for p in pieces) for t in self.tools]
+        costs = self._costs(normalised(text))
         best = min(range(len(costs)), key=lambda i: (costs[i], i))
         rest = min((c for i, c in enumerate(costs) if i != best), default=2 * costs[best])
         margin = (rest - costs[best]) / max(rest, 1)
