@@ -7,6 +7,8 @@
    of its links, never pairs. This is linear in the bucket's size.
 5. Only buckets of several blocks whose keys are not yet all connected get a second pass over pairs of blocks, so that no link is lost whatever the group's size.
 6. Components of all links.
+
+Joins of texts and bands are hinted to sort-merge: each side grows with the corpus, so none is ever broadcast, and the plan is the same at every size.
 """
 
 from __future__ import annotations
@@ -154,16 +156,20 @@ def near_groups(items: DataFrame, percent: int, kind: str = "super_minhash", reg
     sets = marks.where("n > 0 and k is not null").groupBy("h1", "h2", "n").agg(F.min(F.struct("k", "bands")).alias("least")).select("h1", "h2", "n", F.col("least.k").alias("k"), F.col("least.bands").alias("bands"))
     sets = kept(sets, "sets")
     member = sets.select("k", "h1", F.explode("bands").alias("bucket"))
+    # most buckets hold one key: they go before anything wider than a key and a count is shuffled
+    shared = member.groupBy("bucket").agg(F.count(F.lit(1)).alias("size")).where("size > 1")
+    member = kept(member.join(shared.hint("merge"), "bucket"), "members")
     id1, id2 = F.xxhash64("k", "h1"), F.xxhash64(F.lit(1), "h1", "k")
-    buckets = member.groupBy("bucket").agg(F.count(F.lit(1)).alias("size"), F.min("k").alias("least"), F.bit_xor(id1).alias("x1"), F.bit_xor(id2).alias("x2")).where("size > 1")
-    buckets = buckets.groupBy("size", "least", "x1", "x2").agg(F.min("bucket").alias("bucket")).select("bucket", "size", "least")
+    buckets = member.groupBy("bucket", "size").agg(F.min("k").alias("least"), F.bit_xor(id1).alias("x1"), F.bit_xor(id2).alias("x2"))
+    buckets = buckets.groupBy("size", "least", "x1", "x2").agg(F.min("bucket").alias("bucket")).select("bucket", "least")
     blocks = F.ceil(F.col("size") / F.lit(BLOCK))
-    placed = member.join(buckets, "bucket").select("bucket", "k", "h1", "size", blocks.alias("blocks"), F.pmod(F.xxhash64(F.lit(5), "k", "h1"), blocks).cast("long").alias("block"), (F.col("k") == F.col("least")).alias("first"))
+    placed = member.join(buckets.hint("merge"), "bucket").select("bucket", "k", "h1", blocks.alias("blocks"), F.pmod(F.xxhash64(F.lit(5), "k", "h1"), blocks).cast("long").alias("block"), (F.col("k") == F.col("least")).alias("first"))
     at = F.struct("bucket", "blocks", "block", "first")
     placed = kept(placed.groupBy("k", "h1").agg(F.collect_list(at).alias("at")), "placed")
-    texts = items.select("k", "text").join(placed, "k").select("k", "h1", "text", F.explode("at").alias("p")).select("k", "h1", "text", "p.*")
+    texts = kept(items.select("k", "text").join(placed.hint("merge"), "k").select("k", "h1", "text", "at"), "texts")
+    spread = texts.select("k", "h1", "text", F.explode("at").alias("p")).select("k", "h1", "text", "p.*")
     own = F.when(F.col("first"), F.sequence(F.lit(0).cast("long"), F.col("blocks") - 1)).otherwise(F.array("block"))
-    once = texts.select("k", "h1", "text", "bucket", F.explode(own).alias("block"))
+    once = spread.select("k", "h1", "text", "bucket", F.explode(own).alias("block"))
     links = kept(_links(once, percent, False), "links")
     labels = components(links)
     large = placed.select("k", "h1", F.explode("at").alias("p")).select("k", "h1", "p.*").where("blocks > 1")
@@ -173,14 +179,14 @@ def near_groups(items: DataFrame, percent: int, kind: str = "super_minhash", reg
         mixed = named.groupBy("bucket").agg(F.min("comp").alias("lo"), F.max("comp").alias("hi")).where("lo != hi").select("bucket")
         again = named.join(mixed, "bucket").select("k", "h1", "comp", "bucket", "blocks", "block")
         again = again.groupBy("k", "h1", "comp").agg(F.collect_list(F.struct("bucket", "blocks", "block")).alias("at"))
-        rows_again = items.select("k", "text").join(again, "k").select("k", "h1", "comp", "text", F.explode("at").alias("p")).select("k", "h1", "comp", "text", "p.*")
+        rows_again = texts.drop("at").join(again.hint("merge"), ["k", "h1"]).select("k", "h1", "comp", "text", F.explode("at").alias("p")).select("k", "h1", "comp", "text", "p.*")
         other = F.explode(F.expr("filter(sequence(0L, blocks - 1), j -> j != block)")).alias("other")
         pairs = rows_again.select("k", "h1", "comp", "text", "bucket", "blocks", "block", other)
         pairs = pairs.select("k", "h1", "comp", "text", "bucket", (F.least("block", "other") * F.col("blocks") + F.greatest("block", "other")).alias("block"), F.when(F.col("block") < F.col("other"), 0).otherwise(1).cast("int").alias("side"))
         more = kept(_links(pairs, percent, True), "links")
         labels = components(links.unionByName(more).unionByName(labels.select(F.col("component").alias("a"), F.col("node").alias("b"))))
     reps = sets.select("h1", "h2", "n", F.col("k").alias("rep")).join(labels.withColumnRenamed("node", "rep"), "rep", "left").select("h1", "h2", "n", F.coalesce("component", "rep").alias("component"))
-    out = marks.drop("bands").join(reps, ["h1", "h2", "n"], "left").select("k", "n", "h1", "h2", F.when(F.col("k").isNotNull(), F.coalesce("component", "k")).alias("component"))
+    out = marks.drop("bands").join(reps.hint("merge"), ["h1", "h2", "n"], "left").select("k", "n", "h1", "h2", F.when(F.col("k").isNotNull(), F.coalesce("component", "k")).alias("component"))
 
     def clean() -> None:
         for p in paths:
