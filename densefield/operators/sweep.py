@@ -20,10 +20,11 @@ CELL = ("t", "ci", "cj")
 
 
 def _reach(o: str, half: int, edge: int, count: int) -> Column:
-    """Indexes of the cells of this edge from which an object at ``o`` is seen."""
-    lo = F.greatest(F.lit(0).cast("long"), floor_div(F.col(o) - half, edge))
-    hi = F.least(F.lit(count - 1).cast("long"), floor_div(F.col(o) + (half - 1), edge))
-    return F.when(lo <= hi, F.sequence(lo, hi)).otherwise(F.array().cast("array<bigint>"))
+    """Indexes of the cells of this edge from which an object at ``o`` (not further outside than ``half``) is seen."""
+    shift = -(-half // edge)  # keeps the dividend positive, where div rounds down
+    lo = F.expr(f"greatest(0L, ({o} + {shift * edge - half}L) div {edge}L - {shift}L)")
+    hi = F.expr(f"least({count - 1}L, ({o} + {half - 1}L) div {edge}L)")
+    return F.when(lo <= hi, F.sequence(lo, hi))  # null: no rows
 
 
 def spread(pos: DataFrame, l: int, edge: int, count: int, by: tuple[str, ...] = ()) -> DataFrame:

@@ -118,7 +118,7 @@ def leaves(poly: PolySpec, bound: str) -> str:
     tx = ", ".join(f"{basis(i, f'(a + b) / {e}::DOUBLE - 1.0::DOUBLE')} AS t{i}" for i in range(poly.k + 1))
     value = " + ".join(f"a_{i}_{j} * u.t{i} * v.t{j}" for i, j in poly.terms)
     return (
-        f"cut(n, a, b) AS (VALUES {rows}), base AS MATERIALIZED (SELECT a, b, {tx} FROM cut), "
+        f"leafcut(n, a, b) AS (VALUES {rows}), base AS MATERIALIZED (SELECT a, b, {tx} FROM leafcut), "
         f"leaf AS MATERIALIZED (SELECT gx, gy, gx::BIGINT * {e} + u.a AS x_lo, gx::BIGINT * {e} + u.b AS x_hi, gy::BIGINT * {e} + v.a AS y_lo, gy::BIGINT * {e} + v.b AS y_hi FROM coefs, base u, base v WHERE {value} >= {bound})"
     )
 

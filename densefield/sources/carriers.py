@@ -54,7 +54,8 @@ def carrier(spark: SparkSession, sf_dir: str, name: str = "orders") -> DataFrame
     df = df.select(*(F.expr(e).alias(c) for c, e in first.items()))
     for step in rest:
         df = df.select("*", *(F.expr(e).alias(c) for c, e in step.items()))
-    return df.select("oid", "ref_t", "x", "y", "vx", "vy", *more)
+    # a one-row generator keeps filters on x and y from being pushed down as copies of the whole derivation
+    return df.select("oid", "ref_t", *more, F.inline(F.array(F.struct("x", "y", "vx", "vy")))).select("oid", "ref_t", "x", "y", "vx", "vy", *more)
 
 
 def carrier_sql(name: str = "orders") -> str:
