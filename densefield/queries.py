@@ -97,7 +97,7 @@ def _(spark, d):
     return _objs(spark, d).select("oid", F.round(scalar.speed("vx", "vy"), 6).alias("speed"), scalar.heading_octant("vx", "vy").alias("octant"))
 
 
-@_register("morton_keys", f"WITH c AS ({S.positions()}) SELECT 1" and _with(S.positions(), "SELECT oid, CAST(list_sum(list_transform(range(16), lambda b: (((x // 10000) >> b) & 1) * (1::BIGINT << CAST(2 * b AS INT)) + (((y // 10000) >> b) & 1) * (1::BIGINT << CAST(2 * b + 1 AS INT)))) AS BIGINT) AS key FROM pos"))
+@_register("morton_keys", _with(S.positions(), "SELECT oid, CAST(list_sum(list_transform(range(16), lambda b: (((x // 10000) >> b) & 1) * (1::BIGINT << CAST(2 * b AS INT)) + (((y // 10000) >> b) & 1) * (1::BIGINT << CAST(2 * b + 1 AS INT)))) AS BIGINT) AS key FROM pos"))
 def _(spark, d):
     return motion.positions_at(_objs(spark, d), 0).select("oid", scalar.morton(scalar.floor_div("x", 10_000), scalar.floor_div("y", 10_000)).alias("key"))
 
@@ -296,7 +296,7 @@ def _(spark, d):
     return api.dense_regions(objs, L, rel_rho=5).select(*RECT)
 
 
-@_register("exact_by_priority", _with(f"{S.positions()}", "SELECT o_orderpriority, CAST(y // 40000 AS INT) AS bi, count(*) AS n FROM pos GROUP BY ALL") if False else None)
+@_register("exact_by_priority")
 def _(spark, d):
     objs = _objs(spark, d)
     return api.dense_regions(objs, L, rel_rho=1, by=("o_orderpriority",)).groupBy("o_orderpriority").agg(F.count(F.lit(1)).alias("rects"), F.sum(scalar.rect_area()).alias("area"))
