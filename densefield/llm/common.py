@@ -10,15 +10,17 @@ from collections.abc import Iterable, Iterator
 
 import numpy as np
 import pyarrow as pa
-import xxhash
 from pyspark.sql import DataFrame, SparkSession
 
-_WORDS_KEPT = 400_000
 _MULTIPLIERS = np.array(
     [0x9E3779B97F4A7C15, 0xC2B2AE3D27D4EB4F, 0x165667B19E3779F9, 0xD6E8FEB86659FD93, 0xA0761D6478BD642F, 0xE7037ED1A0B428DB, 0x8EBC6AF09C88C6E3, 0x589965CC75374CC3],
     dtype=np.uint64,
 )
 _own: dict[str, str] = {}
+_PIECE, _BASE = 1 << 20, 0xD1342543DE82EF95
+_grown: dict[str, np.ndarray] = {}
+_IS_SPACE = np.isin(np.arange(256), [9, 10, 11, 12, 13, 32])
+_LETTERS = np.random.default_rng(20240101).integers(1, 2**63, 256).astype(np.uint64) * np.uint64(2) + np.uint64(1)
 
 
 def shared_dir(spark: SparkSession) -> str:
@@ -53,19 +55,6 @@ def written(df: DataFrame, name: str) -> tuple[DataFrame, str]:
     return spark.read.schema(df.schema).parquet(path), path
 
 
-class WordHash(dict):
-    """64-bit hash of each word of bytes; forgets everything at a bounded number of words."""
-
-    def __missing__(self, word: bytes) -> int:
-        if len(self) >= _WORDS_KEPT:
-            self.clear()
-        h = self[word] = xxhash.xxh3_64_intdigest(word)
-        return h
-
-
-_words = WordHash()
-
-
 def mix64(x: np.ndarray) -> np.ndarray:
     """Finalising bit mixer of 64-bit values."""
     x = (x ^ (x >> np.uint64(30))) * np.uint64(0xBF58476D1CE4E5B9)
@@ -73,21 +62,93 @@ def mix64(x: np.ndarray) -> np.ndarray:
     return x ^ (x >> np.uint64(31))
 
 
-def shingle_set(text: bytes | None, width: int = 5) -> np.ndarray:
-    """Sorted distinct 64-bit hashes of the word shingles of a UTF-8 text.
+def _powers(n: int) -> tuple[np.ndarray, np.ndarray]:
+    """The first ``n`` powers of the base and of its inverse."""
+    if len(_grown.get("up", ())) < n:
+        size = min(_PIECE, max(1 << 16, 2 * n))
+        for name, base in (("up", _BASE), ("down", pow(_BASE, -1, 1 << 64))):
+            steps = np.full(size, base, np.uint64)
+            steps[0] = 1
+            _grown[name] = np.cumprod(steps, dtype=np.uint64)
+    return _grown["up"][:n], _grown["down"][:n]
+
+
+def _long_word(data: np.ndarray) -> int:
+    """The polynomial of one word of any length, a piece at a time."""
+    total = 0
+    for at in range(0, len(data), _PIECE):
+        part = data[at : at + _PIECE]
+        total += int((_LETTERS[part] * _powers(len(part))[0]).sum(dtype=np.uint64)) * pow(_BASE, at, 1 << 64)
+    return total % (1 << 64)
+
 
-    Words are what ASCII white space parts, A-Z lower-cased (both are what ``bytes`` methods do). Fewer words than ``width``: the whole sequence is one shingle. No words: empty.
+def _piece_hashes(data: np.ndarray, space: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Starts and hashes of the words of a piece that cuts no word: polynomials of table values of the bytes, by differences of one running sum."""
+    edge = np.empty(len(data) + 1, bool)
+    edge[0], edge[-1] = not space[0], not space[-1]
+    np.not_equal(space[1:], space[:-1], out=edge[1:-1])
+    marks = np.flatnonzero(edge)
+    start, end = marks[0::2], marks[1::2]
+    up, down = _powers(len(data))
+    total = np.concatenate([np.zeros(1, np.uint64), np.cumsum(_LETTERS[data] * up, dtype=np.uint64)])
+    return start, mix64((total[end] - total[start]) * down[start] + (end - start).astype(np.uint64) * _MULTIPLIERS[6])
+
+
+def word_hashes(texts: list[bytes]) -> tuple[np.ndarray, np.ndarray]:
+    """64-bit hashes of the words of all texts in their order, and where each text's words start (one more entry than texts).
+
+    Words are what ASCII white space parts, A-Z lower-cased (both are what ``bytes`` methods do). No Python object is made for a word.
     """
-    words = text.lower().split() if text else ()
-    n = len(words)
-    if not n:
-        return np.empty(0, np.uint64)
-    h = np.fromiter(map(_words.__getitem__, words), np.uint64, n)
-    span = min(width, n)
-    total = h[: n - span + 1] * _MULTIPLIERS[0]
-    for i in range(1, span):
-        total = mix64(total) + h[i : n - span + 1 + i] * _MULTIPLIERS[i % 8]
-    return np.unique(mix64(total + np.uint64(span)))
+    data = np.frombuffer(b" ".join(texts).lower(), np.uint8)
+    space = _IS_SPACE[data]
+    starts, hashes, at = [], [], 0
+    while at < len(data):
+        end = min(at + _PIECE, len(data))
+        if end < len(data):
+            gaps = np.flatnonzero(space[at:end])
+            if len(gaps):
+                end = at + int(gaps[-1]) + 1
+            else:  # one word fills the piece
+                after = np.flatnonzero(space[end:])
+                end = end + int(after[0]) if len(after) else len(data)
+                first = at
+                starts.append(np.array([first]))
+                hashes.append(mix64(np.array([_long_word(data[first:end])], np.uint64) + np.array([end - first], np.uint64) * _MULTIPLIERS[6]))
+                at = end
+                continue
+        s, h = _piece_hashes(data[at:end], space[at:end])
+        starts.append(s + at)
+        hashes.append(h)
+        at = end
+    start = np.concatenate(starts) if starts else np.zeros(0, np.int64)
+    offsets = np.cumsum([0, *(len(t) + 1 for t in texts)])
+    return np.concatenate(hashes) if hashes else np.zeros(0, np.uint64), np.searchsorted(start, offsets)
+
+
+def shingle_sets(texts: list[bytes | None], width: int = 5) -> list[np.ndarray]:
+    """Sorted distinct 64-bit hashes of the word shingles of each UTF-8 text.
+
+    Fewer words than ``width``: the whole sequence is one shingle. No words, or null: empty.
+    """
+    h, at = word_hashes([t or b"" for t in texts])
+
+    def run(first: np.ndarray, span: int) -> np.ndarray:
+        total = h[first] * _MULTIPLIERS[0]
+        for i in range(1, span):
+            total = mix64(total) + h[first + i] * _MULTIPLIERS[i % 8]
+        return mix64(total + np.uint64(span))
+
+    full = run(np.arange(max(0, len(h) - width + 1)), width)
+    out = []
+    for a, b in zip(at[:-1].tolist(), at[1:].tolist()):
+        n = b - a
+        out.append(np.unique(full[a : b - width + 1]) if n >= width else run(np.array([a]), n) if n else np.empty(0, np.uint64))
+    return out
+
+
+def shingle_set(text: bytes | None, width: int = 5) -> np.ndarray:
+    """``shingle_sets`` of one text."""
+    return shingle_sets([text], width)[0]
 
 
 def sorted_runs(batches: Iterable[pa.RecordBatch], keys: list[str]) -> Iterator[pa.Table]:

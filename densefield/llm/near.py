@@ -21,12 +21,12 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from .common import remove, shingle_set, sorted_runs, written
+from .common import remove, shingle_sets, sorted_runs, written
 from .components import Forest, components
 from .sketches import band_keys, minhash, set_marks, super_minhash
 
 BLOCK = 192
-_ELEMENTS_HELD = 1_000_000
+_BYTES_HELD = 1_000_000
 _SKETCHES = {"super_minhash": super_minhash, "minhash": minhash}
 
 
@@ -36,11 +36,11 @@ def _sketcher(kind: str, registers: int, rows: int) -> Callable:
             keys, texts = batch.column(0), batch.column(1).cast(pa.large_binary()).to_pylist()
             first = 0
             while first < len(texts):
-                sets, held, i = [], 0, first
-                while i < len(texts) and held < _ELEMENTS_HELD:
-                    sets.append(shingle_set(texts[i]))
-                    held += len(sets[-1])
+                held, i = 0, first
+                while i < len(texts) and held < _BYTES_HELD:
+                    held += len(texts[i] or b"")
                     i += 1
+                sets = shingle_sets(texts[first:i])
                 starts = np.concatenate([[0], np.cumsum([len(s) for s in sets])]).astype(np.int64)
                 values = np.concatenate(sets)
                 h1, h2 = set_marks(values, starts)
@@ -101,7 +101,7 @@ def _forest_of(percent: int, across: bool) -> Callable:
             kind = group.column("k").type
             texts = group.column("text").cast(pa.large_binary()).to_pylist()
             want = group.column("h1").to_numpy()
-            sets = [shingle_set(t) for t in texts]
+            sets = shingle_sets(texts)
             marks = set_marks(np.concatenate(sets), np.concatenate([[0], np.cumsum([len(s) for s in sets])]).astype(np.int64))[0]
             rows = np.flatnonzero(marks == want)  # a row that shares its key with another text is not the one meant
             if len(rows) < 2:
@@ -137,11 +137,11 @@ def _links(rows: DataFrame, percent: int, across: bool) -> DataFrame:
     return dealt.mapInArrow(_forest_of(percent, across), T.StructType([T.StructField("a", key), T.StructField("b", key)]))
 
 
-def near_groups(items: DataFrame, percent: int, kind: str = "super_minhash", registers: int = 64, rows: int = 4) -> tuple[DataFrame, Callable[[], None]]:
+def near_groups(items: DataFrame, percent: int, kind: str = "super_minhash", registers: int = 64, rows: int = 4, least: int = 0) -> tuple[DataFrame, Callable[[], None]]:
     """``items(k, text)`` -> ``(k, n, h1, h2, component)`` for every row, and a function that deletes the tables written on the way.
 
     component is the least key reachable over links with 100 * intersection >= percent * union of the sets of 5-word shingles; rows with empty sets are linked
-    with nothing. Null keys: component null. Rows that repeat a key are texts of their own.
+    with nothing. Rows whose sets have fewer than ``least`` elements are left out. Null keys: component null. Rows that repeat a key are texts of their own.
     """
     spark = items.sparkSession
     paths = []
@@ -151,7 +151,8 @@ def near_groups(items: DataFrame, percent: int, kind: str = "super_minhash", reg
         paths.append(path)
         return df
 
-    marks = kept(sketch(items, kind, registers, rows), "sketch")
+    marks = sketch(items, kind, registers, rows)
+    marks = kept(marks.where(F.col("n") >= least) if least else marks, "sketch")
     # the copies of one set have the same bands: the row of the least key stands for all
     sets = marks.where("n > 0 and k is not null").groupBy("h1", "h2", "n").agg(F.min(F.struct("k", "bands")).alias("least")).select("h1", "h2", "n", F.col("least.k").alias("k"), F.col("least.bands").alias("bands"))
     sets = kept(sets, "sets")

@@ -2,7 +2,7 @@
 
 Paragraphs are lines of enough words. Their MinHash bands are tuned for recall at the similarity asked for, colliding paragraphs are compared on full shingle sets, and
 components of the links are the clusters. A passage set into the middle of other text shifts no boundary of its own: texts are also cut where the hash of two
-neighbouring words says so, equal segments are matched by hash, and runs of segments that other documents hold too are reported as passages.
+neighbouring words is least among its neighbours, equal segments are matched by hash, and runs of segments that other documents hold too are reported as passages.
 """
 
 from __future__ import annotations
@@ -14,10 +14,10 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import _words, mix64, written
+from .common import mix64, word_hashes, written
 from .near import near_groups
 
-_CUT, _LEAST_SEGMENT = 5, 7
+_RADIUS = 4
 _C1, _C2, _C3 = np.uint64(0x9E3779B97F4A7C15), np.uint64(0xC2B2AE3D27D4EB4F), np.uint64(0x165667B19E3779F9)
 
 
@@ -30,52 +30,80 @@ def tuned_bands(similarity: float, rows: int = 3, recall: float = 0.9998) -> int
 
 
 def near_paragraphs(docs: DataFrame, min_words: int = 50, percent: int = 80) -> DataFrame:
-    """``doc_id, line`` (number of the line, from 0) ``, n_words, cluster_doc, cluster_line`` of each paragraph that another document has nearly too."""
+    """``doc_id, line`` (number of the line, from 0) ``, cluster_doc, cluster_line`` of each paragraph that another document has nearly too.
+
+    A paragraph counts if it has as many distinct 5-word shingles as ``min_words`` different words in a row have.
+    """
     lines = docs.where("doc_id is not null").select("doc_id", F.posexplode(F.split(F.coalesce("text", F.lit("")), "\n", -1)).alias("line", "text"))
-    # at least so many characters are needed for so many words; the exact count is the set size below
-    lines = lines.where(F.char_length("text") >= 2 * min_words - 1).select(F.struct("doc_id", "line").alias("k"), "text")
-    lines = lines.where(F.size(F.split(F.btrim("text", F.lit(" \t\x0b\f\r")), "[ \t\x0b\f\r]+")) >= min_words)
+    # so many words need so much white space between them; the exact test is the set's size
+    gaps = F.length("text") - F.length(F.replace("text", F.lit(" "), F.lit("")))
+    other = F.lit(False)
+    for c in "\t\x0b\f\r":
+        other = other | F.contains("text", F.lit(c))
+    lines = lines.where(((gaps >= min_words - 1) | other) & (F.char_length("text") >= 2 * min_words - 1)).select(F.struct("doc_id", "line").alias("k"), "text")
     rows = 3
-    groups, clean = near_groups(lines, percent, "minhash", rows * tuned_bands(percent / 100, rows), rows)
+    groups, clean = near_groups(lines, percent, "minhash", rows * tuned_bands(percent / 100, rows), rows, min_words - 4)
     groups, _ = written(groups.where("component is not null"), "paragraphs")
     clean()
     across = groups.groupBy("component").agg(F.min("k.doc_id").alias("lo"), F.max("k.doc_id").alias("hi")).where("lo < hi").select("component")
     return groups.join(across.hint("merge"), "component").select(F.col("k.doc_id").alias("doc_id"), F.col("k.line").alias("line"), F.col("component.doc_id").alias("cluster_doc"), F.col("component.line").alias("cluster_line"))
 
 
+def _cut(docs: list[int], texts: list[bytes]) -> pa.RecordBatch:
+    """Segments of some documents: marks, document, first word and number of words."""
+    h, first = word_hashes(texts)
+    n, of = len(h), np.repeat(np.arange(len(texts)), np.diff(first))
+    # documents stand so far apart that none sees another's words
+    gap = _RADIUS + 1
+    at = np.arange(n) + of * gap
+    total = (n + len(texts) * gap) + gap
+    spread = np.zeros(total, np.uint64)
+    spread[at] = h
+    pair = mix64(spread[:-1] * _C1 + spread[1:] * _C2) >> np.uint64(1)
+    real = np.zeros(total, bool)
+    real[at] = True
+    real = real[:-1] & real[1:]
+    pair[~real] = np.iinfo(np.uint64).max
+    # a cut before the second word of each pair whose hash is least among its neighbours: that depends on a few words only
+    least = real.copy()
+    for k in range(1, _RADIUS + 1):
+        least[k:] &= pair[k:] < pair[:-k]
+        least[:-k] &= pair[:-k] <= pair[k:]
+    word = np.zeros(total, np.int64)
+    word[at] = np.arange(n)
+    cuts = np.union1d(word[np.flatnonzero(least) + 1], first[:-1][np.diff(first) > 0])
+    a, b = cuts, np.append(cuts[1:], n)
+    whole = pair[at] * (real[at])  # of each word with the next one, 0 at a text's end
+    one = np.concatenate([np.zeros(1, np.uint64), np.cumsum(whole, dtype=np.uint64)])
+    two = np.concatenate([np.zeros(1, np.uint64), np.cumsum(mix64(whole ^ _C3), dtype=np.uint64)])
+    again = np.zeros(n, np.int64)
+    again[1:] += (h[1:] == h[:-1]) & (of[1:] == of[:-1])
+    again[2:] += (h[2:] == h[:-2]) & (h[1:-1] != h[2:]) & (of[2:] == of[:-2])
+    again = np.concatenate([[0], np.cumsum(again)])
+    fine = 2 * (again[b] - again[a]) <= b - a  # one word or two over and over say nothing
+    a, b = a[fine], b[fine]
+    # order-sensitive marks: sums of mixed word pairs inside the segment, and its first word
+    s1, s2 = one[b - 1] - one[a] + h[a], two[b - 1] - two[a] + mix64(h[a])
+    doc = np.array(docs, np.int64)[of[a]]
+    return pa.RecordBatch.from_arrays([pa.array(s1.view(np.int64)), pa.array(s2.view(np.int64)), pa.array(doc), pa.array((a - first[of[a]]).astype(np.int32)), pa.array((b - a).astype(np.int32))], ["s1", "s2", "doc_id", "pos", "n"])
+
+
 def _segments(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     for batch in batches:
-        out: list[list[np.ndarray]] = [[], [], [], [], []]
+        docs: list[int] = []
+        texts: list[bytes] = []
+        held = 0
         for doc_id, text in zip(batch.column(0).to_pylist(), batch.column(1).cast(pa.large_binary()).to_pylist()):
-            words = text.lower().split() if text else ()
-            n = len(words)
-            if n < _LEAST_SEGMENT:
+            if not text or not text.strip():
                 continue
-            h = np.fromiter(map(_words.__getitem__, words), np.uint64, n)
-            with np.errstate(over="ignore"):
-                pair = mix64(h[:-1] * _C1 + h[1:] * _C2)
-                cuts, last = [0], 0
-                for c in (np.flatnonzero(pair % np.uint64(_CUT) == 0) + 1).tolist():
-                    if c - last >= _LEAST_SEGMENT:
-                        cuts.append(c)
-                        last = c
-                cuts.append(n)
-                at = np.array(cuts, np.int64)
-                # order-sensitive marks: sums of mixed word pairs inside the segment
-                one = np.concatenate([np.zeros(1, np.uint64), np.cumsum(pair, dtype=np.uint64)])
-                two = np.concatenate([np.zeros(1, np.uint64), np.cumsum(mix64(pair ^ _C3), dtype=np.uint64)])
-                a, b = at[:-1], at[1:]
-                s1, s2 = one[b - 1] - one[a] + h[a], two[b - 1] - two[a] + mix64(h[a])
-                again = np.zeros(n, np.int64)
-                again[1:] += h[1:] == h[:-1]
-                again[2:] += (h[2:] == h[:-2]) & (h[1:-1] != h[2:])
-                again = np.concatenate([[0], np.cumsum(again)])
-                fine = (2 * (again[b] - again[a]) <= b - a) & (b - a >= _LEAST_SEGMENT)  # one word or two over and over say nothing
-            for col, v in zip(out, (s1.view(np.int64)[fine], s2.view(np.int64)[fine], np.full(int(fine.sum()), doc_id, np.int64), a[fine], (b - a)[fine])):
-                col.append(v)
-        if out[0]:
-            s1, s2, doc, pos, size = (np.concatenate(c) for c in out)
-            yield pa.RecordBatch.from_arrays([pa.array(s1), pa.array(s2), pa.array(doc), pa.array(pos.astype(np.int32)), pa.array(size.astype(np.int32))], ["s1", "s2", "doc_id", "pos", "n"])
+            docs.append(doc_id)
+            texts.append(text)
+            held += len(text)
+            if held >= 1_000_000:
+                yield _cut(docs, texts)
+                docs, texts, held = [], [], 0
+        if docs:
+            yield _cut(docs, texts)
 
 
 def shared_passages(docs: DataFrame, min_words: int = 20) -> DataFrame:

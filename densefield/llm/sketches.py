@@ -7,6 +7,8 @@ import numpy as np
 from .common import mix64
 
 _STEP = np.uint64(0x9E3779B97F4A7C15)
+_TOGETHER = 1 << 15
+_ODD = mix64(np.arange(1, 257, dtype=np.uint64)) | np.uint64(1)
 
 
 def super_minhash(values: np.ndarray, starts: np.ndarray, registers: int = 64) -> np.ndarray:
@@ -51,16 +53,22 @@ def super_minhash(values: np.ndarray, starts: np.ndarray, registers: int = 64) -
 
 def minhash(values: np.ndarray, starts: np.ndarray, registers: int = 64) -> np.ndarray:
     """Classical MinHash signatures: one seeded hash for each register, its least value per set. Same shape as ``super_minhash``; empty sets: the largest value."""
-    n, out = len(starts) - 1, None
+    n = len(starts) - 1
     full = np.flatnonzero(np.diff(starts))
     out = np.full((n, registers), np.iinfo(np.uint64).max, np.uint64)
-    if len(full):
-        x = values.astype(np.uint64)
-        with np.errstate(over="ignore"):
-            for j in range(registers):
-                h = (x ^ (_STEP * np.uint64(2 * j + 1))) * np.uint64(0xBF58476D1CE4E5B9)
-                h = (h ^ (h >> np.uint64(29))) * np.uint64(0x94D049BB133111EB)
-                out[full, j] = np.minimum.reduceat(h ^ (h >> np.uint64(32)), starts[:-1][full])
+    x = values.astype(np.uint64)
+    # a few sets at a time, so that the passes of all registers stay in the processor's cache
+    at, lo = starts[full], 0
+    while lo < len(full):
+        hi = max(lo + 1, int(np.searchsorted(at, at[lo] + _TOGETHER)))
+        end = at[hi] if hi < len(full) else len(x)
+        own, cuts = x[at[lo] : end], at[lo:hi] - at[lo]
+        spare = np.empty_like(own)
+        for j in range(registers):
+            np.bitwise_xor(own, _ODD[-1 - j % len(_ODD)], out=spare)
+            np.multiply(spare, _ODD[j % len(_ODD)], out=spare)
+            out[full[lo:hi], j] = np.minimum.reduceat(spare, cuts)
+        lo = hi
     return out
 
 
