@@ -10,7 +10,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 # Words, one of which every known sentence contains (lower case).
-TRIGGERS = ["licen", "copyright", "warrant", "redistribut", "permission", "rights reserved", "public domain", "spdx", "liab", "endorse", "gpl"]
+TRIGGERS = ["licen", "copyright", "warrant", "redistribut", "permission", "rights", "domain", "spdx", "liab", "endorse", "gpl"]
 
 # Identifier and pattern of each known sentence, over lower-cased text whose other characters than a-z 0-9 . + - are single spaces.
 # The first that is found names the sentence.
