@@ -6,7 +6,7 @@ from collections.abc import Iterator
 
 import numpy as np
 
-_CELLS_HELD = 4_000_000
+_CELLS_HELD = 1 << 18
 
 
 def slabs(xa, xb, ya, yb, w, xs: np.ndarray, ys: np.ndarray) -> Iterator[tuple[int, np.ndarray]]:
@@ -15,26 +15,30 @@ def slabs(xa, xb, ya, yb, w, xs: np.ndarray, ys: np.ndarray) -> Iterator[tuple[i
     width = max(1, _CELLS_HELD // max(ny, 1))
     ia, ib, ja, jb = (np.searchsorted(s, v) for s, v in ((xs, xa), (xs, xb), (ys, ya), (ys, yb)))
     carry = np.zeros(ny, np.int64)
+    kind = np.int32 if np.abs(w).sum() < 2**31 else np.int64
+    # corners in the order of their columns, so that each slab takes a slice
+    col = np.concatenate([ia, ia, ib, ib])
+    row = np.concatenate([ja, jb, ja, jb])
+    add = np.concatenate([w, -w, -w, w])
+    order = np.argsort(col, kind="stable")
+    col, row, add = col[order], row[order], add[order]
     for lo in range(0, len(xs) - 1, width):
         hi = min(lo + width, len(xs) - 1)
-        diff = np.zeros((hi - lo, ny), np.int64)
-        for at, sign in ((ia, 1), (ib, -1)):
-            m = (at >= lo) & (at < hi)
-            np.add.at(diff, (at[m] - lo, ja[m]), sign * w[m])
-            np.add.at(diff, (at[m] - lo, jb[m]), -sign * w[m])
-        diff[0] += carry
-        by_x = np.cumsum(diff, axis=0)
-        carry = by_x[-1]
-        yield lo, np.cumsum(by_x, axis=1)[:, :-1]
+        own = slice(*np.searchsorted(col, [lo, hi]))
+        diff = np.bincount((col[own] - lo) * ny + row[own], add[own], (hi - lo) * ny).reshape(hi - lo, ny).astype(kind)
+        diff[0] += carry.astype(kind)
+        np.cumsum(diff, axis=0, out=diff)
+        carry = diff[-1].astype(np.int64)
+        np.cumsum(diff, axis=1, out=diff)
+        yield lo, diff[:, :-1]
 
 
 def runs(mask: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
     """(column, first, end) of each run of true values along the second axis."""
-    edge = np.zeros((mask.shape[0], mask.shape[1] + 2), np.int8)
-    edge[:, 1:-1] = mask
-    step = np.diff(edge, axis=1)
-    col, first = np.nonzero(step == 1)
-    return col, first, np.nonzero(step == -1)[1]
+    wide = np.zeros((mask.shape[0], mask.shape[1] + 2), bool)
+    wide[:, 1:-1] = mask
+    col, at = np.nonzero(wide[:, 1:] != wide[:, :-1])
+    return col[0::2], at[0::2], at[1::2]  # every run has a first and an end, in this order
 
 
 def join_columns(col: np.ndarray, first: np.ndarray, end: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
