@@ -32,7 +32,7 @@ def experiments(spark: SparkSession, sf_dir: str) -> None:
     n = objs.count()
     print(f"{n} objects")
     for l in (40_000, 60_000):
-        for r in x.accuracy_sweep(objs, n, l, rels=(1, 3, 5)).collect():
+        for r in (r for rel in (1, 2, 3, 4, 5) for r in x.accuracy_sweep(objs, n, l, rels=(rel,)).collect()):
             print(f"l {l // 1000} rel {r.rel:g} {r.method}: r_fp {r.r_fp:.3f} r_fn {r.r_fn:.3f}")
     x.search_cost(objs, n, rels=(3,))
     for r in x.search_cost(objs, n):

@@ -18,7 +18,7 @@ def point_density(pos: DataFrame, probes: DataFrame, l: int, keys: tuple[str, ..
     w = F.col("w") if "w" in pos.columns else F.lit(1)
     near = pos.select(*keys, "x", "y", w.alias("w"), F.explode(span("x")).alias("bx")).select("*", F.explode(span("y")).alias("by")).withColumnsRenamed({"x": "ox", "y": "oy"})
     at = probes.withColumns({"bx": floor_div("px", l), "by": floor_div("py", l)})
-    seen = at.join(near, [*keys, "bx", "by"]).where((F.col("ox") > F.col("px") - half) & (F.col("ox") <= F.col("px") + half) & (F.col("oy") > F.col("py") - half) & (F.col("oy") <= F.col("py") + half))
+    seen = at.join(near.hint("merge"), [*keys, "bx", "by"]).where((F.col("ox") > F.col("px") - half) & (F.col("ox") <= F.col("px") + half) & (F.col("oy") > F.col("py") - half) & (F.col("oy") <= F.col("py") + half))
     counts = seen.groupBy(*probes.columns).agg(F.sum("w").cast("long").alias("n"))
     return probes.join(counts, probes.columns, "left").withColumn("n", F.coalesce("n", F.lit(0).cast("long")))
 

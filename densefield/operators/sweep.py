@@ -17,6 +17,7 @@ from ..functions.scalar import floor_div
 from .coverage import dense_pieces, mass_and_area
 
 CELL = ("t", "ci", "cj")
+_BROADCAST_CELLS = 1_000_000
 
 
 def _reach(o: str, half: int, edge: int, count: int) -> Column:
@@ -38,8 +39,13 @@ def spread(pos: DataFrame, l: int, edge: int, count: int, by: tuple[str, ...] =
 
 
 def fetch_for_cells(pos: DataFrame, cand: DataFrame, grid: GridSpec, l: int, by: tuple[str, ...] = ()) -> DataFrame:
-    """``spread`` rows of candidate cells only. Candidates are at most the grid's cells per tick; Spark broadcasts them where their size allows, else both sides meet by cell."""
-    return spread(pos, l, grid.cell, grid.m, by).join(cand.select(*by, *CELL), [*by, *CELL])
+    """``spread`` rows of candidate cells only.
+
+    Without groups, one tick's candidates are at most the grid's cells, whatever the number of objects: up to ``_BROADCAST_CELLS`` they are broadcast. Else both sides
+    meet by cell. Either way the spread objects, whose number Spark underrates, are never what is broadcast.
+    """
+    bounded = not by and grid.m * grid.m <= _BROADCAST_CELLS
+    return spread(pos, l, grid.cell, grid.m, by).join(cand.select(*by, *CELL).hint("broadcast" if bounded else "merge"), [*by, *CELL])
 
 
 def x_stops(fetched: DataFrame, grid: GridSpec, by: tuple[str, ...] = ()) -> DataFrame:
