@@ -143,3 +143,10 @@ def objects_in_regions(pos: DataFrame, rects: DataFrame, edge: int, inside: bool
     for k in keys:
         cond = cond & (F.col(f"p.{k}") == F.col(f"r.{k}"))
     return b.alias("p").join(cut.alias("r"), cond, "left_semi" if inside else "left_anti").select(*pos.columns)
+
+
+def entering_leaving(before: DataFrame, rects_before: DataFrame, after: DataFrame, rects_after: DataFrame, edge: int) -> DataFrame:
+    """``oid, change``: objects that are inside the regions at one tick only, ``entering`` or ``leaving``; an object that is in the domain at one tick only counts as well."""
+    a, b = (objects_in_regions(p, r, edge).select("oid").distinct() for p, r in ((before, rects_before), (after, rects_after)))
+    gone = a.join(b, "oid", "left_anti").withColumn("change", F.lit("leaving"))
+    return gone.unionByName(b.join(a, "oid", "left_anti").withColumn("change", F.lit("entering")))

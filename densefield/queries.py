@@ -317,10 +317,13 @@ def _(spark, d):
     return sweep.cell_mass(sweep.spread(pos, L, GRID.cell, GRID.m), GRID, 1).agg(F.sum("mass").alias("mass_pieces")).join(total)
 
 
-@_register("exact_interval_area")
+_TICKS = [f"e{t} AS MATERIALIZED (WITH {S.exact(t=t, rel=5)} SELECT ci, cj, x_lo AS xa, x_hi AS xb, y_lo AS ya, y_hi AS yb FROM cellrects)" for t in range(4)]
+
+
+@_register("exact_interval_area", _with(f"{', '.join(_TICKS)}, fetched AS MATERIALIZED ({' UNION ALL '.join(f'SELECT * FROM e{t}' for t in range(4))}), {S.stops()}, {S.pieces('1')}", "SELECT CAST(sum((x_hi - x_lo) * (y_hi - y_lo)) AS BIGINT) AS area FROM pieces"))
 def _(spark, d):
     objs = _objs(spark, d)
-    return api.dense_regions_interval(objs, L, 0, 3, rel_rho=REL).agg(F.sum(scalar.rect_area()).alias("area"))
+    return api.dense_regions_interval(objs, L, 0, 3, rel_rho=5).agg(F.sum(scalar.rect_area()).alias("area"))
 
 
 _T3 = [S.exact(t=t, rel=5) for t in (0, 3)]
@@ -659,6 +662,16 @@ for _name, _op, _f in (
     _register(_name, _with(", ".join(_AT), f"SELECT * FROM d0 {_op} SELECT * FROM d10" if _op != "REV" else "SELECT * FROM d10 EXCEPT SELECT * FROM d0"))(lambda spark, d, f=_f: f(_dense_at(spark, d, 0), _dense_at(spark, d, 10)))
 
 
+_MOVED = [f"m{t} AS MATERIALIZED (WITH {S.filtered(t=t)} SELECT DISTINCT oid FROM pos p WHERE EXISTS (SELECT 1 FROM cells c WHERE c.status = 'accept' AND c.ci = p.y // 10000 AND c.cj = p.x // 10000))" for t in (0, 10)]
+
+
+@_register("objects_entering_leaving", _with(", ".join(_MOVED), "SELECT oid, 'leaving' AS change FROM (SELECT * FROM m0 EXCEPT SELECT * FROM m10) UNION ALL SELECT oid, 'entering' FROM (SELECT * FROM m10 EXCEPT SELECT * FROM m0)"))
+def _(spark, d):
+    objs = _objs(spark, d)
+    sides = [(motion.positions_at(objs, t), regions.accepted_rects(_cells(spark, d, t).where("status = 'accept'"), GRID)) for t in (0, 10)]
+    return regions.entering_leaving(*sides[0], *sides[1], GRID.cell)
+
+
 _STATUS = ", ".join(f"s{t} AS MATERIALIZED (WITH {S.filtered(t=t)} SELECT CAST({t} AS INT) AS t, status FROM cells)" for t in (0, 5, 10)) + ", st AS (SELECT * FROM s0 UNION ALL SELECT * FROM s5 UNION ALL SELECT * FROM s10)"
 
 

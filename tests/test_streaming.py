@@ -103,3 +103,18 @@ def test_generator_and_logs(spark, tmp_path):
     (tmp_path / "bad.csv").write_text("op,now,ref_t,oid,x,y,vx,vy\nI,1,1,1,2,3,4,5\nX,1,1,1,2,3,4,5\nI,1,1,1,zz,3,4,5\nI,1,,1,2,3,4,5\n")
     assert read_updates(spark, str(tmp_path / "bad.csv")).count() == 1
     assert read_updates(spark, str(tmp_path / "bad.csv"), bad_path=True).count() == 3
+
+
+def test_sinks(spark, tmp_path):
+    import json
+
+    from densefield.sources.sinks import write_by_tick, write_geojson, write_wkt
+
+    rects = spark.createDataFrame([(0, 1, 3, 2, 5), (1, 4, 6, 0, 1)], "t int, x_lo long, x_hi long, y_lo long, y_hi long")
+    write_by_tick(rects, str(tmp_path / "p"))
+    assert spark.read.parquet(str(tmp_path / "p")).where("t = 1").count() == 1
+    write_wkt(rects.where("t = 0"), str(tmp_path / "w"))
+    assert spark.read.text(str(tmp_path / "w")).first().value == "POLYGON((1 2,3 2,3 5,1 5,1 2))"
+    write_geojson(rects.where("t = 0"), str(tmp_path / "g"))
+    got = json.loads(spark.read.text(str(tmp_path / "g")).first().value)
+    assert got["geometry"]["coordinates"] == [[[1, 2], [3, 2], [3, 5], [1, 5], [1, 2]]] and got["properties"] == {"t": 0}
