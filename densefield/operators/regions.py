@@ -116,6 +116,8 @@ def connected_regions(cells: DataFrame, rounds: int = 64) -> DataFrame:
     if not spark.conf.get("spark.checkpoint.dir", None) and not spark._jsc.sc().getCheckpointDir().isDefined():
         import tempfile
 
+        if not spark.sparkContext.master.startswith("local"):
+            raise ValueError("set spark.checkpoint.dir to a folder that driver and executors share")
         spark.sparkContext.setCheckpointDir("file://" + tempfile.mkdtemp(prefix="densefield-"))
     number = (F.col("ci").cast("long") * 1_000_000 + F.col("cj")).alias("region")
     own = cells.select("t", "ci", "cj", number)
