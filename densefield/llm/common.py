@@ -11,6 +11,7 @@ from collections.abc import Iterable, Iterator
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
 
 _MULTIPLIERS = np.array(
     [0x9E3779B97F4A7C15, 0xC2B2AE3D27D4EB4F, 0x165667B19E3779F9, 0xD6E8FEB86659FD93, 0xA0761D6478BD642F, 0xE7037ED1A0B428DB, 0x8EBC6AF09C88C6E3, 0x589965CC75374CC3],
@@ -62,6 +63,18 @@ def mix64(x: np.ndarray) -> np.ndarray:
     return x ^ (x >> np.uint64(31))
 
 
+def spread_join(rows: DataFrame, keyed: DataFrame, keys: list[str], weight: str, total: int) -> DataFrame:
+    """Inner join of ``rows`` with ``keyed``, which has one row per key and in ``weight`` the number of ``rows`` with this key; ``total`` is the number of ``rows``.
+
+    Keys that hold 1/4096 of all rows or more are at most 4096, whatever the input: they are broadcast, and their rows stay where they are. The others meet by key, and none
+    of them makes a large partition. ``rows`` is read twice, so it should be a written table.
+    """
+    hot = keyed.where(F.col(weight) * 4096 >= total).drop(weight)
+    cold = keyed.where(F.col(weight) * 4096 < total).drop(weight)
+    rest = rows.join(hot.select(keys).hint("broadcast"), keys, "left_anti")
+    return rows.join(hot.hint("broadcast"), keys).unionByName(rest.join(cold.hint("merge"), keys))
+
+
 def _powers(n: int) -> tuple[np.ndarray, np.ndarray]:
     """The first ``n`` powers of the base and of its inverse."""
     if len(_grown.get("up", ())) < n:

@@ -12,7 +12,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import written
+from .common import spread_join, written
 
 _UPPER, _LOWER = "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz"
 _SPACE = " \t\n\x0b\f\r"
@@ -39,8 +39,9 @@ def dropped_lines(docs: DataFrame, min_chars: int = 20, min_docs: int = 3) -> Da
     rows = rows.select(F.xxhash64("key").alias("h1"), F.xxhash64(F.lit(1), "key").alias("h2"), "doc_id", "mark", "pos")
     dealt = rows.repartitionByRange("h1", "h2", "doc_id").sortWithinPartitions("h1", "h2", F.desc("doc_id"), "pos")
     runs, _ = written(dealt.groupBy("h1", "h2", "doc_id").agg(F.collect_list(F.struct("mark", "pos")).alias("at")), "line-runs")
-    keys = runs.groupBy("h1", "h2").agg(F.count(F.lit(1)).alias("n"), F.max("doc_id").alias("keeper")).where(F.col("n") >= min_docs).drop("n")
-    lost = runs.join(keys, ["h1", "h2"]).where("doc_id < keeper").select("doc_id", F.explode("at").alias("p")).select("doc_id", "p.mark", "p.pos")
+    keys = runs.groupBy("h1", "h2").agg(F.count(F.lit(1)).alias("n"), F.max("doc_id").alias("keeper"))
+    keys, _ = written(keys.where(F.col("n") >= min_docs), "line-keys")
+    lost = spread_join(runs, keys, ["h1", "h2"], "n", runs.count()).where("doc_id < keeper").select("doc_id", F.explode("at").alias("p")).select("doc_id", "p.mark", "p.pos")
     bit = F.call_function("shiftleft", F.lit(1).cast("long"), F.pmod("pos", F.lit(64)))
     word = lost.groupBy("doc_id", "mark", F.floor(F.col("pos") / 64).cast("int").alias("word")).agg(F.bit_or(bit).alias("bits"))
     return word.groupBy("doc_id", "mark").agg(F.map_from_entries(F.collect_list(F.struct("word", "bits"))).alias("words"))
