@@ -150,3 +150,48 @@ def contours(coefs: DataFrame, poly: PolySpec, levels: list[float]) -> DataFrame
                         yield pa.RecordBatch.from_arrays([pa.array([row[c]] * n, pa.int32()) for c in ("t", "gx", "gy")] + [pa.array([level] * n, pa.float64())] + [pa.array(s[:, i]) for i in range(4)], ["t", "gx", "gy", "level", "x1", "y1", "x2", "y2"])
 
     return coefs.select("t", "gx", "gy", F.col("coef").cast("array<double>").alias("coef")).mapInArrow(run, "t int, gx int, gy int, level double, x1 double, y1 double, x2 double, y2 double")
+
+
+def approx_regions_folded(coefs: DataFrame, poly: PolySpec, bound: float) -> DataFrame:
+    """``approx_regions`` without Python: one lazy chain of a fixed number of levels, each of which turns a rectangle into itself, nothing, or its quarters.
+
+    Bounds are folded over arrays. As expressions per term they would be copied into every later level by the optimiser, which doesn't end well.
+    """
+    k, edge, n = poly.k, float(poly.macro), len(poly.terms)
+    depth = len(poly.offsets()).bit_length() - 1
+    ti, tj = (F.array(*(F.lit(p[s]) for p in poly.terms)) for s in (0, 1))
+    rect = ["x_lo", "x_hi", "y_lo", "y_hi"]
+    zero, full = F.lit(0).cast("long"), F.lit(poly.macro).cast("long")
+    nodes = coefs.select("t", "gx", "gy", F.col("coef").cast("array<double>").alias("coef"), zero.alias("x_lo"), full.alias("x_hi"), zero.alias("y_lo"), full.alias("y_hi"), F.lit(False).alias("dense"))
+    keep = ["t", "gx", "gy", "coef"]
+
+    def angles(z: str) -> list:
+        return [F.acos(F.greatest(F.lit(-1.0), F.least(F.lit(1.0), 2.0 * F.col(f"{z}_{s}") / edge - 1.0))).alias(f"{z}{s}") for s in ("lo", "hi")]
+
+    def ends(z: str, low: bool) -> str:
+        a, b = f"i * {z}hi / pi()", f"i * {z}lo / pi()"  # from the upper end's angle to the lower end's
+        odd = f"floor(({b} - 1) / 2) >= ceil(({a} - 1) / 2)" if low else f"floor({b} / 2) >= ceil({a} / 2)"
+        return f"transform(sequence(0, {k}), i -> case when i = 0 then 1D when {odd} then {'-1D' if low else '1D'} else {'least' if low else 'greatest'}(cos(i * {z}lo), cos(i * {z}hi)) end)"
+
+    def folded(name: str) -> str:
+        four = ", ".join(f"coef[m] * {u}[ti[m]] * {v}[tj[m]]" for u in ("xl", "xh") for v in ("yl", "yh"))
+        return f"aggregate(sequence(0, {n - 1}), 0D, (s, m) -> s + {name}({four}))"
+
+    for _ in range(depth + 1):
+        a = nodes.select(*keep, *rect, "dense", *angles("x"), *angles("y"))
+        b = a.select(*keep, *rect, "dense", *(F.expr(ends(z, low)).alias(f"{z}{c}") for z in "xy" for c, low in (("l", True), ("h", False))), ti.alias("ti"), tj.alias("tj"))
+        small = F.greatest(F.col("x_hi") - F.col("x_lo"), F.col("y_hi") - F.col("y_lo")) <= poly.leaf
+        c = b.select(*keep, *rect, "dense", F.expr(folded("least")).alias("lo"), F.expr(folded("greatest")).alias("hi"), small.alias("small"))
+        mid = {z: F.expr(f"({z}_lo + {z}_hi) div 2") for z in "xy"}
+        own = F.struct(*rect, F.lit(True).alias("dense"))
+        leaf = F.struct(*rect, F.lit(False).alias("dense"))
+        quarters = [F.struct(x1.alias("x_lo"), x2.alias("x_hi"), y1.alias("y_lo"), y2.alias("y_hi"), F.lit(False).alias("dense")) for x1, x2 in ((F.col("x_lo"), mid["x"]), (mid["x"], F.col("x_hi"))) for y1, y2 in ((F.col("y_lo"), mid["y"]), (mid["y"], F.col("y_hi")))]
+        step = F.when(F.col("dense") | (F.col("lo") >= bound), F.array(own)).when(F.col("hi") < bound, F.filter(F.array(own), lambda x: ~x["dense"])).when(F.col("small"), F.array(leaf)).otherwise(F.array(*quarters))
+        nodes = c.select(*keep, F.inline(step))
+    # leaves that no bound decides: the model at their centres
+    for z in "xy":
+        nodes = nodes.withColumn(f"{z}c", F.acos((F.col(f"{z}_lo") + F.col(f"{z}_hi")) / edge - 1.0))
+    at = f"aggregate(sequence(0, {n - 1}), 0D, (s, m) -> s + coef[m] * cos(ti[m] * xc) * cos(tj[m] * yc))"
+    nodes = nodes.withColumns({"ti": ti, "tj": tj}).where(F.col("dense") | (F.expr(at) >= bound))
+    x0, y0 = F.col("gx").cast("long") * poly.macro, F.col("gy").cast("long") * poly.macro
+    return nodes.select("t", "gx", "gy", (x0 + F.col("x_lo")).alias("x_lo"), (x0 + F.col("x_hi")).alias("x_hi"), (y0 + F.col("y_lo")).alias("y_lo"), (y0 + F.col("y_hi")).alias("y_hi"))

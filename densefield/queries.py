@@ -465,6 +465,13 @@ def _(spark, d):
     return got.groupBy("gx", "gy").agg(F.sum(scalar.rect_area()).alias("area"))
 
 
+@_register("bnb_regions_folded", _with(_LEAF_SQL, "SELECT gx, gy, CAST(sum((x_hi - x_lo) * (y_hi - y_lo)) AS BIGINT) AS area FROM leaf GROUP BY ALL"))
+def _(spark, d):
+    objs = _objs(spark, d)
+    got = bnb.approx_regions_folded(cheb.build_coefs(objs, POLY, L), POLY, _bound(objs))
+    return got.groupBy("gx", "gy").agg(F.sum(scalar.rect_area()).alias("area"))
+
+
 @_register("bnb_nodes")
 def _(spark, d):
     objs = _objs(spark, d)

@@ -17,7 +17,7 @@ TABLES = "region nation customer supplier part orders lineitem events documents
 SOME = [
     "carrier_lineitem", "carrier_events", "trajectories", "point_density_probe_40", "region_density", "histogram_horizon", "histogram_updates", "histogram_replay", "neighborhood_window_50", "neighborhood_prefix_50",
     "cell_status_workload", "multilevel_filter", "candidate_fetch", "block_range_query", "refine_area_window", "refine_area_arrow", "refine_area_tile", "exact_regions", "mass_conservation", "coef_grid", "coef_updates",
-    "bnb_regions", "grid_regions", "interval_bounds", "poly_bounds", "dense_square_anchors", "accuracy_cheb", "centres_dense", "status_cube", "last_report_asof", "motion_validity_interval", "reports_session", "late_reports", "udtf_dense_regions", "sql_functions",
+    "bnb_regions", "bnb_regions_folded", "grid_regions", "interval_bounds", "poly_bounds", "dense_square_anchors", "accuracy_cheb", "centres_dense", "status_cube", "last_report_asof", "motion_validity_interval", "reports_session", "late_reports", "udtf_dense_regions", "sql_functions",
 ]
 
 
