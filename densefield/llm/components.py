@@ -12,7 +12,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import remove, written
+from .common import remove, spread_join, written
 
 _EDGES_HELD = 200_000
 
@@ -69,15 +69,15 @@ def _contract(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         yield out()
 
 
-def _large_star(e: DataFrame) -> DataFrame:
+def _large_star(e: DataFrame, total: int) -> DataFrame:
     both = e.select(F.col("a").alias("u"), F.col("b").alias("v")).unionByName(e.select(F.col("b").alias("u"), F.col("a").alias("v")))
-    least = both.groupBy("u").agg(F.min("v").alias("m")).select("u", F.least("u", "m").alias("m"))
-    return both.join(least, "u").where("v > u and v != m").select(F.col("m").alias("a"), F.col("v").alias("b")).distinct()
+    least = both.groupBy("u").agg(F.min("v").alias("m"), F.count(F.lit(1)).alias("n")).select("u", F.least("u", "m").alias("m"), "n")
+    return spread_join(both, least, ["u"], "n", 2 * total).where("v > u and v != m").select(F.col("m").alias("a"), F.col("v").alias("b")).distinct()
 
 
-def _small_star(e: DataFrame) -> DataFrame:
-    least = e.groupBy("b").agg(F.min("a").alias("m"))
-    moved = e.join(least, "b").where("a != m").select(F.col("m").alias("x"), F.col("a").alias("y"))
+def _small_star(e: DataFrame, total: int) -> DataFrame:
+    least = e.groupBy("b").agg(F.min("a").alias("m"), F.count(F.lit(1)).alias("n"))
+    moved = spread_join(e, least, ["b"], "n", total).where("a != m").select(F.col("m").alias("x"), F.col("a").alias("y"))
     own = least.select(F.col("m").alias("x"), F.col("b").alias("y"))
     return moved.unionByName(own).select(F.least("x", "y").alias("a"), F.greatest("x", "y").alias("b")).distinct()
 
@@ -97,7 +97,8 @@ def components(edges: DataFrame, rounds: int = 40) -> DataFrame:
         if tuple(state) == mark or not state[0]:
             return e.select(F.col("b").alias("node"), F.col("a").alias("component")).unionByName(e.select(F.col("a").alias("node"), F.col("a").alias("component")).distinct())
         mark = tuple(state)
-        e, newer = written(_small_star(_large_star(e)), "edges")
+        large, between = written(_large_star(e, state[0]), "edges")
         remove(spark, path)
-        path = newer
+        e, path = written(_small_star(large, large.count()), "edges")
+        remove(spark, between)
     raise RuntimeError("components: no fixed point within the given rounds")
