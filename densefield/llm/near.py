@@ -144,13 +144,18 @@ def near_groups(items: DataFrame, percent: int, kind: str = "super_minhash", reg
     with nothing. Rows whose sets have fewer than ``least`` elements are left out. Null keys: component null. Rows that repeat a key are texts of their own.
     """
     spark = items.sparkSession
-    paths = []
+    paths: dict[str, list[str]] = {}
 
     def kept(df: DataFrame, name: str) -> DataFrame:
         df, path = written(df, name)
-        paths.append(path)
+        paths.setdefault(name, []).append(path)
         return df
 
+    def clean(*names: str) -> None:
+        for name in names or list(paths):
+            for path in paths.pop(name, []):
+                remove(spark, path)
+
     marks = sketch(items, kind, registers, rows)
     marks = kept(marks.where(F.col("n") >= least) if least else marks, "sketch")
     # the copies of one set have the same bands: the row of the least key stands for all
@@ -188,9 +193,5 @@ def near_groups(items: DataFrame, percent: int, kind: str = "super_minhash", reg
         labels = components(links.unionByName(more).unionByName(labels.select(F.col("component").alias("a"), F.col("node").alias("b"))))
     reps = sets.select("h1", "h2", "n", F.col("k").alias("rep")).join(labels.withColumnRenamed("node", "rep"), "rep", "left").select("h1", "h2", "n", F.coalesce("component", "rep").alias("component"))
     out = marks.drop("bands").join(reps.hint("merge"), ["h1", "h2", "n"], "left").select("k", "n", "h1", "h2", F.when(F.col("k").isNotNull(), F.coalesce("component", "k")).alias("component"))
-
-    def clean() -> None:
-        for p in paths:
-            remove(spark, p)
-
+    clean("members", "placed", "texts", "links")  # the answer needs the sets and the components only
     return out, clean
