@@ -124,7 +124,7 @@ def repeated_passages(docs: DataFrame, min_words: int = 50, percent: int = 80, m
 
     kind ``paragraph``: line number ``pos`` of at least ``min_words`` words, in one component of links of ``percent`` % Jaccard similarity of 5-word shingles with a
     paragraph of another document; n_words is null. kind ``passage``: ``n_words`` words from word ``pos`` that lie in segments which other documents hold word for word;
-    passages of 50 words or more are found wherever they stand (a run of ``min_run`` words of whole segments is enough), but for about 1 in 500 of the shortest.
+    passages of 50 words or more are found wherever they stand (a run of ``min_run`` words of whole segments is enough), but for about 1 in 150 of the shortest.
     removed is false in the document that keeps the stretch, cluster_doc, the least doc_id of its cluster. Null doc_ids, and null or empty texts, give no rows; rows that
     repeat a doc_id count as one document. Words are parted by ASCII white space, A-Z lower-cased.
     """
