@@ -239,6 +239,25 @@ def test_connected_regions(spark):
     assert set(got.values()) == {0, 9_000_009} and sum(v == 0 for v in got.values()) == 11
 
 
+def test_connected_regions_of_any_length(spark, data):
+    from densefield.llm.components import Forest
+    from densefield.queries import _cells
+
+    snake = [(1, i, j) for i in range(0, 40, 2) for j in range(40)] + [(1, i, 39 if i % 4 == 1 else 0) for i in range(1, 39, 2)]
+    by_hand = spark.createDataFrame([(0, 3, j) for j in range(100)] + snake, "t int, ci int, cj int")
+    for cells in (by_hand, _cells(spark, data).where("status != 'reject'").select("t", "ci", "cj")):
+        here = {tuple(r) for r in cells.collect()}
+        forest = Forest()
+        for t, i, j in here:
+            for other in ((t, i + 1, j), (t, i, j + 1)):
+                if other in here:
+                    forest.union((t, i, j), other)
+        want = {c: forest.find(c)[1] * 1_000_000 + forest.find(c)[2] for c in here}
+        assert {(r.t, r.ci, r.cj): r.region for r in regions.connected_regions(cells).collect()} == want
+    with pytest.raises(RuntimeError):
+        regions.connected_regions(by_hand, rounds=2)
+
+
 def test_rectangle_algebra(spark):
     a = spark.createDataFrame([(0, 0, 20, 0, 20)], "t int, x_lo long, x_hi long, y_lo long, y_hi long")
     b = spark.createDataFrame([(0, 10, 30, 10, 30)], a.schema)
