@@ -18,6 +18,7 @@ from .common import mix64, word_hashes, written
 from .near import near_groups
 
 _RADIUS = 4
+_REPEATED = 20  # words of a repeated phrase that make one segment
 _C1, _C2, _C3 = np.uint64(0x9E3779B97F4A7C15), np.uint64(0xC2B2AE3D27D4EB4F), np.uint64(0x165667B19E3779F9)
 
 
@@ -32,17 +33,18 @@ def tuned_bands(similarity: float, rows: int = 3, recall: float = 0.9998) -> int
 def near_paragraphs(docs: DataFrame, min_words: int = 50, percent: int = 80) -> DataFrame:
     """``doc_id, line`` (number of the line, from 0) ``, cluster_doc, cluster_line`` of each paragraph that another document has nearly too.
 
-    A paragraph counts if it has as many distinct 5-word shingles as ``min_words`` different words in a row have.
+    A paragraph counts if it has ``min_words`` words, however often they repeat.
     """
     lines = docs.where("doc_id is not null").select("doc_id", F.posexplode(F.split(F.coalesce("text", F.lit("")), "\n", -1)).alias("line", "text"))
-    # so many words need so much white space between them; the exact test is the set's size
+    # so many words need so much white space between them; only lines that pass are counted word by word
     gaps = F.length("text") - F.length(F.replace("text", F.lit(" "), F.lit("")))
     other = F.lit(False)
     for c in "\t\x0b\f\r":
         other = other | F.contains("text", F.lit(c))
-    lines = lines.where(((gaps >= min_words - 1) | other) & (F.char_length("text") >= 2 * min_words - 1)).select(F.struct("doc_id", "line").alias("k"), "text")
+    lines = lines.where(((gaps >= min_words - 1) | other) & (F.char_length("text") >= 2 * min_words - 1))
+    lines = lines.where(F.regexp_count("text", F.lit(r"[^ \t\x0B\f\r]+")) >= min_words).select(F.struct("doc_id", "line").alias("k"), "text")
     rows = 3
-    groups, clean = near_groups(lines, percent, "minhash", rows * tuned_bands(percent / 100, rows), rows, min_words - 4)
+    groups, clean = near_groups(lines, percent, "minhash", rows * tuned_bands(percent / 100, rows), rows)
     groups, _ = written(groups.where("component is not null"), "paragraphs")
     clean()
     across = groups.groupBy("component").agg(F.min("k.doc_id").alias("lo"), F.max("k.doc_id").alias("hi")).where("lo < hi").select("component")
@@ -67,7 +69,7 @@ def _cut(docs: list[int], texts: list[bytes]) -> pa.RecordBatch:
     # a cut before the second word of each pair whose hash is least among its neighbours: that depends on a few words only
     least = real.copy()
     for k in range(1, _RADIUS + 1):
-        least[k:] &= pair[k:] < pair[:-k]
+        least[k:] &= pair[k:] <= pair[:-k]  # a phrase of up to 4 words over and over ties with itself: each turn is cut
         least[:-k] &= pair[:-k] <= pair[k:]
     word = np.zeros(total, np.int64)
     word[at] = np.arange(n)
@@ -76,14 +78,17 @@ def _cut(docs: list[int], texts: list[bytes]) -> pa.RecordBatch:
     whole = pair[at] * (real[at])  # of each word with the next one, 0 at a text's end
     one = np.concatenate([np.zeros(1, np.uint64), np.cumsum(whole, dtype=np.uint64)])
     two = np.concatenate([np.zeros(1, np.uint64), np.cumsum(mix64(whole ^ _C3), dtype=np.uint64)])
-    again = np.zeros(n, np.int64)
-    again[1:] += (h[1:] == h[:-1]) & (of[1:] == of[:-1])
-    again[2:] += (h[2:] == h[:-2]) & (h[1:-1] != h[2:]) & (of[2:] == of[:-2])
-    again = np.concatenate([[0], np.cumsum(again)])
-    fine = 2 * (again[b] - again[a]) <= b - a  # one word or two over and over say nothing
-    a, b = a[fine], b[fine]
+    # turns of a repeated phrase are taken together, about 20 words a segment: a single turn elsewhere doesn't vouch for a long repetition
+    sums = lambda a, b: (one[b - 1] - one[a] + h[a], two[b - 1] - two[a] + mix64(h[a]))
+    s1, s2 = sums(a, b)
+    turn = np.zeros(len(a), bool)
+    turn[1:] = (s1[1:] == s1[:-1]) & (s2[1:] == s2[:-1]) & (b[1:] - a[1:] == b[:-1] - a[:-1]) & (b[1:] - a[1:] <= _RADIUS) & (of[a[1:]] == of[a[:-1]])
+    head = np.flatnonzero(~turn)
+    nth = np.arange(len(a)) - np.repeat(head, np.diff(np.append(head, len(a))))
+    a = a[nth % -(-_REPEATED // (b - a)) == 0]
+    b = np.append(a[1:], n)
     # order-sensitive marks: sums of mixed word pairs inside the segment, and its first word
-    s1, s2 = one[b - 1] - one[a] + h[a], two[b - 1] - two[a] + mix64(h[a])
+    s1, s2 = sums(a, b)
     doc = np.array(docs, np.int64)[of[a]]
     return pa.RecordBatch.from_arrays([pa.array(s1.view(np.int64)), pa.array(s2.view(np.int64)), pa.array(doc), pa.array((a - first[of[a]]).astype(np.int32)), pa.array((b - a).astype(np.int32))], ["s1", "s2", "doc_id", "pos", "n"])
 

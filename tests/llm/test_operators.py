@@ -382,6 +382,23 @@ def test_passages_planted(spark):
     assert passages.repeated_passages(docs(spark, ODD)).count() == 0 and passages.repeated_passages(docs(spark, [])).count() == 0
 
 
+def test_passages_of_few_different_words(spark):
+    rng = random.Random(31)
+    phrases = [" ".join(words(rng, 1) + str(k) for k in range(n)) for n in (1, 2, 3, 4, 5, 30)]
+    rows, pairs = [], []
+    for n, phrase in enumerate(phrases):
+        turns = lambda k: " ".join([phrase] * k)
+        size = len(phrase.split(" "))
+        rows += [(10 * n, words(rng, 33) + " " + turns(-(-60 // size)) + " " + words(rng, 33)), (10 * n + 1, words(rng, 41) + " " + turns(-(-90 // size)) + " " + words(rng, 47))]
+        rows += [(100 + 10 * n, words(rng, 10) + "\n" + turns(-(-150 // size))), (100 + 10 * n + 1, turns(-(-150 // size)) + "\n" + words(rng, 9))]
+        pairs.append((100 + 10 * n, 100 + 10 * n + 1))
+    rows += [(500, words(rng, 50)), (501, phrases[0] + " " + phrases[0] + " " + words(rng, 50)), (502, " ".join(["alone7"] * 80)), (503, words(rng, 20) + " alone7 alone7 alone7 " + words(rng, 20))]
+    got = passages.repeated_passages(docs(spark, rows)).collect()
+    assert {r.doc_id for r in got if r.kind == "passage"} == {r[0] for r in rows if r[0] < 500}
+    assert {r.doc_id for r in got if r.kind == "paragraph"} >= {x for p in pairs for x in p}
+    assert not {r.doc_id for r in got} & {500, 501, 502, 503}
+
+
 def test_tuned_bands_and_shingles():
     n = passages.tuned_bands(0.8)
     assert 1 - (1 - 0.8**3) ** n >= 0.9998 > 1 - (1 - 0.8**3) ** (n - 1)
