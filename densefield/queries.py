@@ -7,7 +7,7 @@ from __future__ import annotations
 
 from collections.abc import Callable
 
-from pyspark.sql import DataFrame, SparkSession, Window
+from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from .config import Domain, GridSpec, Horizon, PolySpec, abs_rho, min_count
@@ -394,19 +394,35 @@ def _(spark, d):
 
 @_register("coef_updates", _with(f"{_UPDATES}, pos AS MATERIALIZED (SELECT w, t, x, y FROM inside WHERE now = {MAX_TICK} AND t <= {MAX_TICK} + 2), {S.coefs(L, source='pos', keys='t', weight='w')}", _long_sql(POLY, "t")))
 def _(spark, d):
+    return _coef_updates(spark, d).where(F.col("t") <= MAX_TICK + 2)
+
+
+@_register("coef_updates_horizon")
+def _coef_updates(spark, d):
+    """All ticks that updates at the last tick touch; the SQL above checks the first three."""
     ups = motion.pair_updates(_objs(spark, d, "events")).where(F.col("now") == MAX_TICK)
-    got = cheb.coef_deltas(ups, POLY, L).where(F.col("t") <= MAX_TICK + 2)
-    return cheb.term_rows(got, POLY).select("t", "gx", "gy", "i", "j", (F.round("a", 6) + 0.0).alias("a"))
+    return cheb.term_rows(cheb.coef_deltas(ups, POLY, L), POLY).select("t", "gx", "gy", "i", "j", (F.round("a", 6) + 0.0).alias("a"))
 
 
-@_register("coef_replay", _with(f"{_UPDATES}, pos AS MATERIALIZED (SELECT w, t, x, y FROM inside WHERE now <= {MAX_TICK} AND t = {MAX_TICK}), {S.coefs(L, source='pos', weight='w')}", f"SELECT gx, gy, i, j, a FROM ({_long_sql(POLY)}) WHERE abs(a) > 0.0005"))
-def _(spark, d):
+def _replayed(spark: SparkSession, d: str, ticks: Column) -> DataFrame:
+    """State of early updates merged with later ones, at these ticks."""
     ups = motion.pair_updates(_objs(spark, d, "events")).where(F.col("now") <= MAX_TICK)
-    one = [cheb.coef_deltas(ups.where(c), POLY, L).where(F.col("t") == MAX_TICK) for c in ("now <= 20", "now > 20")]
-    got = _long(cheb.merge_coefs(one[0], one[1], MAX_TICK), POLY)
+    parts = [cheb.coef_deltas(ups.where(c), POLY, L).where(ticks) for c in ("now <= 20", "now > 20")]
+    got = cheb.term_rows(cheb.merge_coefs(*parts, MAX_TICK), POLY).select("t", "gx", "gy", "i", "j", (F.round("a", 6) + 0.0).alias("a"))
     return got.where(F.abs("a") > 0.0005)  # what was inserted and deleted again sums to 0 only up to rounding
 
 
+@_register("coef_replay", _with(f"{_UPDATES}, pos AS MATERIALIZED (SELECT w, t, x, y FROM inside WHERE now <= {MAX_TICK} AND t = {MAX_TICK}), {S.coefs(L, source='pos', weight='w')}", f"SELECT gx, gy, i, j, a FROM ({_long_sql(POLY)}) WHERE abs(a) > 0.0005"))
+def _(spark, d):
+    return _replayed(spark, d, F.col("t") == MAX_TICK).drop("t")
+
+
+@_register("coef_replay_horizon")
+def _(spark, d):
+    """All ticks from the last one on; the SQL above checks the first."""
+    return _replayed(spark, d, F.col("t") >= MAX_TICK)
+
+
 _CENTRES = "centre AS (SELECT CAST(i AS INT) AS ri, CAST(j AS INT) AS rj, (j + 0.5::DOUBLE) * ({e}::DOUBLE / {n}) AS x, (i + 0.5::DOUBLE) * ({e}::DOUBLE / {n}) AS y FROM range({n}) a(i), range({n}) b(j))"
 
 

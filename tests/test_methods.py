@@ -214,6 +214,40 @@ def test_coefficients_add_up(spark):
     assert whole.keys() == merged.keys() and all(np.allclose(whole[k], merged[k]) for k in whole)
 
 
+def test_coefficient_queries_over_the_whole_horizon(spark, data):
+    from densefield import queries as q
+
+    def brute(ups):
+        out, e, poly = {}, q.POLY.macro, q.POLY
+        for u in ups:
+            for t in range(max(u.now, q.MAX_TICK), u.ref_t + 31):
+                p = [u.x + u.vx * (t - u.ref_t), u.y + u.vy * (t - u.ref_t)]
+                if min(p) < 0 or max(p) >= poly.domain.edge:
+                    continue
+                sides = []
+                for z in p:
+                    sides.append({})
+                    for g in range(poly.g):
+                        lo, hi = max(z - q.L // 2, g * e), min(z + q.L // 2, (g + 1) * e)
+                        if lo < hi:
+                            a, b = (np.arccos(np.clip(2 * (v - g * e) / e - 1, -1, 1)) for v in (lo, hi))
+                            sides[-1][g] = [a - b] + [2 / i * (np.sin(i * a) - np.sin(i * b)) for i in range(1, poly.k + 1)]
+                for gx, fx in sides[0].items():
+                    for gy, fy in sides[1].items():
+                        for i, j in poly.terms:
+                            key = (t, gx, gy, i, j)
+                            out[key] = out.get(key, 0) + (1 if u.op == "I" else -1) * fx[i] * fy[j] / np.pi**2
+        return out
+
+    ups = motion.pair_updates(q._objs(spark, data, "events")).where(f"now <= {q.MAX_TICK}").collect()
+    for name, chosen in (("coef_updates_horizon", [u for u in ups if u.now == q.MAX_TICK]), ("coef_replay_horizon", ups)):
+        got = {(r.t, r.gx, r.gy, r.i, r.j): r.a for r in q.queries()[name](spark, data).collect()}
+        want = brute(chosen)
+        assert {k[0] for k in got} == set(range(q.MAX_TICK, q.MAX_TICK + 31))
+        assert set(got) <= set(want) and {k for k, v in want.items() if abs(v) > 0.00051} <= set(got)
+        assert all(abs(v - want[k]) < 2e-6 for k, v in got.items())
+
+
 def test_contours_lie_on_their_level(spark):
     poly = PolySpec(2, 4, 60, SMALL)
     coefs = cheb.build_coefs(objs(spark, POINTS), poly, 20)
