@@ -181,9 +181,9 @@ def nearest(vectors: DataFrame, k: int = 20, every: int = 20, dims: int = 8, lev
         return spark.createDataFrame([], result)
     width, norm = widths[0].width, math.sqrt(widths[0].norm2)
     v = v.where(F.size("vec") == width)
-    # the least ids of each distinct vector, first within salts
+    # the least ids of each distinct vector, first within salts, where an id's repeats stand side by side and its first row counts
     salted = Window.partitionBy("h1", "h2", F.pmod(F.xxhash64("id"), F.lit(64))).orderBy("id")
-    some = v.withColumn("r", F.row_number().over(salted)).where(F.col("r") <= keep)
+    some = v.withColumns({"r": F.dense_rank().over(salted), "before": F.lag("id").over(salted)}).where((F.col("r") <= keep) & ~F.col("id").eqNullSafe(F.col("before"))).drop("before")
     some = some.withColumn("r", F.row_number().over(Window.partitionBy("h1", "h2").orderBy("id"))).where(F.col("r") <= keep)
     groups = some.groupBy("h1", "h2").agg(F.array_sort(F.collect_set("id")).alias("ids"), F.min_by("vec", "id").alias("vec"))
     groups, _ = written(groups, "vectors")

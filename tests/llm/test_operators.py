@@ -362,6 +362,17 @@ def test_neighbours_recall_ties_and_odd_rows(spark, monkeypatch):
     assert neighbours.chi_square_quantile(0.95, 8) == pytest.approx(15.507, abs=1e-3)
 
 
+def test_neighbours_of_repeated_rows(spark):
+    rng = np.random.default_rng(8)
+    x = rng.normal(size=(200, 16)).astype(np.float32)
+    x[100:160] = 3 * x[100]
+    rows = [(i, x[i].tolist()) for i in range(200)]
+    answer = lambda r: sorted(tuple(a) for a in neighbours.nearest(spark.createDataFrame(r, "vec_id long, embedding array<float>")).collect())
+    once = answer(rows)
+    assert [a[2] for a in once if a[0] == 120] == list(range(100, 120)) and [a[2] for a in once if a[0] == 100] == list(range(101, 121))
+    assert answer(rows * 2) == once and answer(rows + [rows[100]] * 40) == once
+
+
 def test_passages_planted(spark):
     rng = random.Random(12)
     rows = [[i, words(rng, rng.randint(30, 120)) + ".\n" + words(rng, rng.randint(60, 160))] for i in range(150)]
