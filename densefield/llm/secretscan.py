@@ -27,7 +27,8 @@ _LEAST = {"assign": 8, "access": 16, "hex": 32}
 # Sensitive words, and identifiers and key words of common code for the dictionary.
 _SENSITIVE = re.compile(r"password|passwd|passphrase|secret|token|api_?key|access_?key|private_?key|credential|bearer|authorization|client_?id", re.I)
 _CODE_WORDS = "password passwd passphrase secret token api_key apikey access_key private_key credential bearer authorization client_id client_secret username hostname localhost example config settings environment default import from return function class const static public private protected string integer boolean null true false none undefined http https www com org net json xml yaml database connection session request response header cookie user admin test sample changeme abcdefghijklmnopqrstuvwxyz ABCDEFGHIJKLMNOPQRSTUVWXYZ 0123456789"
-_CANDIDATE = re.compile(r"[A-Za-z0-9+/_=-]{16,}")
+_SHORTEST = 16
+_CANDIDATE = re.compile(r"[A-Za-z0-9+/_=-]{%d,}" % _SHORTEST)
 _HINTS = ("passw", "secret", "token", "api", "akia", "passphrase", "access", "private", "credential", "bearer", "authorization", "client")
 
 
@@ -64,7 +65,7 @@ def novel_spans(text: str, base: list[tuple[int, int, str]], novelty: Novelty, r
     taken = sorted((a, b) for a, _, b in base)
     out, done = [], -1
     for word in _SENSITIVE.finditer(text):
-        for m in _CANDIDATE.finditer(text, word.end(), min(len(text), word.end() + reach)):
+        for m in _CANDIDATE.finditer(text, word.end(), min(len(text), word.end() + reach + _SHORTEST - 1)):  # what starts within the reach shows its least length here
             m = _CANDIDATE.match(text, m.start())  # the whole string, also past the reach
             if m.start() <= done:
                 continue
@@ -74,7 +75,7 @@ def novel_spans(text: str, base: list[tuple[int, int, str]], novelty: Novelty, r
                 continue
             s = m.group()
             kinds = any(c.isdigit() for c in s) + any(c.islower() for c in s) + any(c.isupper() for c in s)
-            if kinds >= least_kinds and any(c.isdigit() for c in s) and novelty(text[max(0, m.start() - context) : m.start()] + text[m.end() : m.end() + context], s) >= least:
+            if kinds >= least_kinds and novelty(text[max(0, m.start() - context) : m.start()] + text[m.end() : m.end() + context], s) >= least:
                 out.append((m.start(), 3, m.end()))
     return out
 

@@ -273,6 +273,14 @@ def test_secrets_against_plain_patterns(spark):
     assert secretscan.scan_secrets(docs(spark, ODD)).count() == len(ODD) and secretscan.scan_secrets(docs(spark, [])).count() == 0
 
 
+def test_secrets_without_digits_and_at_the_reach(spark):
+    key, long = "qZtRwXvKpLmHsDgJ", "Zk4pQ9xW" * 2 + "bT7n"
+    late = "the bearer of this" + " " * 30 + long
+    past = "the bearer" + " " * 40 + long
+    got = {r.doc_id: r.spans for r in secretscan.scan_secrets(docs(spark, [(1, f"our secret key is {key} today"), (2, late), (3, past)])).collect()}
+    assert got == {1: f"novel:18:{18 + len(key)}", 2: f"novel:48:{48 + len(long)}", 3: ""}
+
+
 def test_packages_read_back_and_by_zipfile(spark, data, tmp_path):
     big, small = "x" * 1500, "y" * 10
     rows = [(1, "http://a", big), (2, None, small), (3, "http://c", big), (4, "http://d", small), (5, "http://e", None), (6, "http://f/é", "é" * 600), (None, "u", "z"), (9, "http://a", big + "1")]
