@@ -9,9 +9,12 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-# Words, one of which every known sentence contains (lower case).
+# Words, one of which every known sentence contains (lower case), but for the references below.
 TRIGGERS = ["licen", "copyright", "warrant", "redistribut", "permission", "rights", "domain", "spdx", "liab", "endorse", "gpl"]
 
+# References that name a licence without any of these words. The SQL doesn't know them.
+REFERENCES = ["bsd 3-clause", "bsd 2-clause"]
+
 # Identifier and pattern of each known sentence, over lower-cased text whose other characters than a-z 0-9 . + - are single spaces.
 # The first that is found names the sentence.
 SENTENCES = [
@@ -99,11 +102,13 @@ RULES = [
 ]
 
 _END = r"(?:[.!?;]+[ \t\r\n]+|[.!?;]+$|\n[ \t\r]*\n)"
+# An unpunctuated line also ends where the next one starts as a licence line does (the SQL's sentences go on).
+_LINE_END = _END[:-1] + r"|\n[^a-z0-9\n]*(?=spdx-license-identifier|(?:released|licensed|available|distributed) under |permission is hereby granted|redistributions? (?:and use |of |in )|copyright [(0-9]|all rights reserved))"
 
 
 def _triggered(text: Column) -> Column:
     out = F.lit(False)
-    for t in TRIGGERS:
+    for t in [*TRIGGERS, *REFERENCES]:
         out = out | F.contains(text, F.lit(t))
     return out
 
@@ -123,7 +128,7 @@ def scan_licences(docs: DataFrame) -> DataFrame:
     text: empty results. Null and repeated doc_ids are rows like others; other columns are ignored.
     """
     low = F.lower(F.coalesce("text", F.lit("")))
-    parts = F.filter(F.split(low, _END, -1), _triggered)
+    parts = F.filter(F.split(low, _LINE_END, -1), _triggered)
     clean = F.transform(parts, lambda s: F.btrim(F.regexp_replace(s, r"[^a-z0-9.+-]+", " "), F.lit(" .")))
     ids = F.when(_triggered(low), F.transform(clean, _identifier)).otherwise(F.array().cast("array<string>"))
     out = docs.select("doc_id", ids.alias("ids"))

@@ -193,6 +193,12 @@ def test_licences_known_texts_and_odd_rows(spark):
         assert re.fullmatch("[a-z0-9.-]+", name)
 
 
+def test_licences_by_reference_and_line_by_line(spark):
+    rows = [(1, "Distributed under BSD 3-Clause."), (2, "See BSD 2-Clause"), (3, "SPDX-License-Identifier: MIT\nSPDX-License-Identifier: Apache-2.0"), (4, "# Licensed under the MIT License\n# Licensed under the Apache License, Version 2.0"), (5, "We run BSD here."), (6, "This work is\nlicensed under the MIT License")]
+    got = {r.doc_id: (r.sentences, r.licences, r.n_unknown) for r in licences.scan_licences(docs(spark, rows)).collect()}
+    assert got == {1: ("bsd-ref-3", "BSD-3-Clause", 0), 2: ("bsd-ref-2", "BSD-2-Clause", 0), 3: ("spdx-mit,spdx-apache-2.0", "Apache-2.0,MIT", 0), 4: ("mit-ref,apache-2-ref", "Apache-2.0,MIT", 0), 5: ("", "", 0), 6: ("mit-ref", "MIT", 0)}
+
+
 def dp_distance(item, text):
     """Least edit distance of item to any stretch of text, by the plain table."""
     row = list(range(len(item) + 1))
