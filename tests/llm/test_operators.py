@@ -376,12 +376,45 @@ def test_neighbours_recall_ties_and_odd_rows(spark, monkeypatch):
     assert neighbours.chi_square_quantile(0.95, 8) == pytest.approx(15.507, abs=1e-3)
 
 
+def exact_neighbours(x, q, k=20):
+    s = np.cumsum(x * x[q], axis=1)[:, -1]
+    order = np.lexsort((np.arange(len(x)), -s))
+    return [(int(i), float(s[i])) for i in order[order != q][:k]]
+
+
+@pytest.mark.parametrize("kind", ["ties", "large", "spread"])
+def test_neighbours_equal_brute_force(spark, kind):
+    """Ties everywhere; norms that dwarf any absolute tolerance; norms over nine orders of magnitude."""
+    rng = np.random.default_rng(9)
+    x = {"ties": lambda: rng.integers(-1, 2, (400, 24)).astype(float), "large": lambda: rng.normal(size=(1000, 16)) * 1e5, "spread": lambda: rng.normal(size=(600, 16)) * 10.0 ** rng.integers(-3, 6, (600, 1))}[kind]()
+    x = x[(x != 0).any(axis=1)]
+    got = defaultdict(list)
+    for r in neighbours.nearest(spark.createDataFrame([(i, v.tolist()) for i, v in enumerate(x)], "vec_id long, embedding array<double>")).orderBy("query_id", "rank").collect():
+        got[r.query_id].append((r.vec_id, r.score))
+    assert dict(got) == {q: exact_neighbours(x, q) for q in range(0, len(x), 20)}
+
+
+def test_neighbours_verify_few_rows_of_clusters(spark, monkeypatch):
+    monkeypatch.setattr(neighbours, "LEAF_ROWS", 256)
+    monkeypatch.setattr(neighbours, "_FIRST", 64)
+    rng = np.random.default_rng(10)
+    c = rng.normal(size=(40, 32))
+    x = c[rng.integers(0, 40, 8000)] + 0.3 * rng.normal(size=(8000, 32))
+    x /= np.linalg.norm(x, axis=1)[:, None]
+    got = neighbours.nearest(spark.createDataFrame([(i, v.tolist()) for i, v in enumerate(x)], "vec_id long, embedding array<double>"), every=80).collect()
+    found = defaultdict(set)
+    for r in got:
+        found[r.query_id].add(r.vec_id)
+    assert np.mean([len(found[q] & {i for i, _ in exact_neighbours(x, q)}) / 20 for q in range(0, 8000, 80)]) >= 0.93
+    assert np.mean([r.verified for r in got]) < 0.1 * len(x)
+
+
 def test_neighbours_of_repeated_rows(spark):
     rng = np.random.default_rng(8)
     x = rng.normal(size=(200, 16)).astype(np.float32)
     x[100:160] = 3 * x[100]
     rows = [(i, x[i].tolist()) for i in range(200)]
-    answer = lambda r: sorted(tuple(a) for a in neighbours.nearest(spark.createDataFrame(r, "vec_id long, embedding array<float>")).collect())
+    answer = lambda r: sorted(tuple(a)[:4] for a in neighbours.nearest(spark.createDataFrame(r, "vec_id long, embedding array<float>")).collect())
     once = answer(rows)
     assert [a[2] for a in once if a[0] == 120] == list(range(100, 120)) and [a[2] for a in once if a[0] == 100] == list(range(101, 121))
     assert answer(rows * 2) == once and answer(rows + [rows[100]] * 40) == once
