@@ -21,7 +21,8 @@ from pyspark.sql import functions as F
 
 from .common import remove, sorted_runs, spread_join, written
 
-LEAF_ROWS = 4096
+LEAF_ROWS = 1024
+_BLOCK_ROWS = 8192  # of a leaf that is searched at a time
 _BUCKET = 256
 _SAMPLE_ROWS = 20_000
 _MOST_LEAVES = 4096
@@ -250,7 +251,7 @@ def nearest(vectors: DataFrame, k: int = 20, every: int = 20, dims: int = 8, lev
     boxes = placed.groupBy("leaf").agg(F.count(F.lit(1)).alias("n"), *sides).orderBy("leaf").collect()
     leaves = _Leaves(proj, np.array([r.leaf for r in boxes]), np.array([[r[f"lo{i}"] for i in range(dims)] for r in boxes]), np.array([[r[f"hi{i}"] for i in range(dims)] for r in boxes]))
     # at most a row for each shell and leaf of the tree
-    blocks = spark.createDataFrame([(r.leaf, math.ceil(r.n / (2 * LEAF_ROWS))) for r in boxes], "leaf long, blocks long").hint("broadcast")
+    blocks = spark.createDataFrame([(r.leaf, math.ceil(r.n / _BLOCK_ROWS)) for r in boxes], "leaf long, blocks long").hint("broadcast")
 
     def visit(q: DataFrame) -> DataFrame:
         """q(h1, h2, vec, kth, leaf): what each query finds in each block of the named leaves."""
