@@ -10,6 +10,7 @@ from collections.abc import Iterable, Iterator
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.fs as pafs
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -42,12 +43,26 @@ def new_path(spark: SparkSession, name: str) -> str:
     return f"{shared_dir(spark)}/densefield-{name}-{uuid.uuid4().hex}"
 
 
+def open_fs(uri: str) -> tuple[pafs.FileSystem, str]:
+    """File system and path of a URI or an absolute path."""
+    if uri.startswith("/"):
+        return pafs.LocalFileSystem(), uri
+    if uri.startswith("file:"):
+        return pafs.LocalFileSystem(), "/" + uri[5:].lstrip("/")
+    return pafs.FileSystem.from_uri(uri)
+
+
 def remove(spark: SparkSession, path: str) -> None:
     """Deletes a path of ``new_path`` through Hadoop's file system, wherever it lives."""
     target = spark._jvm.org.apache.hadoop.fs.Path(path)
     target.getFileSystem(spark._jsc.hadoopConfiguration()).delete(target, True)
 
 
+def private(name: str) -> str:
+    """A column name that no table has."""
+    return f"_{name}_{uuid.uuid4().hex}"
+
+
 def written(df: DataFrame, name: str) -> tuple[DataFrame, str]:
     """Writes a table to the shared folder and reads it back: cuts the lineage and survives the loss of executors. The second value is its path, for ``remove``."""
     spark = df.sparkSession
