@@ -8,16 +8,21 @@ from __future__ import annotations
 
 import math
 import re
-from collections.abc import Callable, Iterator
+from bisect import bisect_left, bisect_right
+from collections.abc import Iterator
 
 import ahocorasick
 import pyarrow as pa
+import pyarrow.fs as pafs
+import pyarrow.parquet as pq
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
+from .common import new_path, open_fs
+
 _WORD = re.compile(r"[^\W_]+")
-_BLOCK_CHARS = 1_000_000
+_BLOCK_CHARS, _HELD_BYTES = 1_000_000, 64 << 20
 _WINDOWS_KEPT = 20_000
 
 
@@ -67,13 +72,15 @@ def least_distance(item: str, window: str, where: dict[str, int] | None = None)
 
 
 class Matcher:
-    """All items of one block: (item_id, normalised text)."""
+    """All items of one block: (item_id, normalised text). Items shorter than ``exact_below`` characters must stand as they are, between blanks."""
 
-    def __init__(self, items: list[tuple[int, str]], rate: float) -> None:
+    def __init__(self, items: list[tuple[int, str]], rate: float, exact_below: int = 20) -> None:
         same: dict[str, list[int]] = {}
         for item_id, text in items:
-            same.setdefault(text, []).append(item_id)
-        self.items = [(sorted(set(ids)), text, int(rate * len(text)), _columns(text), text[::-1], _columns(text[::-1])) for text, ids in sorted(same.items())]
+            if text:
+                same.setdefault(text, []).append(item_id)
+        self.exact_below = exact_below
+        self.items = [(sorted(set(ids)), text, int(rate * len(text)) if len(text) >= exact_below else 0, _columns(text), text[::-1], _columns(text[::-1])) for text, ids in sorted(same.items())]
         found: dict[str, list[tuple[int, int]]] = {}
         for n, (_, text, budget, *_) in enumerate(self.items):
             for offset, piece in pieces(text, budget):
@@ -116,6 +123,10 @@ class Matcher:
             for n, offset in uses:
                 item, budget = self.items[n][1], self.items[n][2]
                 begin = last + 1 - length - offset
+                if len(item) < self.exact_below:  # one piece, the item itself: whole words only
+                    if n not in best and (begin == 0 or text[begin - 1] == " ") and (last + 1 == len(text) or text[last + 1] == " "):
+                        best[n] = (0, begin, last + 1)
+                    continue
                 # windows start at multiples of the budget, so hits of one alignment share a window
                 step = budget + 1
                 begin -= begin % step
@@ -130,69 +141,115 @@ class Matcher:
         return [(n, *b) for n, b in sorted(best.items())]
 
 
-def benchmark_blocks(bench: DataFrame, min_chars: int = 20) -> Iterator[list[tuple[int, str]]]:
-    """The benchmark's items in blocks of about ``_BLOCK_CHARS`` characters, one block at a time on the driver, so that what tasks get has a bound whatever the benchmark's size."""
-    rows = bench.where(F.col("text").isNotNull() & F.col("item_id").isNotNull())
+_BLOCK = "block long, item_id long, text string"
+
+
+def write_blocks(bench: DataFrame) -> tuple[str, int]:
+    """Writes the benchmark's items, normalised, to the shared folder in blocks of about ``_BLOCK_CHARS`` characters: (path, number of blocks). The driver sees their number only."""
+    rows = bench.where(F.col("text").isNotNull() & F.col("item_id").isNotNull()).select(F.col("item_id").cast("long").alias("item_id"), "text")
     total = rows.agg(F.sum(F.char_length("text"))).first()[0] or 0
     blocks = max(1, math.ceil(total / _BLOCK_CHARS))
-    for b in range(blocks):
-        own = rows.where(F.pmod(F.xxhash64("item_id", "text"), F.lit(blocks)) == b).select("item_id", "text").collect()
-        items = [(r.item_id, normalised(r.text)) for r in own]
-        yield [(i, t) for i, t in items if len(t) >= min_chars]
-
 
-def _scanner(items: list[tuple[int, str]], rate: float) -> Callable:
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        matcher = Matcher(items, rate)
-        for batch in batches:
-            rows = []
-            for doc_id, text in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist()):
-                if not text:
-                    continue
-                found = matcher.search(normalised(text))
-                if found:
-                    spans = [(m.start(), m.end()) for m in _WORD.finditer(text.lower())] if len(text.lower()) == len(text) else [(m.start(), m.end()) for m in _WORD.finditer(text)]
-                    ends, at = [], 0
-                    for a, b in spans:
-                        at += b - a
-                        ends.append(at)
-                        at += 1
-                    for n, distance, start, end in found:
-                        first = next((s[0] for s, e in zip(spans, ends) if e > start), 0)
-                        last = next((s[1] for s, e in zip(spans, ends) if e >= end), len(text))
-                        rows += [(doc_id, i, distance, len(matcher.items[n][1]), first, last) for i in matcher.items[n][0]]
-            cols = list(zip(*rows)) if rows else [[]] * 6
-            yield pa.RecordBatch.from_arrays([pa.array(list(c), pa.int64()) for c in cols], ["doc_id", "item_id", "distance", "item_chars", "start", "end"])
-
-    return run
-
-
-def find_leaks(docs: DataFrame, bench: DataFrame, rate: float = 0.08, min_chars: int = 20) -> DataFrame:
+        for b in batches:
+            yield pa.RecordBatch.from_arrays([b.column(0), b.column(1), pa.array([normalised(t) for t in b.column(2).to_pylist()], pa.string())], ["block", "item_id", "text"])
+
+    block = F.pmod(F.xxhash64("item_id", "text"), F.lit(blocks))
+    path = new_path(bench.sparkSession, "benchmark")
+    rows.select(block.alias("block"), "item_id", "text").mapInArrow(run, _BLOCK).where("text != ''").repartition("block").write.partitionBy("block").parquet(path)
+    return path, blocks
+
+
+def _block_items(path: str, block: int) -> list[tuple[int, str]]:
+    fs, root = open_fs(f"{path}/block={block}")
+    files = fs.get_file_info(pafs.FileSelector(root, allow_not_found=True))
+    out: list[tuple[int, str]] = []
+    for f in files:
+        if f.base_name.endswith(".parquet"):
+            with fs.open_input_file(f.path) as file:
+                table = pq.read_table(file, columns=["item_id", "text"])
+            out += zip(table.column("item_id").to_pylist(), table.column("text").to_pylist())
+    return sorted(out)
+
+
+class _Blocks:
+    """Matchers of all blocks, one in memory at a time; it lives in the tasks."""
+
+    def __init__(self, path: str, blocks: int, rate: float, exact_below: int) -> None:
+        self.path, self.blocks, self.rate, self.exact_below = path, blocks, rate, exact_below
+        self.at: int | None = None
+
+    def __iter__(self) -> Iterator[Matcher]:
+        for block in range(self.blocks):
+            if self.at != block:
+                self.matcher, self.at = Matcher(_block_items(self.path, block), self.rate, self.exact_below), block
+            yield self.matcher
+
+
+def _held(batches: Iterator[pa.RecordBatch], blocks: int) -> Iterator[list[pa.RecordBatch]]:
+    """Batches about ``_HELD_BYTES`` together, so that a block is loaded once for all of them; with a single block, which stays, one by one."""
+    held, size = [], 0
+    for b in batches:
+        held.append(b)
+        size += b.nbytes
+        if blocks == 1 or size >= _HELD_BYTES:
+            yield held
+            held, size = [], 0
+    if held:
+        yield held
+
+
+def _spans(text: str) -> tuple[list[tuple[int, int]], list[int]]:
+    """Words of a text, and the end of each in its normalised form."""
+    low = text.lower()
+    words = [(m.start(), m.end()) for m in _WORD.finditer(low if len(low) == len(text) else text)]
+    ends, at = [], 0
+    for a, b in words:
+        at += b - a
+        ends.append(at)
+        at += 1
+    return words, ends
+
+
+def find_leaks(docs: DataFrame, bench: DataFrame, rate: float = 0.08, exact_below: int = 20) -> DataFrame:
     """``doc_id, item_id, distance, item_chars, start, end``: the best match of each item in each row's whole text, within ``rate`` edits per character of the item.
 
     Texts and items are compared as lower-cased words with single spaces; distance and item_chars count in that form, start and end are code points of the text (whole
-    words, end exclusive). Items shorter than ``min_chars`` in that form, or null, match nothing; equal items are all reported. Null and empty texts match nothing; null
-    and repeated doc_ids are rows like others. No shuffle: each block of items goes to the tasks and the texts stay where they are read.
+    words, end exclusive). Items of fewer than ``exact_below`` characters in that form are found as whole words without an edit, as edits would turn them into other words.
+    Items that are null or hold no word match nothing; equal items are all reported. Null and empty texts match nothing; null and repeated doc_ids are rows like others.
+    The texts are read once and stay where they are; each task takes one block of items after another from the shared folder.
     """
+    path, blocks = write_blocks(bench)
     schema = T.StructType([T.StructField(c, T.LongType()) for c in ("doc_id", "item_id", "distance", "item_chars", "start", "end")])
-    rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text")
-    out = None
-    for items in benchmark_blocks(bench, min_chars):
-        got = rows.mapInArrow(_scanner(items, rate), schema)
-        out = got if out is None else out.unionByName(got)
-    return out
-
 
-def remove_leaks(docs: DataFrame, bench: DataFrame, rate: float = 0.08, min_chars: int = 20) -> DataFrame:
-    """``docs`` without the rows whose text holds a benchmark item; all columns stay."""
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        matchers = _Blocks(path, blocks, rate, exact_below)
+        for held in _held(batches, blocks):
+            for matcher in matchers:
+                for batch in held:
+                    rows = []
+                    for doc_id, text in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist()):
+                        found = matcher.search(normalised(text)) if text else []
+                        words, ends = _spans(text) if found else ([], [])
+                        for n, distance, start, end in found:
+                            first, last = words[bisect_right(ends, start)][0], words[min(bisect_left(ends, end), len(words) - 1)][1]
+                            rows += [(doc_id, i, distance, len(matcher.items[n][1]), first, last) for i in matcher.items[n][0]]
+                    if rows:
+                        yield pa.RecordBatch.from_arrays([pa.array(list(c), pa.int64()) for c in zip(*rows)], schema.names)
+
+    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").mapInArrow(run, schema)
+
+
+def remove_leaks(docs: DataFrame, bench: DataFrame, rate: float = 0.08, exact_below: int = 20) -> DataFrame:
+    """``docs`` without the rows whose text holds a benchmark item, as ``find_leaks`` finds them; all columns stay, whatever their names."""
+    path, blocks = write_blocks(bench)
     at = docs.columns.index("text")
-    out = docs
-    for items in benchmark_blocks(bench, min_chars):
 
-        def run(batches: Iterator[pa.RecordBatch], items=items) -> Iterator[pa.RecordBatch]:
-            matcher = Matcher(items, rate)
-            for batch in batches:
-                yield batch.filter(pa.array([not (t and matcher.search(normalised(t))) for t in batch.column(at).to_pylist()], pa.bool_()))
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        matchers = _Blocks(path, blocks, rate, exact_below)
+        for held in _held(batches, blocks):
+            for matcher in matchers:
+                held = [b.filter(pa.array([not (t and matcher.search(normalised(t))) for t in b.column(at).to_pylist()], pa.bool_())) for b in held]
+            yield from held
 
-        out = out.mapInArrow(run, docs.schema)
-    return out
+    return docs.mapInArrow(run, docs.schema)
