@@ -1,7 +1,7 @@
 """Secret scans (operator 4): fixed patterns, and dictionary-primed zstandard novelty.
 
 Beside three patterns, long unbroken strings that stand close behind a sensitive word are measured: the bytes they add to a compressed stretch of surrounding text,
-with a dictionary of common identifiers primed. What does not compress has no structure of its own and is reported.
+with a dictionary primed: words of common code, and those of which the corpus's own identifiers are made. What does not compress has no structure of its own and is reported.
 """
 
 from __future__ import annotations
@@ -32,11 +32,27 @@ _CANDIDATE = re.compile(r"[A-Za-z0-9+/_=-]{%d,}" % _SHORTEST)
 _HINTS = ("passw", "secret", "token", "api", "akia", "passphrase", "access", "private", "credential", "bearer", "authorization", "client")
 
 
+# identifiers of several words, joined by _ or by capitals, and the words in them
+_IDENTIFIER = r"[A-Za-z]{2,}(?:_[A-Za-z]{2,})+|[a-z]{2,}(?:[A-Z][a-z]{2,})+"
+_PART = r"[A-Z]?[a-z]{3,}|[A-Z]{4,}"
+
+
+def learn_words(docs: DataFrame, most: int = 2000, min_docs: int = 3) -> str:
+    """The identifier dictionary: the ``most`` words that most documents use in identifiers, of those in at least ``min_docs`` documents; ties by code point, the most frequent last.
+
+    All texts are counted; the driver gets ``most`` words. Words are runs of at least four letters, so the letters of a random string teach nothing, however often it is copied.
+    """
+    names = docs.where(F.col("text").rlike(_IDENTIFIER)).select(F.xxhash64("text").alias("mark"), F.array_distinct(F.flatten(F.transform(F.regexp_extract_all("text", F.lit(_IDENTIFIER), F.lit(0)), lambda x: F.regexp_extract_all(x, F.lit(_PART), F.lit(0))))).alias("words"))
+    words = names.dropDuplicates(["mark"]).select(F.explode("words").alias("word")).select(F.lower("word").alias("word")).where(F.char_length("word") <= 40)
+    rows = words.groupBy("word").agg(F.count(F.lit(1)).alias("n")).where(F.col("n") >= min_docs).orderBy(F.desc("n"), "word").limit(most).collect()
+    return " ".join(r.word for r in reversed(rows))
+
+
 class Novelty:
     """Marginal compressed bytes of a candidate after its surroundings."""
 
-    def __init__(self, level: int = 6) -> None:
-        self.tool = zstandard.ZstdCompressor(level=level, dict_data=zstandard.ZstdCompressionDict(_CODE_WORDS.encode() * 2, dict_type=zstandard.DICT_TYPE_RAWCONTENT), write_checksum=False, write_content_size=False, write_dict_id=False)
+    def __init__(self, words: str = "", level: int = 6) -> None:
+        self.tool = zstandard.ZstdCompressor(level=level, dict_data=zstandard.ZstdCompressionDict(f"{words} {_CODE_WORDS}{_CODE_WORDS}".encode(), dict_type=zstandard.DICT_TYPE_RAWCONTENT), write_checksum=False, write_content_size=False, write_dict_id=False)
 
     def __call__(self, around: str, candidate: str) -> float:
         """Added bytes per character of the candidate."""
@@ -75,7 +91,9 @@ def novel_spans(text: str, base: list[tuple[int, int, str]], novelty: Novelty, r
                 continue
             s = m.group()
             kinds = any(c.isdigit() for c in s) + any(c.islower() for c in s) + any(c.isupper() for c in s)
-            if kinds >= least_kinds and novelty(text[max(0, m.start() - context) : m.start()] + text[m.end() : m.end() + context], s) >= least:
+            # another copy of the string is no context: it would vouch for itself
+            around = (text[max(0, m.start() - context - len(s)) : m.start()].replace(s, " ")[-context:]) + text[m.end() : m.end() + context + len(s)].replace(s, " ")[:context]
+            if kinds >= least_kinds and novelty(around, s) >= least:
                 out.append((m.start(), 3, m.end()))
     return out
 
@@ -84,28 +102,30 @@ def _joined(spans: list[tuple[int, int, int]]) -> str:
     return ",".join(f"{KINDS[k]}:{a}:{b}" for a, k, b in sorted(spans))
 
 
-def _run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    novelty = Novelty()
-    for batch in batches:
-        counts: list[list[int]] = [[], [], [], []]
-        digests, spans = [], []
-        for text in batch.column(1).to_pylist():
-            text = text or ""
-            base = base_spans(text)
-            novel = novel_spans(text, base, novelty)
-            for k in range(3):
-                counts[k].append(sum(1 for s in base if s[1] == k))
-            counts[3].append(len(novel))
-            digests.append(hashlib.sha256(_joined(base).encode()).hexdigest())
-            spans.append(_joined(base + novel))
-        yield pa.RecordBatch.from_arrays([batch.column(0), *(pa.array(c, pa.int64()) for c in counts), pa.array(digests), pa.array(spans)], ["doc_id", "n_assign", "n_access", "n_hex", "n_novel", "base_sha256", "spans"])
-
-
-def scan_secrets(docs: DataFrame) -> DataFrame:
+def scan_secrets(docs: DataFrame, words: str | None = None) -> DataFrame:
     """``docs(doc_id, text, ...)`` -> ``doc_id, n_assign, n_access, n_hex, n_novel, base_sha256, spans``, one row per input row.
 
-    Spans are kind:start:end in code points, end exclusive, sorted by start, then kind. Whole texts are read where they lie; there is no shuffle. Null or empty text:
-    zeros, the digest of the empty string, no spans. Null and repeated doc_ids are rows like others; other columns are ignored.
+    Spans are kind:start:end in code points, end exclusive, sorted by start, then kind. ``words`` is the identifier dictionary, learned from ``docs`` if it isn't given. Whole
+    texts are read where they lie; only identifiers' words are shuffled. Null or empty text: zeros, the digest of the empty string, no spans. Null and repeated doc_ids are
+    rows like others; other columns are ignored.
     """
+    words = learn_words(docs) if words is None else words
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        novelty = Novelty(words)
+        for batch in batches:
+            counts: list[list[int]] = [[], [], [], []]
+            digests, spans = [], []
+            for text in batch.column(1).to_pylist():
+                text = text or ""
+                base = base_spans(text)
+                novel = novel_spans(text, base, novelty)
+                for k in range(3):
+                    counts[k].append(sum(1 for s in base if s[1] == k))
+                counts[3].append(len(novel))
+                digests.append(hashlib.sha256(_joined(base).encode()).hexdigest())
+                spans.append(_joined(base + novel))
+            yield pa.RecordBatch.from_arrays([batch.column(0), *(pa.array(c, pa.int64()) for c in counts), pa.array(digests), pa.array(spans)], ["doc_id", "n_assign", "n_access", "n_hex", "n_novel", "base_sha256", "spans"])
+
     schema = T.StructType([T.StructField("doc_id", docs.schema["doc_id"].dataType), *(T.StructField(c, T.LongType()) for c in ("n_assign", "n_access", "n_hex", "n_novel")), T.StructField("base_sha256", T.StringType()), T.StructField("spans", T.StringType())])
-    return docs.select("doc_id", "text").mapInArrow(_run, schema)
+    return docs.select("doc_id", "text").mapInArrow(run, schema)
