@@ -98,6 +98,19 @@ def classify(docs: DataFrame, dictionaries: dict[str, bytes], level: int = 6, pi
     return docs.mapInArrow(run, schema)
 
 
+def keep_known(docs: DataFrame, dictionaries: dict[str, bytes], level: int = 6, piece: int = 1000, min_margin: float = 0.002) -> DataFrame:
+    """``docs`` without the rows that ``classify`` rejects; columns stay as they are, whatever their names."""
+    at = docs.columns.index("text")
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        tool = Classifier(dictionaries, level, piece)
+        for batch in batches:
+            got = [tool(t) for t in batch.column(at).to_pylist()]
+            yield batch.filter(pa.array([g[0] != "und" and g[2] >= min_margin for g in got], pa.bool_()))
+
+    return docs.mapInArrow(run, docs.schema)
+
+
 def identify(docs: DataFrame, **options) -> DataFrame:
     """Learns from ``docs`` and classifies every row: ``doc_id, held_out, lang_pred, score, rejected``."""
     rows = docs.select("doc_id", held_out(F.col("doc_id")).alias("held_out"), "text")

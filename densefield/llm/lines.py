@@ -12,7 +12,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import spread_join, written
+from .common import private, spread_join, written
 
 _UPPER, _LOWER = "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz"
 _SPACE = " \t\n\x0b\f\r"
@@ -47,22 +47,40 @@ def dropped_lines(docs: DataFrame, min_chars: int = 20, min_docs: int = 3) -> Da
     return word.groupBy("doc_id", "mark").agg(F.map_from_entries(F.collect_list(F.struct("word", "bits"))).alias("words"))
 
 
-def _kept() -> Column:
-    lost = "(shiftright(coalesce(try_element_at(words, cast(i div 64 as int)), 0L), cast(i % 64 as int)) & 1L) = 1L"
-    return F.array_join(F.expr(f"filter(split(coalesce(text, ''), '\n', -1), (x, i) -> not ({lost}))"), "\n")
+def _judged(docs: DataFrame, min_chars: int, min_docs: int) -> tuple[DataFrame, Column, Column, Column]:
+    """``docs`` with one private column, and from it the kept text, the number of lines and of dropped lines."""
+    own = private("lines")
+    lost = dropped_lines(docs, min_chars, min_docs).select(F.struct("doc_id", "mark", "words").alias(own))
+    both = docs.join(lost.hint("shuffle_hash"), (F.col("doc_id") == F.col(f"{own}.doc_id")) & (F.xxhash64(_body()) == F.col(f"{own}.mark")), "left")
+    words = f"`{own}`.words"
+    is_lost = f"(shiftright(coalesce(try_element_at({words}, cast(i div 64 as int)), 0L), cast(i % 64 as int)) & 1L) = 1L"
+    kept = F.array_join(F.expr(f"filter(split(coalesce(text, ''), '\n', -1), (x, i) -> not ({is_lost}))"), "\n")
+    dropped = F.expr(f"coalesce(aggregate(map_values({words}), 0, (n, w) -> n + bit_count(w)), 0)").cast("long")
+    return both, F.when(F.col(own).isNull(), _body()).otherwise(kept), F.size(F.split(_body(), "\n", -1)).cast("long"), dropped
 
 
 def dedup_lines(docs: DataFrame, min_chars: int = 20, min_docs: int = 3) -> DataFrame:
     """All columns of ``docs`` with ``kept_text``, ``n_lines`` (before dropping) and ``n_dropped``; one row per input row.
 
     Keys of at least ``min_chars`` code points found in at least ``min_docs`` documents lose all their lines except in the largest doc_id holding them. Null or
-    empty text is one empty line (kept_text: empty). Rows with a null doc_id are not counted and keep every line. Repeated rows count as one document.
+    empty text is one empty line (kept_text: empty). Rows with a null doc_id are not counted and keep every line. Repeated rows count as one document. Columns of ``docs``
+    with the new names are replaced.
     """
-    lost = dropped_lines(docs, min_chars, min_docs).select(F.col("doc_id").alias("_doc"), F.col("mark").alias("_mark"), "words")
-    both = docs.join(lost.hint("shuffle_hash"), (F.col("doc_id") == F.col("_doc")) & (F.xxhash64(_body()) == F.col("_mark")), "left")
-    bits = F.expr("coalesce(aggregate(map_values(words), 0, (n, w) -> n + bit_count(w)), 0)")
-    kept = F.when(F.col("words").isNull(), _body()).otherwise(_kept())
-    return both.select(docs["*"], kept.alias("kept_text"), F.size(F.split(_body(), "\n", -1)).cast("long").alias("n_lines"), bits.cast("long").alias("n_dropped"))
+    both, kept, lines, dropped = _judged(docs, min_chars, min_docs)
+    new = {"kept_text": kept, "n_lines": lines, "n_dropped": dropped}
+    return both.select(*(f"`{c}`" for c in docs.columns if c.lower() not in new), *(v.alias(c) for c, v in new.items()))
+
+
+def without_lines(docs: DataFrame, min_chars: int = 20, min_docs: int = 3) -> DataFrame:
+    """``docs`` whose text lacks the lines that ``dedup_lines`` drops, and n_chars, if there is one, counted again where lines went; null texts stay null.
+
+    The columns stay as they are, whatever their names.
+    """
+    both, kept, _, dropped = _judged(docs, min_chars, min_docs)
+    new = {"text": F.when(F.col("text").isNotNull(), kept).alias("text")}
+    if "n_chars" in docs.columns:
+        new["n_chars"] = F.when(dropped > 0, F.char_length(kept).cast(docs.schema["n_chars"].dataType)).otherwise(F.col("n_chars")).alias("n_chars")
+    return both.select(*(new.get(c, F.col(f"`{c}`")) for c in docs.columns))
 
 
 def line_digests(docs: DataFrame) -> DataFrame:

@@ -5,6 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from .common import private
 from .near import near_groups
 
 
@@ -24,11 +25,12 @@ def near_duplicates(docs: DataFrame, percent: int = 85, registers: int = 64, row
 def keep_one(docs: DataFrame, percent: int = 85) -> DataFrame:
     """``docs`` with one document of each group of near copies, the one with the least doc_id; all columns stay.
 
-    Rows that repeat both doc_id and text are one document; rows with a null doc_id stay as they are.
+    Rows that repeat both doc_id and text are one document (any of its rows stays); rows that repeat a doc_id with another text are documents of their own; rows with a null
+    doc_id, and rows without words, are linked with nothing and stay.
     """
-    mark = F.xxhash64(F.coalesce("text", F.lit("")))
-    named = docs.where("doc_id is not null").withColumn("_mark", mark)
-    groups, _ = near_groups(named.select(F.struct("doc_id", F.col("_mark").alias("mark")).alias("k"), "text"), percent)
-    kept = groups.where("k = component").select(F.col("k.doc_id").alias("doc_id"), F.col("k.mark").alias("_mark")).distinct()
-    out = named.join(kept.hint("merge"), ["doc_id", "_mark"], "left_semi").dropDuplicates(["doc_id", "_mark"]).select(docs.columns)
+    own = private("mark")
+    named = docs.where("doc_id is not null").withColumn(own, F.struct("doc_id", F.xxhash64("text").alias("mark")))
+    groups, _ = near_groups(named.select(F.col(own).alias("k"), "text"), percent)
+    kept = groups.where("k = component").select(F.col("k").alias(own)).distinct()
+    out = named.join(kept.hint("merge"), own, "left_semi").dropDuplicates([own]).select(*(f"`{c}`" for c in docs.columns))
     return out.unionByName(docs.where("doc_id is null"))

@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import gzip
 import hashlib
 import random
 import re
@@ -214,7 +215,7 @@ def dp_distance(item, text):
 
 def test_decontamination_against_the_plain_table(spark):
     rng = random.Random(9)
-    items = [(i, words(rng, rng.randint(8, 30))) for i in range(12)] + [(50, None), (51, ""), (52, "a b")]
+    items = [(i, words(rng, rng.randint(8, 30))) for i in range(12)] + [(50, None), (51, ""), (52, "a b"), (53, "Short one"), (54, "short")]
     items.append((60, items[0][1]))
     rows = []
     for i in range(80):
@@ -225,7 +226,7 @@ def test_decontamination_against_the_plain_table(spark):
                 at = rng.randrange(len(item))
                 item[at : at + rng.randint(0, 1)] = rng.choice(["", "z", "q"])
             t[2:2] = ["".join(item)]
-        text = " ".join(t)
+        text = " ".join(t) + (" short one" if i % 7 == 0 else " shorter ones" if i % 7 == 1 else "")
         rows.append((i, text.upper() if i % 3 == 0 else text.replace(" ", ", \n")))
     bench = spark.createDataFrame(items, "item_id long, text string")
     got = {(r.doc_id, r.item_id): r for r in decontam.find_leaks(docs(spark, rows), bench).collect()}
@@ -237,6 +238,8 @@ def test_decontamination_against_the_plain_table(spark):
                 n = dp_distance(x, decontam.normalised(t))
                 if n <= int(0.08 * len(x)):
                     want[d, i] = n
+            elif x and f" {x} " in f" {decontam.normalised(t)} ":
+                want[d, i] = 0
     assert {k: r.distance for k, r in got.items()} == want and len(want) > 20
     text = dict(rows)
     exact = [r for r in got.values() if r.distance == 0]
@@ -253,7 +256,7 @@ def test_decontamination_in_blocks(spark, monkeypatch):
     rows = [(i, words(rng, 10) + " " + items[i][1]) for i in range(30)]
     monkeypatch.setattr(decontam, "_BLOCK_CHARS", 500)
     bench = spark.createDataFrame(items, "item_id long, text string")
-    assert len(list(decontam.benchmark_blocks(bench))) > 3
+    assert decontam.write_blocks(bench)[1] > 3
     assert {(r.doc_id, r.item_id) for r in decontam.find_leaks(docs(spark, rows), bench).collect()} >= {(i, i) for i in range(30)}
     assert decontam.remove_leaks(docs(spark, rows), bench).count() == 0
 
@@ -287,12 +290,28 @@ def test_secrets_without_digits_and_at_the_reach(spark):
     assert got == {1: f"novel:18:{18 + len(key)}", 2: f"novel:48:{48 + len(long)}", 3: ""}
 
 
+def test_secrets_that_stand_twice_and_learned_identifiers(spark):
+    key = "wJalrXUtnFEMIK7MDENGbPxRfiCYEXAMPLEKEY9q"
+    twice = f"the client secret is {key} and once more the secret is {key} as said"
+    name = "zorbliquaxFrenetwigGlimborastSnorvelund"
+    rows = [(1, twice), *((i, f"call {name} here") for i in range(2, 5)), (6, f"our token of {name} works")]
+    got = {r.doc_id: r for r in secretscan.scan_secrets(docs(spark, rows)).collect()}
+    a, b = twice.index(key), twice.rindex(key)
+    assert got[1].spans == f"novel:{a}:{a + len(key)},novel:{b}:{b + len(key)}"
+    texts = [f"case {i} of {name}" for i in range(3)]
+    learned = secretscan.learn_words(docs(spark, list(enumerate(texts))))
+    assert sorted(learned.split()) == ["frenetwig", "glimborast", "snorvelund", "zorbliquax"]
+    line = f"our token of {name} works"
+    assert secretscan.novel_spans(line, [], secretscan.Novelty(learned)) == [] != secretscan.novel_spans(line, [], secretscan.Novelty())
+    assert secretscan.learn_words(docs(spark, ODD)) == secretscan.learn_words(docs(spark, [])) == ""
+
+
 def test_packages_read_back_and_by_zipfile(spark, data, tmp_path):
     big, small = "x" * 1500, "y" * 10
     rows = [(1, "http://a", big), (2, None, small), (3, "http://c", big), (4, "http://d", small), (5, "http://e", None), (6, "http://f/é", "é" * 600), (None, "u", "z"), (9, "http://a", big + "1")]
     pages = spark.createDataFrame([(*r, "clash") for r in rows], "page_id long, url string, html string, digest string")
     got = {r.page_id: r for r in archives.round_trip(pages).collect()}
-    assert set(got) == {1, 2, 3, 4, 5, 6, 9}
+    assert set(got) == {1, 2, 3, 4, 5, 6, 9, None} and archives.round_trip(pages).count() == len(rows)
     assert (got[1].record_type, got[1].refers_to, got[1].payload_bytes) == ("revisit", 3, 1500) and (got[3].record_type, got[3].refers_to) == ("response", None)
     assert all(got[i].record_type == "response" for i in (2, 4, 5, 6, 9)) and got[6].payload_bytes == 1200
     assert all(got[i].payload_digest == hashlib.sha1((h or "").encode()).hexdigest() for i, _, h in rows if i)
@@ -304,13 +323,44 @@ def test_packages_read_back_and_by_zipfile(spark, data, tmp_path):
             assert z.testzip() is None and all(i.compress_type == zipfile.ZIP_STORED for i in z.infolist())
             raw = z.read(archives.DATA)
             for line in z.read(archives.INDEX).decode().splitlines():
-                page, at, n = map(int, line.split())
+                page, at, n = (int(x) if x != "-" else None for x in line.split())
                 fields, block = archives.parse_record(raw[at : at + n])
                 seen[page] = (fields["warc-type"], block.partition(b"\r\n\r\n")[2].decode())
     assert seen[3] == ("response", big) and seen[1] == ("revisit", "") and seen[6] == ("response", "é" * 600)
     assert archives.round_trip(pages.limit(0)).count() == 0
 
 
+def test_hostile_urls_null_ids_and_hot_payloads(spark):
+    hot = "h" * 2000
+    rows = [(i, f"http://x/{i}\r\nContent-Length: 1\r\n\r\nboo", hot) for i in range(40)] + [(None, "http://y/ z", hot), (None, "a", "n" * 1200), (None, "a", "n" * 1200), (50, "u\u2028v", "")]
+    rows += [(60 + i, "http://z", "c" * 1100 + str(i // 3)) for i in range(9)]
+    got = archives.round_trip(spark.createDataFrame(rows, "page_id long, url string, html string")).collect()
+    assert len(got) == len(rows) and Counter(r.payload_digest for r in got) == Counter(hashlib.sha1(h.encode()).hexdigest() for _, _, h in rows)
+    by = {r.page_id: r for r in got if r.page_id is not None}
+    assert by[39].record_type == "response" and all(by[i].refers_to == 39 and by[i].payload_bytes == 2000 for i in range(39))
+    assert all((r.record_type, r.refers_to) == (("revisit", 39) if r.payload_bytes == 2000 else ("response", None)) for r in got if r.page_id is None)
+    assert [by[60 + i].refers_to for i in range(9)] == [62, 62, None, 65, 65, None, 68, 68, None]
+    fields, block = archives.parse_record(archives.record("response", "http://a b\r\nX: 1\r\n\r\n%0D", b"p", "d", 1, None))
+    assert fields["warc-target-uri"] == "http://a%20b%0D%0AX:%201%0D%0A%0D%0A%0D" and "x" not in fields and block.endswith(b"p")
+
+
+def test_packages_of_others(spark, tmp_path):
+    """Several archives, CDX and CDXJ indexes (one gzipped, one without a final newline), an archive that no index names, a plain one."""
+    raw = {n: [archives.record("response", f"http://{n}/{i}", f"{n}{i}".encode() * 300, hashlib.sha1(f"{n}{i}".encode() * 300).hexdigest(), None, None, f"{n}{i}") for i in range(5)] for n in "abcd"}
+    path = tmp_path / "other.wacz"
+    with zipfile.ZipFile(path, "w", zipfile.ZIP_STORED) as z:
+        for n in "abc":
+            z.writestr(f"archive/{n}.warc.gz", b"".join(raw[n]))
+        z.writestr("archive/d.warc", b"".join(zlib.decompress(x, 31) for x in raw["d"]))
+        at = lambda n, i: (sum(map(len, raw[n][:i])), len(raw[n][i]))
+        z.writestr("indexes/a.cdxj.gz", gzip.compress("".join(f'x 2024 {{"offset": "{at("a", i)[0]}", "length": "{at("a", i)[1]}", "filename": "a.warc.gz"}}\n' for i in range(5)).encode()))
+        z.writestr("indexes/b.cdx", " CDX N b S V g\n" + "\n".join(f"x 2024 {at('b', i)[1]} {at('b', i)[0]} archive/b.warc.gz" for i in range(5)))
+        z.writestr("pages/pages.jsonl", "{}")
+    got = archives.read_packages(spark.createDataFrame([(str(path),)], "path string"), payloads=True).collect()
+    assert sorted((r.url, bytes(r.payload)) for r in got) == sorted((f"http://{n}/{i}", f"{n}{i}".encode() * 300) for n in "abcd" for i in range(5))
+    assert all(r.page_id is None and r.payload_bytes == 600 for r in got)
+
+
 def test_zip64_and_comment_directories(tmp_path):
     data, index = zlib.compress(b"-"), b"1 0 9\n"
     body, central = b"", b""
@@ -440,6 +490,53 @@ def test_passages_planted(spark):
     assert passages.repeated_passages(docs(spark, ODD)).count() == 0 and passages.repeated_passages(docs(spark, [])).count() == 0
 
 
+def test_passages_lose_no_text(spark):
+    """Overlapping passages, some held in parts only: what is removed stands in a smaller document, and whole passages that repeat are all found."""
+    rng = random.Random(41)
+    pools = [words(rng, 260).split() for _ in range(6)]
+    rows = [(3, pools[0][:120]), (5, pools[0][:200]), (7, pools[0][80:200])]
+    for i in range(10, 90):
+        text = words(rng, rng.randint(5, 60)).split()
+        for _ in range(rng.randint(0, 2)):
+            pool, at, size = rng.choice(pools), rng.randrange(200), rng.choice([20, 40, 49, 50, 51, 60, 90, 150])
+            text += pool[at : at + size] + words(rng, rng.randint(1, 40)).split()
+        rows.append((i, text))
+    whole = [words(rng, n).split() for n in (51, 55, 60, 80, 120)]
+    for i in range(90, 120):
+        rows.append((i, words(rng, rng.randint(0, 60)).split() + whole[i % 5] + words(rng, rng.randint(0, 40)).split()))
+    texts = dict(rows)
+    found = [r for r in passages.repeated_passages(docs(spark, [(i, " ".join(t)) for i, t in rows])).collect() if r.kind == "passage"]
+    gone: dict[tuple[int, int], int] = {}
+    for r in found:
+        own, there = texts[r.doc_id][r.pos : r.pos + r.n_words], texts[r.cluster_doc]
+        assert len(own) == r.n_words >= 50 and r.removed == (r.cluster_doc != r.doc_id) and r.cluster_doc <= r.doc_id
+        for i in range(r.n_words - 49):  # stretches that touch may be joined, but every 50 words of them stand in the keeper, unless they cross a seam
+            if r.removed and any(there[j : j + 50] == own[i : i + 50] for j in range(len(there) - 49)):
+                gone.update({(r.doc_id, r.pos + i + k): r.cluster_doc for k in range(50)})
+        assert not r.removed or all((r.doc_id, r.pos + k) in gone for k in range(r.n_words))
+    kept = {i: [w for n, w in enumerate(t) if (i, n) not in gone] for i, t in rows}
+    left = {w for t in kept.values() for w in t}
+    assert left == {w for t in texts.values() for w in t}
+    grams = defaultdict(list)
+    for i, t in sorted(rows):
+        for n in range(len(t) - 49):
+            grams[tuple(t[n : n + 50])].append((i, n))
+    for at in grams.values():
+        for i, n in at:
+            if i > at[0][0] >= 90:
+                assert all((i, n + k) in gone for k in range(50)), (i, n, at)
+    assert (7, 0) in gone and all((7, k) in gone for k in range(120)) and all((5, k) in gone for k in range(119)) and (5, 199) not in gone
+
+
+def test_passages_are_verified_word_by_word(spark):
+    rng = random.Random(42)
+    a, b = "p q p r p".split(), "p r p q p".split()
+    around = [words(rng, 40).split() for _ in range(4)]
+    short = words(rng, 49)
+    rows = [(1, " ".join(around[0] + a * 12 + around[1])), (2, " ".join(around[2] + b + around[3])), (3, words(rng, 30) + " " + short + " " + words(rng, 30)), (4, words(rng, 20) + " " + short + " " + words(rng, 35)), (5, " ".join(["of"] * 49)), (6, words(rng, 9) + " " + " ".join(["of"] * 300)), (7, None), (8, "")]
+    assert passages.repeated_passages(docs(spark, rows)).count() == 0
+
+
 def test_passages_of_few_different_words(spark):
     rng = random.Random(31)
     phrases = [" ".join(words(rng, 1) + str(k) for k in range(n)) for n in (1, 2, 3, 4, 5, 30)]
