@@ -9,38 +9,53 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from densefield.llm import decontam, langid, lines, mixing, supermin
-from densefield.llm.common import remove, written
+from densefield.llm.common import private, remove, written
 
 
 def language_id(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Drops documents whose language can't be told: null texts, texts without a letter, texts that no dictionary fits better than another."""
-    return langid.classify(docs, langid.learn(docs)).where(~F.col("rejected")).select(docs.columns)
+    """Drops documents whose language can't be told: null texts, texts without a letter, texts that no dictionary fits better than another.
+
+    Each row is judged by its text alone, so repeated rows and null doc_ids stay or go alike. Where no language was learned, all rows go.
+    """
+    return langid.keep_known(docs, langid.learn(docs))
 
 
 def line_dedup(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Drops frequent lines from all documents but the one that keeps them; n_chars follows the text."""
-    out = lines.dedup_lines(docs)
-    text = F.when(F.col("text").isNotNull(), F.col("kept_text"))
-    return out.withColumn("text", text).withColumn("n_chars", F.when(F.col("n_dropped") > 0, F.char_length("text").cast("long")).otherwise(F.col("n_chars"))).select(docs.columns)
+    """Drops frequent lines from all documents but the one with the largest doc_id; n_chars follows the text.
+
+    No row goes. Null texts stay null; rows with a null doc_id keep all their lines and don't count; rows that repeat a doc_id count as one document.
+    """
+    return lines.without_lines(docs)
 
 
 def near_dedup(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Keeps one document of each group of near copies."""
+    """Keeps one document of each group of near copies, the one with the least doc_id.
+
+    Rows that repeat doc_id and text are one; rows with a null doc_id, a null text or no words all stay.
+    """
     return supermin.keep_one(docs)
 
 
 def decontaminate(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Drops documents that hold a benchmark item."""
+    """Drops documents that hold a benchmark item; null and empty texts hold none. Each row is judged by its text alone."""
     return decontam.remove_leaks(docs, spark.read.parquet(f"{sf_dir}/benchmark.parquet"))
 
 
 def mix_sources(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """The documents that the mix takes, with ``size``, ``source_size``, ``target`` of the source and ``taken`` words, repeats counted."""
-    named = docs.withColumn("_row", F.struct("doc_id", F.xxhash64(F.coalesce("text", F.lit(""))).alias("mark")))
-    taken = mixing.mix(named.select(F.col("_row").alias("doc_id"), "text", "source")).where("taken > 0")
-    taken = taken.groupBy(F.col("doc_id").alias("_row"), F.col("source").alias("_source")).agg(F.max("size").alias("size"), F.max("source_size").alias("source_size"), F.max("target").alias("target"), F.max("taken").alias("taken"))
-    same = named["_row"]["doc_id"].eqNullSafe(taken["_row"]["doc_id"]) & (named["_row"]["mark"] == taken["_row"]["mark"]) & named["source"].eqNullSafe(taken["_source"])
-    return named.join(taken.hint("merge"), same).select(*docs.columns, "size", "source_size", "target", "taken")
+    """The documents that the mix takes, with ``size``, ``source_size``, ``target`` of the source and ``taken`` words, repeats counted.
+
+    Columns of ``docs`` with these names are replaced. Documents without words, null texts among them, are never taken. A null source is a source of its own. Rows that repeat
+    doc_id, text and source stay as many rows, each with the largest number of words that one of them is taken with.
+    """
+    new = ["size", "source_size", "target", "taken"]
+    key, got = private("row"), private("mix")
+    named = docs.withColumn(key, F.struct("doc_id", F.xxhash64(F.coalesce("text", F.lit(""))).alias("mark"), "source"))
+    taken = mixing.mix(named.select(F.col(key).alias("doc_id"), "text", "source")).where("taken > 0")
+    taken = taken.groupBy(F.col("doc_id").alias(key)).agg(F.struct(*(F.max(c).alias(c) for c in new)).alias(got))
+    same = F.lit(True)
+    for c in ("doc_id", "mark", "source"):
+        same = same & named[key][c].eqNullSafe(taken[key][c])
+    return named.join(taken.hint("merge"), same).select(*(f"`{c}`" for c in docs.columns if c.lower() not in new), *(F.col(got)[c].alias(c) for c in new))
 
 
 STAGES = [
