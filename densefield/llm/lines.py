@@ -1,15 +1,16 @@
 """Line dedup (operator 7): range-partitioned line hashes with secondary sort, per-document keep bitmaps. DataFrame functions only.
 
 1. Every long enough line gives (128-bit hash of its key, doc_id, text mark, position): no text is shuffled.
-2. These rows are range-partitioned by (hash, doc_id) and sorted by hash, doc_id descending and position, so a key that holds a third of all rows spreads over
-   many partitions; streaming over the sorted rows gives one run per (key, document).
-3. Counts and the largest doc_id of each key are aggregated, partially in each partition.
-4. Runs of frequent keys outside the document that keeps them become dropped positions, packed in a sparse bitmap of 64-bit words for each document.
+2. These rows are range-partitioned by (hash, doc_id) and sorted by hash, doc_id, text mark and position, so a key that holds a third of all rows spreads over many
+   partitions; a window that streams over the sorted rows marks the first occurrence of each key in each document.
+3. Documents (first occurrences) and the largest doc_id of each key are aggregated, partially in each partition.
+4. Rows of frequent keys outside the document that keeps them become dropped positions, packed in a sparse bitmap of 64-bit words for each document. Only these bitmaps travel
+   to the texts.
 """
 
 from __future__ import annotations
 
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from .common import private, spread_join, written
@@ -37,11 +38,12 @@ def dropped_lines(docs: DataFrame, min_chars: int = 20, min_docs: int = 3) -> Da
     rows = docs.where("doc_id is not null").select("doc_id", F.xxhash64(_body()).alias("mark"), line)
     rows = rows.select("doc_id", "mark", "pos", line_key(F.col("line")).alias("key")).where(F.char_length("key") >= min_chars)
     rows = rows.select(F.xxhash64("key").alias("h1"), F.xxhash64(F.lit(1), "key").alias("h2"), "doc_id", "mark", "pos")
-    dealt = rows.repartitionByRange("h1", "h2", "doc_id").sortWithinPartitions("h1", "h2", F.desc("doc_id"), "pos")
-    runs, _ = written(dealt.groupBy("h1", "h2", "doc_id").agg(F.collect_list(F.struct("mark", "pos")).alias("at")), "line-runs")
-    keys = runs.groupBy("h1", "h2").agg(F.count(F.lit(1)).alias("n"), F.max("doc_id").alias("keeper"))
-    keys, _ = written(keys.where(F.col("n") >= min_docs), "line-keys")
-    lost = spread_join(runs, keys, ["h1", "h2"], "n", runs.count()).where("doc_id < keeper").select("doc_id", F.explode("at").alias("p")).select("doc_id", "p.mark", "p.pos")
+    dealt = rows.repartitionByRange("h1", "h2", "doc_id").sortWithinPartitions("h1", "h2", "doc_id", "mark", "pos")
+    place = Window.partitionBy("h1", "h2", "doc_id").orderBy("mark", "pos")
+    runs, _ = written(dealt.withColumn("first", F.row_number().over(place) == 1), "line-runs")
+    keys = runs.groupBy("h1", "h2").agg(F.count_if("first").alias("n"), F.count(F.lit(1)).alias("held"), F.max("doc_id").alias("keeper"))
+    keys, _ = written(keys.where(F.col("n") >= min_docs).drop("n"), "line-keys")
+    lost = spread_join(runs, keys, ["h1", "h2"], "held", runs.count()).where("doc_id < keeper").select("doc_id", "mark", "pos")
     bit = F.call_function("shiftleft", F.lit(1).cast("long"), F.pmod("pos", F.lit(64)))
     word = lost.groupBy("doc_id", "mark", F.floor(F.col("pos") / 64).cast("int").alias("word")).agg(F.bit_or(bit).alias("bits"))
     return word.groupBy("doc_id", "mark").agg(F.map_from_entries(F.collect_list(F.struct("word", "bits"))).alias("words"))
