@@ -194,6 +194,21 @@ def test_licences_known_texts_and_odd_rows(spark):
         assert re.fullmatch("[a-z0-9.-]+", name)
 
 
+def test_licences_by_table_and_across_gaps(spark):
+    text = dict(reversed(licences.KNOWN))
+    mit = "\n\n".join(text[x] + "." for x in ("mit-grant", "mit-notice", "mit-as-is", "mit-liability"))
+    zlib_ = ". ".join(text[x] for x in ("zlib-as-is", "zlib-liability", "zlib-grant")) + ":"
+    odd = "This warranty sentence nobody knows."
+    parts = [text[x] + "." for x in ("bsd-grant", "bsd-source", "bsd-binary", "bsd-as-is")]
+    apart = [f"{parts[0]} {text['mit-grant']}. {text['mit-notice']}. {parts[1]} {parts[2]} {parts[3]}"]
+    rows = [(1, mit), (2, zlib_), (3, f" {odd} ".join(parts)), (4, f" {odd} {odd} {odd} ".join(parts)), (5, apart[0]), (6, "free software. " + text["gpl-free"] + ".\n\n" + text["gpl-warranty"] + "; " + text["gpl-implied"] + ". " + text["gpl-details"] + "."), (7, text["unlicense-free"] + "."), (8, text["boost-grant"] + ":")]
+    got = {r.doc_id: (r.licences, r.n_unknown) for r in licences.scan_licences(docs(spark, rows)).collect()}
+    # a rule that took sentences out of the middle doesn't bring the rest together
+    assert got == {1: ("MIT", 0), 2: ("Zlib", 0), 3: ("BSD-2-Clause", 3), 4: ("", 9), 5: ("MIT", 0), 6: ("GPL-3.0", 0), 7: ("Unlicense", 0), 8: ("BSL-1.0", 0)}
+    for name, sentence in licences.KNOWN:
+        assert any(t in sentence.lower() for t in licences.TRIGGERS) or name == "gpl-2-free", name
+
+
 def test_licences_by_reference_and_line_by_line(spark):
     rows = [(1, "Distributed under BSD 3-Clause."), (2, "See BSD 2-Clause"), (3, "SPDX-License-Identifier: MIT\nSPDX-License-Identifier: Apache-2.0"), (4, "# Licensed under the MIT License\n# Licensed under the Apache License, Version 2.0"), (5, "We run BSD here."), (6, "This work is\nlicensed under the MIT License")]
     got = {r.doc_id: (r.sentences, r.licences, r.n_unknown) for r in licences.scan_licences(docs(spark, rows)).collect()}
