@@ -2,17 +2,19 @@
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from ..config import Domain, GridSpec
 from ..functions.scalar import floor_div
+from .cuts import cut
 from .histogram import build_histogram
 from .motion import positions_at
 from .rangejoin import point_density
 from .regions import accepted_rects
 
 _MOST_ANCHORS = 4_000_000
+_ORDERS = {"scan_xy": ["ax", "ay"], "scan_yx": ["ay", "ax"], "densest": ["-n", "ax", "ay"]}
 
 
 def dense_cells(objs: DataFrame, edge: int, least: int, t: int = 0, closed: str = "left", dom: Domain = Domain()) -> DataFrame:
@@ -37,12 +39,12 @@ def square_anchors(objs: DataFrame, l: int, least: int, t: int = 0, step: int =
 def dense_squares(anchors: DataFrame, l: int, strategy: str = "scan_xy") -> DataFrame:
     """Squares chosen one by one so that no two overlap: by x then y, by y then x, or densest first. The answer depends on the strategy.
 
-    Anchors are at most the lattice, whatever the number of objects; their number is checked against a bound before one task per tick chooses among them.
+    Anchors are at most the lattice, whatever the number of objects. Up to ``_MOST_ANCHORS`` of them, one task per tick chooses; beyond that ``dense_squares_rounds`` finds the
+    same squares.
     """
-    orders = {"scan_xy": ["ax", "ay"], "scan_yx": ["ay", "ax"], "densest": ["-n", "ax", "ay"]}
-    keys = orders[strategy]
+    keys = _ORDERS[strategy]
     if anchors.limit(_MOST_ANCHORS + 1).count() > _MOST_ANCHORS:
-        raise ValueError("too many anchors for one task: use a wider step")
+        return dense_squares_rounds(anchors, l, strategy)
 
     def choose(pdf):
         taken: dict[tuple[int, int], list[tuple[int, int]]] = {}
@@ -59,10 +61,33 @@ def dense_squares(anchors: DataFrame, l: int, strategy: str = "scan_xy") -> Data
     return anchors.groupBy("t").applyInPandas(choose, anchors.schema)
 
 
-def hist_regions(cells: DataFrame, grid: GridSpec, mode: str = "optimistic") -> DataFrame:
+def dense_squares_rounds(anchors: DataFrame, l: int, strategy: str = "scan_xy") -> DataFrame:
+    """``dense_squares`` by rounds over all tasks: a square that comes before all others it overlaps is chosen, what it overlaps goes, and so on until none is left.
+
+    Squares meet by buckets of edge ``l``: a square looks in its own and the eight around it. Each round chooses at least the first square of each tick that is left.
+    """
+    order = F.struct(*((-F.col("n")).alias("n") if k == "-n" else F.col(k) for k in _ORDERS[strategy]))
+    left = cut(anchors.withColumns({"bi": floor_div("ax", l), "bj": floor_div("ay", l), "rank": order}))
+    chosen = None
+    around = F.inline(F.array(*(F.struct(F.lit(a).alias("di"), F.lit(b).alias("dj")) for a in (-1, 0, 1) for b in (-1, 0, 1))))
+
+    def overlapping(a: DataFrame, b: DataFrame, how: str, more: Column) -> DataFrame:
+        sent = b.select("t", "ax", "ay", "rank", "bi", "bj", around).select("t", "ax", "ay", "rank", (F.col("bi") + F.col("di")).alias("bi"), (F.col("bj") + F.col("dj")).alias("bj"))
+        near = (F.abs(F.col("a.ax") - F.col("b.ax")) < l) & (F.abs(F.col("a.ay") - F.col("b.ay")) < l)
+        same = (F.col("a.t") == F.col("b.t")) & (F.col("a.bi") == F.col("b.bi")) & (F.col("a.bj") == F.col("b.bj"))
+        return a.alias("a").join(sent.alias("b"), same & near & more, how)
+
+    while not left.isEmpty():
+        best = cut(overlapping(left, left, "left_anti", F.col("b.rank") < F.col("a.rank")))
+        chosen = best if chosen is None else chosen.unionByName(best)
+        left = cut(overlapping(left, best, "left_anti", F.lit(True)))
+    return (left if chosen is None else chosen).select(*anchors.columns)
+
+
+def hist_regions(cells: DataFrame, grid: GridSpec, mode: str = "optimistic", by: tuple[str, ...] = ()) -> DataFrame:
     """The filter step alone as rectangles: candidates all taken, or all dropped."""
     which = "status != 'reject'" if mode == "optimistic" else "status = 'accept'"
-    return accepted_rects(cells.where(which), grid)
+    return accepted_rects(cells.where(which), grid, by)
 
 
 def centres_are_dense(objs: DataFrame, centres: DataFrame, l: int, t: int = 0, dom: Domain = Domain()) -> DataFrame:

@@ -66,8 +66,8 @@ def search(coef: np.ndarray, poly: PolySpec, bound: float) -> Iterator[tuple[int
         level += 1
 
 
-def bnb_nodes(coefs: DataFrame, poly: PolySpec, bound: float) -> DataFrame:
-    """Every node visited: ``t, gx, gy, level, state`` and its rectangle in data units."""
+def bnb_nodes(coefs: DataFrame, poly: PolySpec, bound: float, by: tuple[str, ...] = ()) -> DataFrame:
+    """Every node visited: ``[by...], t, gx, gy, level, state`` and its rectangle in data units."""
     edge = poly.macro
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -79,21 +79,24 @@ def bnb_nodes(coefs: DataFrame, poly: PolySpec, bound: float) -> DataFrame:
             for level, state, own, box in search(coef, poly, bound):
                 x0, y0 = gx[own].astype(np.int64) * edge, gy[own].astype(np.int64) * edge
                 cols = [t[own], gx[own], gy[own], np.full(len(own), level, np.int32)]
-                yield pa.RecordBatch.from_arrays([*(pa.array(c.astype(np.int32)) for c in cols), pa.array([state] * len(own)), pa.array(x0 + box[:, 0]), pa.array(x0 + box[:, 1]), pa.array(y0 + box[:, 2]), pa.array(y0 + box[:, 3])], ["t", "gx", "gy", "level", "state", "x_lo", "x_hi", "y_lo", "y_hi"])
+                groups = [batch.column(b).take(pa.array(own)) for b in by]
+                yield pa.RecordBatch.from_arrays([*groups, *(pa.array(c.astype(np.int32)) for c in cols), pa.array([state] * len(own)), pa.array(x0 + box[:, 0]), pa.array(x0 + box[:, 1]), pa.array(y0 + box[:, 2]), pa.array(y0 + box[:, 3])], [*by, "t", "gx", "gy", "level", "state", "x_lo", "x_hi", "y_lo", "y_hi"])
 
-    return coefs.select("t", "gx", "gy", F.col("coef").cast("array<double>").alias("coef")).mapInArrow(run, _NODES)
+    groups = "".join(f"`{b}` {coefs.schema[b].dataType.simpleString()}, " for b in by)
+    return coefs.select(*by, "t", "gx", "gy", F.col("coef").cast("array<double>").alias("coef")).mapInArrow(run, groups + _NODES)
 
 
-def approx_regions(coefs: DataFrame, poly: PolySpec, bound: float) -> DataFrame:
+def approx_regions(coefs: DataFrame, poly: PolySpec, bound: float, by: tuple[str, ...] = ()) -> DataFrame:
     """Dense rectangles of the model: accepted nodes and leaves whose centre is dense. A bound of 0 also takes macro cells without a row (the zero polynomial)."""
-    got = bnb_nodes(coefs, poly, bound).where("state in ('accept', 'dense')").select("t", "x_lo", "x_hi", "y_lo", "y_hi")
+    got = bnb_nodes(coefs, poly, bound, by).where("state in ('accept', 'dense')").select(*by, "t", "x_lo", "x_hi", "y_lo", "y_hi")
     if bound > 0:
         return got
     edge = poly.macro
-    every = coefs.select("t").distinct().select("t", F.explode(F.sequence(F.lit(0), F.lit(poly.g - 1))).alias("gx")).select("*", F.explode(F.sequence(F.lit(0), F.lit(poly.g - 1))).alias("gy"))
-    rest = every.join(coefs.select("t", "gx", "gy"), ["t", "gx", "gy"], "left_anti")
+    keys = [*by, "t"]
+    every = coefs.select(*keys).distinct().select(*keys, F.explode(F.sequence(F.lit(0), F.lit(poly.g - 1))).alias("gx")).select("*", F.explode(F.sequence(F.lit(0), F.lit(poly.g - 1))).alias("gy"))
+    rest = every.join(coefs.select(*keys, "gx", "gy"), [*keys, "gx", "gy"], "left_anti")
     lo = [F.col(c).cast("long") * edge for c in ("gx", "gy")]
-    return got.unionByName(rest.select("t", lo[0].alias("x_lo"), (lo[0] + edge).alias("x_hi"), lo[1].alias("y_lo"), (lo[1] + edge).alias("y_hi")))
+    return got.unionByName(rest.select(*keys, lo[0].alias("x_lo"), (lo[0] + edge).alias("x_hi"), lo[1].alias("y_lo"), (lo[1] + edge).alias("y_hi")))
 
 
 def bb_profile(coefs: DataFrame, poly: PolySpec, bound: float) -> DataFrame:

@@ -14,7 +14,7 @@ from pyspark.sql import functions as F
 from ..config import GridSpec, Horizon, PolySpec
 from ..functions.scalar import cheb_t
 from .histogram import signed_trajectories
-from .motion import positions_at, trajectories
+from .motion import positions_between
 from .sweep import _reach
 
 
@@ -50,15 +50,13 @@ def _summed(pos: DataFrame, poly: PolySpec, l: int, by: tuple[str, ...], exact:
     return terms.groupBy(*by, "t", "gx", "gy").agg(*sums).select(*by, "t", "gx", "gy", F.array(*(f"a_{i}_{j}" for i, j in poly.terms)).alias("coef"))
 
 
-def build_coefs(objs: DataFrame, poly: PolySpec, l: int, t1: int = 0, t2: int | None = None, by: tuple[str, ...] = (), exact: bool = False) -> DataFrame:
+def build_coefs(objs: DataFrame, poly: PolySpec, l: int, t1: int = 0, t2: int | None = None, by: tuple[str, ...] = (), exact: bool = False, outside: str = "drop") -> DataFrame:
     """``[by...], t, gx, gy, coef`` (array in the order of ``poly.terms``); macro cells that no square meets are the zero polynomial and have no row.
 
     Sums are linear, so tasks add up their own objects first and at most g² rows per task and tick are shuffled. ``exact`` adds in DECIMAL: any order gives the same
     digits, and a deletion undoes its insertion to exactly 0.
     """
-    one = t2 is None or t2 == t1
-    pos = positions_at(objs, t1, poly.domain, by) if one else trajectories(objs, t1, t2, poly.domain, by)
-    return _summed(pos, poly, l, by, exact)
+    return _summed(positions_between(objs, t1, t2, poly.domain, by, outside, l // 2), poly, l, by, exact)
 
 
 def coef_deltas(updates: DataFrame, poly: PolySpec, l: int, horizon: Horizon = Horizon(), exact: bool = False) -> DataFrame:

@@ -7,7 +7,7 @@ from pyspark.sql import functions as F
 
 from ..config import GridSpec, Horizon
 from ..functions.scalar import cell_of
-from .motion import positions_at, trajectories
+from .motion import positions_between, trajectories
 
 
 def _weight(df: DataFrame) -> Column:
@@ -19,11 +19,12 @@ def _counted(pos: DataFrame, grid: GridSpec, by: tuple[str, ...]) -> DataFrame:
     return cells.groupBy(*by, "t", "ci", "cj").agg(_weight(pos).cast("long").alias("n"))
 
 
-def build_histogram(objs: DataFrame, grid: GridSpec = GridSpec(), t1: int = 0, t2: int | None = None, by: tuple[str, ...] = ()) -> DataFrame:
-    """``[by...], t, ci, cj, n`` (row, column, count) for ticks ``t1`` to ``t2``; cells without objects have no row. Partial counts go first, so at most the grid is shuffled per task."""
-    one = t2 is None or t2 == t1
-    pos = positions_at(objs, t1, grid.domain, by) if one else trajectories(objs, t1, t2, grid.domain, by)
-    return _counted(pos, grid, by)
+def build_histogram(objs: DataFrame, grid: GridSpec = GridSpec(), t1: int = 0, t2: int | None = None, by: tuple[str, ...] = (), outside: str = "drop", halo: int = 0) -> DataFrame:
+    """``[by...], t, ci, cj, n`` (row, column, count) for ticks ``t1`` to ``t2``; cells without objects have no row. Partial counts go first, so at most the grid is shuffled per task.
+
+    With ``outside="halo"`` objects up to ``halo`` units outside count too, in cells of their own beyond the grid.
+    """
+    return _counted(positions_between(objs, t1, t2, grid.domain, by, outside, halo), grid, by)
 
 
 def update_ticks(updates: DataFrame, horizon: Horizon = Horizon()) -> tuple[DataFrame, Column, Column, Column]:
@@ -53,17 +54,19 @@ def _frame(keys: list[str], order: str, reach: int):
     return Window.partitionBy(*keys).orderBy(order).rangeBetween(-reach, reach)
 
 
-def _dense(hist: DataFrame, grid: GridSpec, by: tuple[str, ...]) -> DataFrame:
-    """Every cell of every group and tick that has an object, zeros included."""
+def _dense(hist: DataFrame, grid: GridSpec, by: tuple[str, ...], ring: int = 0) -> DataFrame:
+    """Every cell of every group and tick that has an object, zeros included; ``ring`` more cells on each side."""
     groups = hist.select(*by, "t").distinct()
-    axis = [F.explode(F.sequence(F.lit(0), F.lit(grid.m - 1))).alias(c) for c in ("ci", "cj")]
+    axis = [F.explode(F.sequence(F.lit(-ring), F.lit(grid.m - 1 + ring))).alias(c) for c in ("ci", "cj")]
     cells = groups.select("*", axis[0]).select("*", axis[1])
     return cells.join(hist, [*by, "t", "ci", "cj"], "left").withColumn("n", F.coalesce("n", F.lit(0)))
 
 
-def neighborhood_sums(hist: DataFrame, grid: GridSpec, l: int, how: str = "window", by: tuple[str, ...] = ()) -> DataFrame:
+def neighborhood_sums(hist: DataFrame, grid: GridSpec, l: int, how: str = "window", by: tuple[str, ...] = (), ring: int = 0) -> DataFrame:
     """``[by...], t, ci, cj, n, n_cons, n_exp``: objects in the conservative (side 2η_l - 1 cells) and expansive (2η_h + 1) neighbourhoods, cut at the domain.
 
+    With counters of ``ring`` cells beyond the grid (a halo), neighbourhoods are cut there instead; the answer has the grid's cells either way.
+
     ``window``: two one-dimensional sliding sums over the full grid. ``prefix``: two-dimensional running totals and four look-ups, also over the full grid.
     ``scatter``: each non-empty cell adds to its neighbours; cells that no object can reach have no row (they hold nothing), so it fits grids that are mostly empty.
     """
@@ -71,9 +74,10 @@ def neighborhood_sums(hist: DataFrame, grid: GridSpec, l: int, how: str = "windo
     low, high = grid.eta(l)
     keys = [*by, "t"]
     if how == "window":
-        full = _dense(hist, grid, by)
+        full = _dense(hist, grid, by, ring)
         rows = full.withColumns({"rc": F.sum("n").over(_frame([*keys, "ci"], "cj", low - 1)), "re": F.sum("n").over(_frame([*keys, "ci"], "cj", high))})
-        return rows.select(*keys, "ci", "cj", "n", F.sum("rc").over(_frame([*keys, "cj"], "ci", low - 1)).alias("n_cons"), F.sum("re").over(_frame([*keys, "cj"], "ci", high)).alias("n_exp"))
+        out = rows.select(*keys, "ci", "cj", "n", F.sum("rc").over(_frame([*keys, "cj"], "ci", low - 1)).alias("n_cons"), F.sum("re").over(_frame([*keys, "cj"], "ci", high)).alias("n_exp"))
+        return out.where(F.col("ci").between(0, grid.m - 1) & F.col("cj").between(0, grid.m - 1)) if ring else out
     if how == "scatter":
         step = F.sequence(F.lit(-high), F.lit(high))
         spread = hist.select(*keys, F.col("ci").alias("i0"), F.col("cj").alias("j0"), "n", F.explode(step).alias("di")).select("*", F.explode(step).alias("dj"))
@@ -81,6 +85,8 @@ def neighborhood_sums(hist: DataFrame, grid: GridSpec, l: int, how: str = "windo
         near = F.greatest(F.abs("di"), F.abs("dj"))
         return spread.groupBy(*keys, "ci", "cj").agg(F.sum(F.when(near == 0, F.col("n")).otherwise(0)).alias("n"), F.sum(F.when(near < low, F.col("n")).otherwise(0)).alias("n_cons"), F.sum("n").alias("n_exp"))
     if how == "prefix":
+        if ring:
+            raise ValueError("running totals have no ring: use window or scatter")
         full = _dense(hist, grid, by)
         upto = lambda order, part: Window.partitionBy(*part).orderBy(order).rowsBetween(Window.unboundedPreceding, 0)
         total = full.withColumn("r", F.sum("n").over(upto("cj", [*keys, "ci"]))).withColumn("p", F.sum("r").over(upto("ci", [*keys, "cj"]))).select(*keys, "ci", "cj", "n", "p")

@@ -28,7 +28,11 @@ def scaled(df: DataFrame, scale: float) -> DataFrame:
 
 
 def in_domain(x: Column, y: Column, dom: Domain, outside: str = "drop", halo: int = 0) -> Column:
-    """Inside ``[0, edge)²``, or with ``outside="halo"`` inside the domain widened by ``halo`` units."""
+    """Inside ``[0, edge)²``, with ``outside="halo"`` inside the domain widened by ``halo`` units, with ``"all"`` anywhere."""
+    if outside not in ("drop", "halo", "all"):
+        raise ValueError(f"unknown way {outside}")
+    if outside == "all":
+        return F.lit(True)
     ring = halo if outside == "halo" else 0
     return (x >= -ring) & (x < dom.edge + ring) & (y >= -ring) & (y < dom.edge + ring)
 
@@ -41,14 +45,21 @@ def positions_at(objs: DataFrame, t: int, dom: Domain = Domain(), by: tuple[str,
     return objs.select(*keep, F.lit(t).alias("t"), x.alias("x"), y.alias("y")).where(in_domain(F.col("x"), F.col("y"), dom, outside, halo))
 
 
-def trajectories(objs: DataFrame, t1: Column | int, t2: Column | int, dom: Domain = Domain(), by: tuple[str, ...] = ()) -> DataFrame:
+def trajectories(objs: DataFrame, t1: Column | int, t2: Column | int, dom: Domain = Domain(), by: tuple[str, ...] = (), outside: str = "drop", halo: int = 0) -> DataFrame:
     """``[by...], oid, t, x, y[, w]`` for every tick of ``[t1, t2]``; rows whose last tick is before the first have none (``sequence`` would count down)."""
     t1, t2 = (F.lit(v) if isinstance(v, int) else v for v in (t1, t2))
     keep = [*by, "oid", *(["w"] if "w" in objs.columns else [])]
     rows = objs.where(t2 >= t1).select(*keep, "ref_t", "x", "y", "vx", "vy", F.explode(F.sequence(t1.cast("int"), t2.cast("int"))).alias("t"))
     dt = F.col("t") - F.col("ref_t")
     rows = rows.select(*keep, "t", (F.col("x") + F.col("vx") * dt).alias("x"), (F.col("y") + F.col("vy") * dt).alias("y"))
-    return rows.where(in_domain(F.col("x"), F.col("y"), dom))
+    return rows.where(in_domain(F.col("x"), F.col("y"), dom, outside, halo))
+
+
+def positions_between(objs: DataFrame, t1: int, t2: int | None = None, dom: Domain = Domain(), by: tuple[str, ...] = (), outside: str = "drop", halo: int = 0) -> DataFrame:
+    """``positions_at`` one tick, or at every tick of ``[t1, t2]``."""
+    if t2 is None or t2 == t1:
+        return positions_at(objs, t1, dom, by, outside, halo)
+    return trajectories(objs, t1, t2, dom, by, outside, halo)
 
 
 def velocity_from_reports(reports: DataFrame) -> DataFrame:

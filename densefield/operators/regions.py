@@ -10,6 +10,7 @@ from pyspark.sql import functions as F
 from ..config import GridSpec
 from ..functions.scalar import floor_div, rect_area
 from .coverage import both_area, dense_pieces
+from .cuts import cut
 
 RECT = ("x_lo", "x_hi", "y_lo", "y_hi")
 
@@ -113,13 +114,6 @@ def connected_regions(cells: DataFrame, rounds: int = 64) -> DataFrame:
     doubles: bars, combs and spirals over 250 x 250 cells need 14 rounds at most. ``rounds`` only guards against an endless loop and raises when it is passed.
     Lineage is cut each round by a reliable checkpoint (the session's folder, or one set here only where there is none).
     """
-    spark = cells.sparkSession
-    if not spark.conf.get("spark.checkpoint.dir", None) and not spark._jsc.sc().getCheckpointDir().isDefined():
-        import tempfile
-
-        if not spark.sparkContext.master.startswith("local"):
-            raise ValueError("set spark.checkpoint.dir to a folder that driver and executors share")
-        spark.sparkContext.setCheckpointDir("file://" + tempfile.mkdtemp(prefix="densefield-"))
     number = F.col("ci").cast("long") * 1_000_000 + F.col("cj")
     own = cells.select("t", "ci", "cj", number.alias("region"))
     last = None
@@ -133,7 +127,7 @@ def connected_regions(cells: DataFrame, rounds: int = 64) -> DataFrame:
         step = step.join(hook, ["t", "old"]).select("t", "ci", "cj", F.least("region", "hook").alias("region"))
         # a label is the number of a cell of the same region, whose own label is no greater
         named = step.select("t", number.alias("region"), F.col("region").alias("jump"))
-        own = step.join(named, ["t", "region"]).select("t", "ci", "cj", F.col("jump").alias("region")).checkpoint()
+        own = cut(step.join(named, ["t", "region"]).select("t", "ci", "cj", F.col("jump").alias("region")))
         mark = own.agg(F.sum("region")).first()[0]
         if mark == last:
             return own

@@ -38,14 +38,14 @@ def spread(pos: DataFrame, l: int, edge: int, count: int, by: tuple[str, ...] =
     return rows.select(*by, "t", F.col("ci").cast("int").alias("ci"), F.col("cj").cast("int").alias("cj"), *(v.alias(k) for k, v in clip.items()), "w")
 
 
-def fetch_for_cells(pos: DataFrame, cand: DataFrame, grid: GridSpec, l: int, by: tuple[str, ...] = ()) -> DataFrame:
+def fetch_for_cells(pos: DataFrame, cand: DataFrame, grid: GridSpec, l: int, by: tuple[str, ...] = (), ticks: int = 1) -> DataFrame:
     """``spread`` rows of candidate cells only.
 
-    Without groups, one tick's candidates are at most the grid's cells, whatever the number of objects: up to ``_BROADCAST_CELLS`` they are broadcast. Else both sides
-    meet by cell. Either way the spread objects, whose number Spark underrates, are never what is broadcast.
+    Without groups, candidates are at most the grid's cells for each of the ``ticks``, whatever the number of objects: up to ``_BROADCAST_CELLS`` they are broadcast. Else both
+    sides meet by cell. Either way the spread objects, whose number Spark underrates, are never what is broadcast.
     """
-    bounded = not by and grid.m * grid.m <= _BROADCAST_CELLS
-    return spread(pos, l, grid.cell, grid.m, by).join(cand.select(*by, *CELL).hint("broadcast" if bounded else "merge"), [*by, *CELL])
+    bounded = not by and grid.m * grid.m * ticks <= _BROADCAST_CELLS
+    return spread(pos, l, grid.cell, grid.m, by).join(cand.select(*by, *CELL, *(["parts"] if "parts" in cand.columns else [])).hint("broadcast" if bounded else "merge"), [*by, *CELL])
 
 
 def x_stops(fetched: DataFrame, grid: GridSpec, by: tuple[str, ...] = ()) -> DataFrame:
@@ -99,6 +99,54 @@ def refine_arrow(fetched: DataFrame, grid: GridSpec, least: int, by: tuple[str,
     return fetched.groupBy(*keys).applyInArrow(cell, schema)
 
 
+def refine_parts(fetched: DataFrame, cells: DataFrame, grid: GridSpec, least: int, by: tuple[str, ...] = ()) -> DataFrame:
+    """``refine_arrow`` for cells of very many objects: ``cells`` has with each cell ``parts``, and the cell is cut in ``parts`` x ``parts`` smaller ones, swept apart.
+
+    An object that covers a part whole only adds to its base count (corners and running sums over the parts, as for a histogram); it is sent to those parts alone in which it has
+    an edge, at most about 4 ``parts`` of them. Base counts and these objects already decide most parts; the rest is swept with what the base leaves of the threshold.
+    """
+    edge = grid.cell
+    keys = [*by, *CELL]
+    wide = F.expr(f"({edge}L + parts - 1) div parts")
+    rows = fetched.withColumn("wide", wide).withColumn("last", F.expr(f"({edge}L - 1) div wide"))
+    for z, c in (("x", "cj"), ("y", "ci")):
+        lo, hi = F.col(f"{z}a") - F.col(c) * edge, F.col(f"{z}b") - F.col(c) * edge
+        rows = rows.withColumns({f"{z}lo": lo, f"{z}hi": hi})
+        rows = rows.withColumns({
+            f"t{z}0": F.expr(f"{z}lo div wide"), f"t{z}1": F.expr(f"({z}hi - 1) div wide"),
+            f"f{z}0": F.expr(f"({z}lo + wide - 1) div wide"), f"f{z}1": F.expr(f"case when {z}hi = {edge} then last + 1 else {z}hi div wide end"),
+        })  # touched parts, both ends in; parts covered whole, end out
+    whole = "fx0 < fx1 and fy0 < fy1"
+    corner = F.inline(F.expr("array(" + ", ".join(f"struct(f{'x'}{a} as sx, fy{b} as sy, {s}w as d)" for a, b, s in ((0, 0, ""), (1, 0, "-"), (0, 1, "-"), (1, 1, ""))) + ")"))
+    corners = rows.where(whole).select(*keys, corner).groupBy(*keys, "sx", "sy").agg(F.sum("d").alias("d"))
+    inner = f"sx >= fx0 and sx < fx1 and {whole}"
+    beside = "concat(case when ty0 < fy0 then sequence(ty0, fy0 - 1) else array() end, case when fy1 <= ty1 then sequence(fy1, ty1) else array() end)"
+    some = rows.withColumn("sx", F.explode(F.sequence("tx0", "tx1"))).withColumn("sy", F.explode(F.expr(f"case when {inner} then {beside} else sequence(ty0, ty1) end")))
+    side = {"xa": ("xa", "cj", "sx", F.greatest, 0), "xb": ("xb", "cj", "sx", F.least, 1), "ya": ("ya", "ci", "sy", F.greatest, 0), "yb": ("yb", "ci", "sy", F.least, 1)}
+    some = some.select(*keys, "sx", "sy", *(f(F.col(v), F.col(c).cast("long") * edge + (F.col(s) + add) * F.col("wide")).alias(n) for n, (v, c, s, f, add) in side.items()), "w")
+    some = some.groupBy(*keys, "sx", "sy", "xa", "xb", "ya", "yb").agg(F.sum("w").alias("w"))  # equal rectangles are one
+    parts = cells.select(*keys, wide.alias("wide")).withColumn("last", F.expr(f"({edge}L - 1) div wide"))
+    parts = parts.withColumn("sx", F.explode(F.expr("sequence(0L, last)"))).withColumn("sy", F.explode(F.expr("sequence(0L, last)")))
+    upto = lambda part, order: Window.partitionBy(*keys, part).orderBy(order).rowsBetween(Window.unboundedPreceding, 0)
+    parts = parts.join(corners, [*keys, "sx", "sy"], "left").withColumn("r", F.sum(F.coalesce("d", F.lit(0))).over(upto("sy", "sx"))).withColumn("base", F.sum("r").over(upto("sx", "sy")))
+    parts = parts.join(some.groupBy(*keys, "sx", "sy").agg(F.sum("w").alias("more")), [*keys, "sx", "sy"], "left").withColumn("most", F.col("base") + F.coalesce("more", F.lit(0)))
+    x0, y0 = F.col("cj").cast("long") * edge + F.col("sx") * F.col("wide"), F.col("ci").cast("long") * edge + F.col("sy") * F.col("wide")
+    end = lambda c, s: F.least((F.col(c).cast("long") + 1) * edge, F.col(c).cast("long") * edge + (F.col(s) + 1) * F.col("wide"))
+    rect = [x0.alias("x_lo"), end("cj", "sx").alias("x_hi"), y0.alias("y_lo"), end("ci", "sy").alias("y_hi")]
+    sure = parts.where(F.col("base") >= least).select(*keys, *rect)
+    open_ = parts.where((F.col("base") < least) & (F.col("most") >= least)).select(*keys, "sx", "sy", "base", *rect)
+
+    def part(table: pa.Table) -> pa.Table:
+        first = {c: table.column(c)[0].as_py() for c in ("x_lo", "x_hi", "y_lo", "y_hi", "base")}
+        got = dense_pieces(*_columns(table, ["xa", "xb", "ya", "yb", "w"]), tuple(first[c] for c in ("x_lo", "x_hi", "y_lo", "y_hi")), least - first["base"])
+        names = [pa.array([table.column(k)[0].as_py()] * len(got[0]), table.schema.field(k).type) for k in keys]
+        return pa.Table.from_arrays([*names, *(pa.array(g.astype(np.int64)) for g in got)], [*keys, "x_lo", "x_hi", "y_lo", "y_hi"])
+
+    schema = _struct([fetched.schema[b] for b in by], [*CELL, "x_lo", "x_hi", "y_lo", "y_hi"])
+    swept = some.join(open_, [*keys, "sx", "sy"]).groupBy(*keys, "sx", "sy").applyInArrow(part, schema)
+    return swept.unionByName(sure)
+
+
 def refine_tiles(pos: DataFrame, cand: DataFrame, grid: GridSpec, l: int, least: int, tile: int = 4) -> DataFrame:
     """Tile sweep: ``tile`` x ``tile`` cells share one fetch, and cells that are no candidates are masked. An object is copied to fewer groups when tiles are about ``l`` wide."""
     edge, m = grid.cell, grid.m

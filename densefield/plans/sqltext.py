@@ -14,9 +14,9 @@ EDGE = 1_000_000
 OFFSETS = "(SELECT i AS di, j AS dj FROM range(-5, 6) a(i), range(-5, 6) b(j))"
 
 
-def positions(name: str = "orders", t: int = 0, sql: str | None = None, edge: int = EDGE) -> str:
+def positions(name: str = "orders", t: int = 0, sql: str | None = None, edge: int = EDGE, where: str = "true") -> str:
     sql = sql or carrier_sql(name)
-    return f"carrier AS MATERIALIZED ({sql}), pos AS MATERIALIZED (SELECT * FROM (SELECT * EXCLUDE (x, y), x + vx * ({t} - ref_t) AS x, y + vy * ({t} - ref_t) AS y FROM carrier) WHERE x >= 0 AND x < {edge} AND y >= 0 AND y < {edge})"
+    return f"carrier AS MATERIALIZED ({sql}), pos AS MATERIALIZED (SELECT * FROM (SELECT * EXCLUDE (x, y), x + vx * ({t} - ref_t) AS x, y + vy * ({t} - ref_t) AS y FROM carrier) WHERE x >= 0 AND x < {edge} AND y >= 0 AND y < {edge} AND {where})"
 
 
 def least(l: int, rel: int, edge: int = EDGE) -> str:
@@ -72,17 +72,17 @@ def joined(source: str, name: str, keys: str = "") -> str:
     )
 
 
-def filtered(name: str = "orders", t: int = 0, l: int = 40_000, rel: int = 3, grid: GridSpec = GridSpec(), sql: str | None = None, edge: int = EDGE) -> str:
+def filtered(name: str = "orders", t: int = 0, l: int = 40_000, rel: int = 3, grid: GridSpec = GridSpec(), sql: str | None = None, edge: int = EDGE, where: str = "true") -> str:
     b = "(SELECT b FROM bound)"
-    return f"{positions(name, t, sql, edge)}, bound AS MATERIALIZED (SELECT {least(l, rel, edge)} AS b), {sums(l, grid, edge)}, {status(b)}"
+    return f"{positions(name, t, sql, edge, where)}, bound AS MATERIALIZED (SELECT {least(l, rel, edge)} AS b), {sums(l, grid, edge)}, {status(b)}"
 
 
-def exact(name: str = "orders", t: int = 0, l: int = 40_000, rel: int = 3, grid: GridSpec = GridSpec(), sql: str | None = None, edge: int = EDGE, only: str = "status = 'candidate'") -> str:
+def exact(name: str = "orders", t: int = 0, l: int = 40_000, rel: int = 3, grid: GridSpec = GridSpec(), sql: str | None = None, edge: int = EDGE, only: str = "status = 'candidate'", where: str = "true") -> str:
     """Up to ``cellrects`` (per cell, with ci, cj) and ``exact`` (joined across cells)."""
     c = grid.cell
     b = "(SELECT b FROM bound)"
     return (
-        f"{filtered(name, t, l, rel, grid, sql, edge)}, {fetched(l, grid, only)}, {stops(grid)}, {pieces(b)}, {joined('pieces', 'swept_rects', 'ci, cj')}, "
+        f"{filtered(name, t, l, rel, grid, sql, edge, where)}, {fetched(l, grid, only)}, {stops(grid)}, {pieces(b)}, {joined('pieces', 'swept_rects', 'ci, cj')}, "
         f"cellrects AS MATERIALIZED (SELECT ci, cj, x_lo, x_hi, y_lo, y_hi FROM swept_rects" + (f" UNION ALL SELECT ci, cj, CAST(cj AS BIGINT) * {c}, (CAST(cj AS BIGINT) + 1) * {c}, CAST(ci AS BIGINT) * {c}, (CAST(ci AS BIGINT) + 1) * {c} FROM cells WHERE status = 'accept'" if only != "true" else "") + f"), {joined('cellrects', 'exact')}"
     )
 
@@ -123,5 +123,43 @@ def leaves(poly: PolySpec, bound: str) -> str:
     )
 
 
+def _bounded(poly: PolySpec, source: str) -> str:
+    """Nodes of ``source`` with ``lo`` and ``hi``, what the terms' least and greatest values on the rectangle add up to."""
+    e, degrees = poly.macro, range(1, poly.k + 1)
+    angles = ", ".join(f"acos(greatest(-1.0::DOUBLE, least(1.0::DOUBLE, 2.0::DOUBLE * {z}{n} / {e} - 1.0::DOUBLE))) AS {z}a{n}" for z in "xy" for n in (0, 1))
+    ends = []
+    for z in "xy":
+        ends += [f"1.0::DOUBLE AS {z}l0", f"1.0::DOUBLE AS {z}h0"]
+        for i in degrees:
+            a, b = f"{i} * {z}a1 / pi()", f"{i} * {z}a0 / pi()"
+            c, d = f"cos({i} * {z}a0)", f"cos({i} * {z}a1)"
+            ends += [f"CASE WHEN floor(({b} - 1) / 2) >= ceil(({a} - 1) / 2) THEN -1.0::DOUBLE ELSE least({c}, {d}) END AS {z}l{i}", f"CASE WHEN floor({b} / 2) >= ceil({a} / 2) THEN 1.0::DOUBLE ELSE greatest({c}, {d}) END AS {z}h{i}"]
+    sums = [" + ".join(f"{f}({', '.join(f'a_{i}_{j} * {u}{i} * {v}{j}' for u in ('xl', 'xh') for v in ('yl', 'yh'))})" for i, j in poly.terms) for f in ("least", "greatest")]
+    return f"(SELECT gx, gy, rel, bound, level, x0, x1, y0, y1, {sums[0]} AS lo, {sums[1]} AS hi FROM (SELECT *, {', '.join(ends)} FROM (SELECT *, {angles} FROM {source} JOIN coefs USING (gx, gy))))"
+
+
+def nodes(poly: PolySpec, bounds: str) -> str:
+    """``node``: every rectangle a branch and bound visits, by recursion; ``judged`` adds its state. ``bounds`` gives rows ``rel, bound``."""
+    open_ = f"lo < bound AND hi >= bound AND greatest(x1 - x0, y1 - y0) > {poly.leaf}"
+    centre = {z: f"({z}0 + {z}1) / {poly.macro}::DOUBLE - 1.0::DOUBLE" for z in "xy"}
+    return (
+        f"node AS (SELECT gx, gy, rel, bound, 0 AS level, 0::BIGINT AS x0, {poly.macro}::BIGINT AS x1, 0::BIGINT AS y0, {poly.macro}::BIGINT AS y1 FROM coefs, ({bounds}) UNION ALL "
+        "SELECT gx, gy, rel, bound, level + 1, CASE WHEN q % 2 = 0 THEN x0 ELSE (x0 + x1) // 2 END, CASE WHEN q % 2 = 0 THEN (x0 + x1) // 2 ELSE x1 END, CASE WHEN q < 2 THEN y0 ELSE (y0 + y1) // 2 END, CASE WHEN q < 2 THEN (y0 + y1) // 2 ELSE y1 END "
+        f"FROM (SELECT * FROM {_bounded(poly, 'node')} WHERE {open_}), range(4) r(q)), "
+        f"judged AS (SELECT n.gx, n.gy, rel, level, x0, x1, y0, y1, CASE WHEN lo >= bound THEN 'accept' WHEN hi < bound THEN 'reject' WHEN greatest(x1 - x0, y1 - y0) > {poly.leaf} THEN 'open' WHEN {model(poly, centre['x'], centre['y'])} >= bound THEN 'dense' ELSE 'sparse' END AS state FROM {_bounded(poly, 'node')} n JOIN coefs c ON n.gx = c.gx AND n.gy = c.gy)"
+    )
+
+
+def squares(strategies: dict[str, str], l: int) -> str:
+    """``chosen(strategy, ax, ay, n)`` from ``anchor(ax, ay, n)``: of the anchors in a strategy's order, one by one, the next that overlaps none taken before."""
+    ranked = " UNION ALL ".join(f"SELECT '{s}' AS strategy, row_number() OVER (ORDER BY {o}) AS r, ax, ay, n FROM anchor" for s, o in strategies.items())
+    first = " UNION ALL ".join(f"SELECT '{s}' AS strategy, 0::BIGINT AS r, []::BIGINT[] AS xs, []::BIGINT[] AS ys" for s in strategies)
+    free = f"len(list_filter(range(1, len(p.xs) + 1), lambda i: abs(p.xs[i] - a.ax) < {l} AND abs(p.ys[i] - a.ay) < {l})) = 0"
+    return (
+        f"ranked AS MATERIALIZED ({ranked}), pick AS ({first} UNION ALL SELECT p.strategy, min(a.r), list_append(any_value(p.xs), arg_min(a.ax, a.r)), list_append(any_value(p.ys), arg_min(a.ay, a.r)) FROM pick p JOIN ranked a ON a.strategy = p.strategy AND a.r > p.r WHERE {free} GROUP BY p.strategy), "
+        "chosen AS (SELECT strategy, ax, ay, n FROM pick JOIN ranked USING (strategy, r))"
+    )
+
+
 def real_bound(l: int, rel: int, edge: int = EDGE) -> str:
     return f"(SELECT count(*) * {rel} * {l}::DOUBLE * {l} / ({edge}::DOUBLE * {edge}) FROM carrier)"

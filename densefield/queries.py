@@ -296,10 +296,69 @@ def _(spark, d):
     return api.dense_regions(objs, L, rel_rho=5).select(*RECT)
 
 
-@_register("exact_by_priority")
+def _by_sql(name: str, column: str, values: tuple[str, ...], rel: int) -> str:
+    one = lambda v: f"SELECT '{v}' AS {column}, count(*) AS rects, CAST(sum((x_hi - x_lo) * (y_hi - y_lo)) AS BIGINT) AS area FROM (WITH {S.exact(name, rel=rel, where=f'{column} = {chr(39)}{v}{chr(39)}')} SELECT * FROM exact) HAVING count(*) > 0"
+    return " UNION ALL ".join(one(v) for v in values)
+
+
+def _by(spark: SparkSession, d: str, name: str, column: str, rel: int, method: str = "exact") -> DataFrame:
+    got = api.dense_regions(_objs(spark, d, name), L, rel_rho=rel, by=(column,), method=method)
+    return got.groupBy(column).agg(F.count(F.lit(1)).alias("rects"), F.sum(scalar.rect_area()).alias("area"))
+
+
+@_register("exact_by_priority", _by_sql("orders", "o_orderpriority", ("1-URGENT", "2-HIGH", "3-MEDIUM", "4-NOT SPECIFIED", "5-LOW"), 1))
+def _(spark, d):
+    return _by(spark, d, "orders", "o_orderpriority", 1)
+
+
+@_register("exact_by_returnflag", _by_sql("lineitem", "l_returnflag", ("A", "N", "R"), 2))
+def _(spark, d):
+    return _by(spark, d, "lineitem", "l_returnflag", 2)
+
+
+@_register("exact_by_event_type")
+def _(spark, d):
+    objs = motion.last_reports(_objs(spark, d, "events"), MAX_TICK)
+    got = api.dense_regions(objs, 200_000, MAX_TICK, rel_rho=0.5, by=("event_type",), grid=GridSpec(20))
+    return got.groupBy("event_type").agg(F.count(F.lit(1)).alias("rects"), F.sum(scalar.rect_area()).alias("area"))
+
+
+@_register("exact_filter_levels", _with(S.exact(), "SELECT CAST(sum((x_hi - x_lo) * (y_hi - y_lo)) AS BIGINT) AS area FROM exact"))
+def _(spark, d):
+    return api.dense_regions(_objs(spark, d), L, rel_rho=REL, filter_levels=2).agg(F.sum(scalar.rect_area()).alias("area"))
+
+
+@_register("exact_in_parts", _with(S.exact(), _RECT_SQL))
+def _(spark, d):
+    """Every cell that more than 100 objects can reach is swept in parts."""
+    objs = _objs(spark, d)
+    return api.exact_regions(objs, _count(objs), L, hot=100).select(*RECT)
+
+
+_HALO_POS = f"carrier AS MATERIALIZED ({carriers.carrier_sql()}), pos AS MATERIALIZED (SELECT * FROM (SELECT * EXCLUDE (x, y), x + vx * 30 AS x, y + vy * 30 AS y FROM carrier) WHERE x >= -20000 AND x < {S.EDGE + 20_000} AND y >= -20000 AND y < {S.EDGE + 20_000})"
+
+
+@_register("point_density_halo", _with(f"{_HALO_POS}, edge AS (SELECT i * 10000 AS px, j * {S.EDGE - 1} AS py FROM range(100) a(i), range(2) b(j))", "SELECT px, py, count(oid) AS n FROM edge LEFT JOIN pos ON x > px - 20000 AND x <= px + 20000 AND y > py - 20000 AND y <= py + 20000 GROUP BY ALL"))
+def _(spark, d):
+    """Points on the domain's lower and upper edge, with objects that have just left it."""
+    pos = motion.positions_at(_objs(spark, d), 30, outside="halo", halo=L // 2)
+    edge = spark.range(200).select(F.lit(30).alias("t"), (F.expr("id % 100") * 10_000).alias("px"), (F.expr("id div 100") * (S.EDGE - 1)).alias("py"))
+    return rangejoin.point_density(pos, edge, L).select("px", "py", "n")
+
+
+@_register("cell_status_halo", _with(f"{_HALO_POS}, bound AS MATERIALIZED (SELECT {S.least(L, REL)} AS b), cell AS (SELECT CAST(i AS INT) AS ci, CAST(j AS INT) AS cj FROM range(100) a(i), range(100) b(j)), hist AS (SELECT CAST(floor(y / 10000.0) AS INT) AS hi, CAST(floor(x / 10000.0) AS INT) AS hj, count(*) AS n FROM pos GROUP BY ALL), near AS (SELECT CAST(hi + di AS INT) AS ci, CAST(hj + dj AS INT) AS cj, sum(n) AS n_exp, sum(CASE WHEN abs(di) < 2 AND abs(dj) < 2 THEN n ELSE 0 END) AS n_cons FROM hist, {S.OFFSETS} o WHERE abs(di) <= 2 AND abs(dj) <= 2 GROUP BY ALL)", "SELECT ci, cj, CASE WHEN coalesce(n_cons, 0) >= (SELECT b FROM bound) THEN 'accept' WHEN coalesce(n_exp, 0) < (SELECT b FROM bound) THEN 'reject' ELSE 'candidate' END AS status FROM cell LEFT JOIN near USING (ci, cj)"))
+def _(spark, d):
+    objs = _objs(spark, d)
+    return filtering.filter_step(objs, GRID, L, 30, _count(objs), outside="halo").select("ci", "cj", "status")
+
+
+@_register("region_is_dense", _with(f"{S.exact()}, hub AS ({_HUBS} FROM range(25) r(q)), whole AS (SELECT 100 + row_number() OVER (ORDER BY x_lo, y_lo) AS rid, x_lo, x_hi, y_lo, y_hi FROM exact), asked AS (SELECT rid, greatest(x_lo, 0) AS x_lo, least(x_hi, {S.EDGE}) AS x_hi, greatest(y_lo, 0) AS y_lo, least(y_hi, {S.EDGE}) AS y_hi FROM hub UNION ALL SELECT * FROM whole), met AS (SELECT rid, CAST(sum((least(a.x_hi, b.x_hi) - greatest(a.x_lo, b.x_lo)) * (least(a.y_hi, b.y_hi) - greatest(a.y_lo, b.y_lo))) AS BIGINT) AS dense_area FROM asked a JOIN exact b ON a.x_lo < b.x_hi AND b.x_lo < a.x_hi AND a.y_lo < b.y_hi AND b.y_lo < a.y_hi GROUP BY rid)", "SELECT rid, coalesce(dense_area, 0) AS dense_area, coalesce(dense_area, 0) >= (x_hi - x_lo) * (y_hi - y_lo) AS is_dense FROM asked LEFT JOIN met USING (rid)"))
 def _(spark, d):
+    """The squares around the hubs, and every rectangle of the exact answer."""
     objs = _objs(spark, d)
-    return api.dense_regions(objs, L, rel_rho=1, by=("o_orderpriority",)).groupBy("o_orderpriority").agg(F.count(F.lit(1)).alias("rects"), F.sum(scalar.rect_area()).alias("area"))
+    least = _count(objs)
+    whole = api.exact_regions(objs, least, L).select((F.row_number().over(Window.orderBy("x_lo", "y_lo")) + 100).cast("long").alias("rid"), *RECT)
+    return api.region_is_dense(objs, _hubs(spark).select("rid", *RECT).unionByName(whole), least, L).select("rid", "dense_area", "is_dense")
 
 
 @_register("exact_no_filter", _with(S.exact(rel=5), "SELECT CAST(sum((x_hi - x_lo) * (y_hi - y_lo)) AS BIGINT) AS area FROM exact"))
@@ -488,7 +547,7 @@ def _(spark, d):
     return got.groupBy("gx", "gy").agg(F.sum(scalar.rect_area()).alias("area"))
 
 
-@_register("bnb_nodes")
+@_register("bnb_nodes", f"WITH RECURSIVE {S.positions()}, {S.coefs(L)}, {S.nodes(POLY, f'SELECT CAST(rel AS INT) AS rel, (SELECT count(*) FROM carrier) * rel * {L}::DOUBLE * {L} / ({S.EDGE}::DOUBLE * {S.EDGE}) AS bound FROM range(1, 6) r(rel)')} SELECT CAST(level AS INT) AS level, state, count(*) AS nodes, rel FROM judged GROUP BY ALL")
 def _(spark, d):
     objs = _objs(spark, d)
     coefs, out = cheb.build_coefs(objs, POLY, L), None
@@ -505,10 +564,6 @@ def _(spark, d):
     return bnb.contours(cheb.build_coefs(objs, POLY, L), POLY, [_bound(objs, r) for r in (1, 3, 5)])
 
 
-@_register("single_vs_many_polynomials")
-def _(spark, d):
-    objs = _objs(spark, d)
-    return experiments.accuracy_sweep(objs, objs.count(), rels=(REL,), polys=(_ONE, PolySpec(g=5), POLY), methods=("cheb",))
 
 
 # --- baselines
@@ -532,7 +587,11 @@ def _(spark, d):
     return baselines.square_anchors(objs, L, _count(objs)).drop("t")
 
 
-@_register("dense_squares")
+_ANCHORS = f"{S.positions()}, bound AS (SELECT {S.least(L, REL)} AS b), line AS (SELECT i * 10000 AS ax FROM range(97) r(i)), col AS (SELECT ax, oid, y FROM line JOIN pos ON x > ax AND x <= ax + 40000), anchor AS MATERIALIZED (SELECT ax, ay, count(*) AS n FROM (SELECT col.ax AS ax, b.ax AS ay FROM col JOIN line b ON y > b.ax AND y <= b.ax + 40000) GROUP BY ALL HAVING count(*) >= (SELECT b FROM bound))"
+_STRATEGIES = {"scan_xy": "ax, ay", "scan_yx": "ay, ax", "densest": "n DESC, ax, ay"}
+
+
+@_register("dense_squares", f"WITH RECURSIVE {_ANCHORS}, {S.squares(_STRATEGIES, L)} SELECT strategy, ax, ay, n FROM chosen")
 def _(spark, d):
     objs = _objs(spark, d)
     anchors, out = baselines.square_anchors(objs, L, _count(objs)), None
@@ -555,7 +614,16 @@ def _(spark, d):
     return baselines.centres_are_dense(objs, centres, L).withColumn("all_dense", F.col("least") >= least)
 
 
-@_register("compare_definitions")
+@_register("dense_squares_rounds", f"WITH RECURSIVE {_ANCHORS}, {S.squares({'densest': _STRATEGIES['densest']}, L)} SELECT ax, ay, n FROM chosen")
+def _(spark, d):
+    objs = _objs(spark, d)
+    return baselines.dense_squares_rounds(baselines.square_anchors(objs, L, _count(objs)), L, "densest").select("ax", "ay", "n")
+
+
+_EXACT_AREA = "SELECT CAST(sum((x_hi - x_lo) * (y_hi - y_lo)) AS BIGINT) FROM exact"
+
+
+@_register("compare_definitions", f"WITH RECURSIVE {S.exact()}, {_ANCHORS.partition('AS b), ')[2]}, {S.squares({k: _STRATEGIES[k] for k in ('scan_xy', 'scan_yx')}, L)}, grid_cells AS (SELECT count(*) AS n FROM (SELECT y // 40000, x // 40000 FROM pos GROUP BY ALL HAVING count(*) >= (SELECT b FROM bound))) SELECT 'dense_cells' AS definition, n AS answers, n * {L * L} AS area FROM grid_cells UNION ALL SELECT 'dense_squares_' || strategy, count(*), count(*) * {L * L} FROM chosen GROUP BY strategy UNION ALL SELECT 'point_density', (SELECT count(*) FROM exact), ({_EXACT_AREA})")
 def _(spark, d):
     objs = _objs(spark, d)
     return api.compare_definitions(objs, _count(objs), L)
@@ -581,12 +649,12 @@ def _(spark, d):
     return got.select("method", F.col("rel").cast("int").alias("rel"), "area_truth", "area_answer", "area_both", (F.round("r_fp", 6) + 0.0).alias("r_fp"), (F.round("r_fn", 6) + 0.0).alias("r_fn"))
 
 
-def _cheb_accuracy_sql() -> str:
+def _cheb_accuracy_sql(poly: PolySpec = POLY) -> str:
     return _with(
-        f"{S.exact()}, {S.coefs(L)}, {S.leaves(POLY, S.real_bound(L, REL))}, "
+        f"{S.exact()}, {S.coefs(L, poly)}, {S.leaves(poly, S.real_bound(L, REL))}, "
         "piece AS (SELECT *, unnest(range(x_lo // 10000, (x_hi - 1) // 10000 + 1)) AS cj FROM leaf), piece2 AS (SELECT *, unnest(range(y_lo // 10000, (y_hi - 1) // 10000 + 1)) AS ci FROM piece), "
         "cut AS MATERIALIZED (SELECT ci, cj, greatest(x_lo, cj * 10000) AS x_lo, least(x_hi, (cj + 1) * 10000) AS x_hi, greatest(y_lo, ci * 10000) AS y_lo, least(y_hi, (ci + 1) * 10000) AS y_hi FROM piece2), "
-        "s AS (SELECT (SELECT CAST(sum((x_hi - x_lo) * (y_hi - y_lo)) AS BIGINT) FROM cellrects) AS t, (SELECT CAST(sum((x_hi - x_lo) * (y_hi - y_lo)) AS BIGINT) FROM leaf) AS a, (SELECT CAST(sum((least(a.x_hi, b.x_hi) - greatest(a.x_lo, b.x_lo)) * (least(a.y_hi, b.y_hi) - greatest(a.y_lo, b.y_lo))) AS BIGINT) FROM cellrects a JOIN cut b ON a.ci = b.ci AND a.cj = b.cj AND a.x_lo < b.x_hi AND b.x_lo < a.x_hi AND a.y_lo < b.y_hi AND b.y_lo < a.y_hi) AS b)",
+        "s AS (SELECT (SELECT CAST(sum((x_hi - x_lo) * (y_hi - y_lo)) AS BIGINT) FROM cellrects) AS t, (SELECT CAST(coalesce(sum((x_hi - x_lo) * (y_hi - y_lo)), 0) AS BIGINT) FROM leaf) AS a, (SELECT CAST(coalesce(sum((least(a.x_hi, b.x_hi) - greatest(a.x_lo, b.x_lo)) * (least(a.y_hi, b.y_hi) - greatest(a.y_lo, b.y_lo))), 0) AS BIGINT) FROM cellrects a JOIN cut b ON a.ci = b.ci AND a.cj = b.cj AND a.x_lo < b.x_hi AND b.x_lo < a.x_hi AND a.y_lo < b.y_hi AND b.y_lo < a.y_hi) AS b)",
         "SELECT t AS area_truth, a AS area_answer, b AS area_both, round((a - b) / t::DOUBLE, 6) + 0.0 AS r_fp, round((t - b) / t::DOUBLE, 6) + 0.0 AS r_fn FROM s",
     )
 
@@ -598,6 +666,61 @@ def _(spark, d):
     return got.select("area_truth", "area_answer", "area_both", (F.round("r_fp", 6) + 0.0).alias("r_fp"), (F.round("r_fn", 6) + 0.0).alias("r_fn"))
 
 
+_MANY = (_ONE, PolySpec(g=5), POLY)
+
+
+@_register("single_vs_many_polynomials", " UNION ALL ".join(f"SELECT CAST({p.g} AS INT) AS g, * FROM ({_cheb_accuracy_sql(p)})" for p in _MANY))
+def _(spark, d):
+    objs = _objs(spark, d)
+    got = experiments.accuracy_sweep(objs, objs.count(), rels=(REL,), polys=_MANY, methods=("cheb",))
+    return got.select("g", "area_truth", "area_answer", "area_both", (F.round("r_fp", 6) + 0.0).alias("r_fp"), (F.round("r_fn", 6) + 0.0).alias("r_fn"))
+
+
+_EXAMPLE_SQL = (
+    f"{S.exact()}, {S.coefs(L)}, {S.leaves(POLY, S.real_bound(L, REL))}, "
+    "wide AS (SELECT *, unnest(range(x_lo // 10000, (x_hi - 1) // 10000 + 1)) AS cj FROM leaf), cut AS (SELECT *, unnest(range(y_lo // 10000, (y_hi - 1) // 10000 + 1)) AS ci FROM wide), "
+    "met AS (SELECT CAST(b.gx AS INT) AS gx, CAST(b.gy AS INT) AS gy, CAST(sum(greatest(0, least(a.x_hi, b.x_hi) - greatest(a.x_lo, b.x_lo)) * greatest(0, least(a.y_hi, b.y_hi) - greatest(a.y_lo, b.y_lo))) AS BIGINT) AS both_area FROM cellrects a JOIN cut b ON a.ci = b.ci AND a.cj = b.cj GROUP BY ALL), "
+    "e AS (SELECT CAST(cj // 5 AS INT) AS gx, CAST(ci // 5 AS INT) AS gy, CAST(sum((x_hi - x_lo) * (y_hi - y_lo)) AS BIGINT) AS exact_area FROM cellrects GROUP BY ALL), m AS (SELECT gx, gy, CAST(sum((x_hi - x_lo) * (y_hi - y_lo)) AS BIGINT) AS model_area FROM leaf GROUP BY ALL)"
+)
+
+
+@_register("example_side_by_side", _with(_EXAMPLE_SQL, "SELECT gx, gy, coalesce(exact_area, 0) AS exact_area, coalesce(model_area, 0) AS model_area, coalesce(both_area, 0) AS both_area FROM e FULL JOIN m USING (gx, gy) LEFT JOIN met USING (gx, gy)"))
+def _(spark, d):
+    """The example picture as numbers: dense area by the exact method, by the model, and by both, for each macro cell."""
+    objs = _objs(spark, d)
+    n = objs.count()
+    sides = []
+    for name, df in (("exact", api.exact_regions(objs, min_count(abs_rho(REL, n), L), L, joined=False)), ("model", bnb.approx_regions(cheb.build_coefs(objs, POLY, L), POLY, float(abs_rho(REL, n) * L * L)))):
+        sides.append(regions.bucketed(df.select(*RECT), POLY.macro).select(F.col("bj").cast("int").alias("gx"), F.col("bi").cast("int").alias("gy"), *RECT))
+    got = measures.accuracy(*sides, POLY.macro, ("gx", "gy"))
+    return got.select("gx", "gy", F.col("area_truth").alias("exact_area"), F.col("area_answer").alias("model_area"), F.col("area_both").alias("both_area"))
+
+
+def _random_times_sql(rel: int) -> str:
+    ticks = sorted(set(experiments.query_ticks()))
+    area = "CAST(coalesce(sum((x_hi - x_lo) * (y_hi - y_lo)), 0) AS BIGINT)"
+    per = [f"e{t} AS MATERIALIZED (WITH {S.exact(t=t, rel=rel)} SELECT {t} AS t, (SELECT {area} FROM cellrects) AS truth, (SELECT count(*) FROM cells WHERE status <> 'reject') * 100000000 AS most, (SELECT count(*) FROM cells WHERE status = 'accept') * 100000000 AS least)" for t in ticks]
+    return (
+        f"WITH {', '.join(per)}, e AS ({' UNION ALL '.join(f'SELECT * FROM e{t}' for t in ticks)}), q AS (SELECT (qid * 7919) % 11 AS t FROM range(20) r(qid)), r AS (SELECT (most - truth) / truth::DOUBLE AS fp, (truth - least) / truth::DOUBLE AS fn FROM q JOIN e USING (t) WHERE truth > 0) "
+        "SELECT 'optimistic' AS method, count(*) AS queries, round(avg(fp), 6) + 0.0 AS r_fp, 0.0::DOUBLE AS r_fn FROM r UNION ALL SELECT 'pessimistic', count(*), 0.0::DOUBLE, round(avg(fn), 6) + 0.0 FROM r"
+    )
+
+
+@_register("accuracy_random_times", _random_times_sql(5))
+def _(spark, d):
+    """The filter step's errors, averaged over 20 queries at ticks of the window."""
+    objs = _objs(spark, d)
+    got = experiments.accuracy_over_queries(objs, objs.count(), experiments.query_ticks(), rels=(5,), methods=("optimistic", "pessimistic"))
+    return got.select("method", "queries", (F.round("r_fp", 6) + 0.0).alias("r_fp"), (F.round("r_fn", 6) + 0.0).alias("r_fn"))
+
+
+@_register("accuracy_random_times_model")
+def _(spark, d):
+    """All methods and thresholds over the same 20 queries; the SQL above checks two methods at one threshold."""
+    objs = _objs(spark, d)
+    return experiments.accuracy_over_queries(objs, objs.count(), experiments.query_ticks())
+
+
 @_register("accuracy_thresholds")
 def _(spark, d):
     objs = _objs(spark, d)
@@ -605,6 +728,25 @@ def _(spark, d):
     return experiments.accuracy_sweep(objs, n, 40_000).unionByName(experiments.accuracy_sweep(objs, n, 60_000))
 
 
+@_register("accuracy_thresholds_lineitem")
+def _(spark, d):
+    objs = _objs(spark, d, "lineitem")
+    n = objs.count()
+    return experiments.accuracy_sweep(objs, n, 40_000).unionByName(experiments.accuracy_sweep(objs, n, 60_000))
+
+
+def _scaling_sql() -> str:
+    one = lambda name: f"SELECT '{name}' AS carrier, (SELECT count(*) FROM carrier) AS n, (SELECT count(*) FROM cells WHERE status = 'candidate') AS candidates, (SELECT count(*) FROM fetched) AS fetched, count(*) AS nodes, count(*) FILTER (WHERE state IN ('accept', 'dense')) AS dense_nodes FROM judged"
+    parts = [f"SELECT * FROM (WITH RECURSIVE {S.filtered(name)}, {S.fetched(L)}, {S.coefs(L)}, {S.nodes(POLY, f'SELECT {REL} AS rel, {S.real_bound(L, REL)} AS bound')} {one(name)})" for name in ("orders", "lineitem")]
+    return " UNION ALL ".join(parts)
+
+
+@_register("scaling_in_n", _scaling_sql())
+def _(spark, d):
+    """Work of both methods on carriers of different sizes; run on the tables of every scale, it spans 1,500 to 600,000 objects."""
+    return experiments.scaling({name: _objs(spark, d, name) for name in ("orders", "lineitem")}, L, REL)
+
+
 @_register("accuracy_memory")
 def _(spark, d):
     objs = _objs(spark, d)
@@ -622,14 +764,26 @@ def _(spark, d):
 _PER_PAGE = 4096 // 48
 
 
-@_register("cost_model")
+def _cost_sql(rel: int) -> str:
+    return _with(
+        f"{S.filtered(rel=rel)}, {S.fetched(L, extra='oid,')}, paged AS MATERIALIZED (SELECT oid, bx, by_, vbx, vby, (row_number() OVER (PARTITION BY bx, by_, vbx, vby ORDER BY oid, x, y) - 1) // {_PER_PAGE} AS p FROM (SELECT *, CAST(floor(x / 40000.0) AS INT) AS bx, CAST(floor(y / 40000.0) AS INT) AS by_, CAST(floor(vx / 1000.0) AS INT) AS vbx, CAST(floor(vy / 1000.0) AS INT) AS vby FROM carrier)), "
+        "pg AS (SELECT *, dense_rank() OVER (ORDER BY bx, by_, vbx, vby, p) AS page FROM paged), reads AS MATERIALIZED (SELECT DISTINCT ci, cj, page FROM fetched JOIN pg USING (oid)), per AS (SELECT ci, cj, uses, coalesce(sum(uses) OVER (ORDER BY ci, cj ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING), 0) AS since FROM (SELECT ci, cj, count(*) AS uses FROM reads GROUP BY ALL)), "
+        "gaps AS (SELECT page, since + uses - lag(since) OVER (PARTITION BY page ORDER BY since) AS gap FROM reads JOIN per USING (ci, cj)), total AS (SELECT max(page) AS pages FROM pg), "
+        "c AS (SELECT count(*) AS pages_all, count(*) FILTER (WHERE gap IS NULL OR gap > (SELECT floor(pages * 0.1::DOUBLE) FROM total)) AS pages_read, count(*) FILTER (WHERE gap IS NULL) AS pages_distinct FROM gaps)",
+        f"SELECT CAST({rel} AS INT) AS rel, (SELECT count(*) FROM (SELECT DISTINCT ci, cj FROM fetched)) AS cells, (SELECT count(*) FROM fetched) AS objects, (SELECT pages FROM total) AS pages, pages_all, pages_read, pages_distinct, pages_read * 10.0::DOUBLE AS io_ms FROM c",
+    )
+
+
+@_register("cost_model", " UNION ALL ".join(f"SELECT * FROM ({_cost_sql(rel)})" for rel in range(1, 6)))
 def _(spark, d):
-    objs = _objs(spark, d)
-    pos = motion.positions_at(objs, 0, by=())
-    least = _count(objs)
-    cand = filtering.filter_step(objs, GRID, L, 0, least).where("status = 'candidate'")
-    fetched = sweep.spread(pos, L, GRID.cell, GRID.m, ("oid",)).join(cand.select("t", "ci", "cj"), ["t", "ci", "cj"])
-    return measures.cost_model(objs, fetched, GRID).select("cells", "objects", "pages_all", "pages_distinct", "io_ms_most", "io_ms_least")
+    """Reads of the exact method for thresholds 1 to 5; the model reads nothing."""
+    objs, out = _objs(spark, d), None
+    n = objs.count()
+    for rel in range(1, 6):
+        fetched = experiments.fetched_with_ids(objs, min_count(abs_rho(rel, n), L), L)
+        one = measures.cost_model(objs, fetched, GRID).select(F.lit(rel).alias("rel"), "cells", "objects", "pages", "pages_all", "pages_read", "pages_distinct", "io_ms")
+        out = one if out is None else out.unionByName(one)
+    return out
 
 
 @_register("explain_query", _with(f"{S.filtered()}, {S.fetched(L)}", "SELECT status AS stage, count(*) AS items FROM cells GROUP BY status UNION ALL SELECT 'objects fetched', count(*) FROM fetched"))
@@ -819,10 +973,22 @@ def _(spark, d):
     return own.groupBy("o_orderpriority").agg(disc(0.5).alias("p50"), disc(0.9).alias("p90"))
 
 
-@_register("attribute_plane", _with(S.exact(sql=carriers.ATTRIBUTE_SQL), _RECT_SQL))
+@_register("attribute_plane", _with(S.exact(rel=2, sql=carriers.ATTRIBUTE_SQL), _RECT_SQL))
+def _(spark, d):
+    objs = carriers.attribute_plane(spark, d)
+    return api.exact_regions(objs, _count(objs, 2), L).select(*RECT)
+
+
+@_register("attribute_plane_model", _with(f"{S.positions(sql=carriers.ATTRIBUTE_SQL)}, {S.coefs(L)}, {S.leaves(POLY, S.real_bound(L, 2))}", "SELECT gx, gy, CAST(sum((x_hi - x_lo) * (y_hi - y_lo)) AS BIGINT) AS area FROM leaf GROUP BY ALL"))
 def _(spark, d):
     objs = carriers.attribute_plane(spark, d)
-    return api.exact_regions(objs, _count(objs), L).select(*RECT)
+    got = bnb.bnb_nodes(cheb.build_coefs(objs, POLY, L), POLY, _bound(objs, 2)).where("state in ('accept', 'dense')")
+    return got.groupBy("gx", "gy").agg(F.sum(scalar.rect_area()).alias("area"))
+
+
+@_register("model_by_priority", " UNION ALL ".join(f"SELECT '{v}' AS o_orderpriority, CAST(coalesce(sum((x_hi - x_lo) * (y_hi - y_lo)), 0) AS BIGINT) AS area FROM (WITH {S.positions(where=f'o_orderpriority = {chr(39)}{v}{chr(39)}')}, {S.coefs(L)}, {S.leaves(POLY, S.real_bound(L, 1))} SELECT * FROM leaf) HAVING count(*) > 0" for v in ("1-URGENT", "2-HIGH", "3-MEDIUM", "4-NOT SPECIFIED", "5-LOW")))
+def _(spark, d):
+    return _by(spark, d, "orders", "o_orderpriority", 1, "cheb").select("o_orderpriority", "area")
 
 
 @_register("zone_rollup", _with(f"{S.positions()}, hub AS ({_HUBS} FROM range(25) r(q)), dens AS (SELECT rid, count(oid) AS n FROM hub LEFT JOIN pos ON x >= x_lo AND x < x_hi AND y >= y_lo AND y < y_hi GROUP BY rid)", "SELECT r_name, n_name, CAST(sum(n) AS BIGINT) AS objects FROM dens JOIN nation ON rid = n_nationkey JOIN region ON n_regionkey = r_regionkey GROUP BY ROLLUP (r_name, n_name)"))
@@ -862,7 +1028,13 @@ def _(spark, d):
     return _long(got, _ONE)
 
 
-@_register("connected_regions")
+_CONNECTED = (
+    f"{S.filtered()}, own AS (SELECT ci, cj, cj - row_number() OVER (PARTITION BY ci ORDER BY cj) AS grp FROM cells WHERE status <> 'reject'), run AS MATERIALIZED (SELECT CAST(ci AS BIGINT) * 1000000 + min(cj) AS id, ci, min(cj) AS c0, max(cj) AS c1, count(*) AS n FROM own GROUP BY ci, grp), "
+    "touch AS MATERIALIZED (SELECT a.id AS a, b.id AS b FROM run a JOIN run b ON abs(a.ci - b.ci) = 1 AND a.c0 <= b.c1 AND b.c0 <= a.c1), reach AS (SELECT id AS a, id AS b FROM run UNION SELECT r.a, t.b FROM reach r JOIN touch t ON r.b = t.a), label AS (SELECT b AS id, min(a) AS region FROM reach GROUP BY b)"
+)
+
+
+@_register("connected_regions", f"WITH RECURSIVE {_CONNECTED} SELECT region, CAST(sum(n) AS BIGINT) AS cells FROM run JOIN label USING (id) GROUP BY region")
 def _(spark, d):
     cells = _cells(spark, d).where("status != 'reject'").select("t", "ci", "cj")
     return regions.connected_regions(cells).groupBy("region").agg(F.count(F.lit(1)).alias("cells"))

@@ -42,18 +42,23 @@ class Maintainer:
         return spark.createDataFrame([], schema) if at is None or at not in have else spark.read.schema(schema).parquet(f"{self.path}/v{at}/{table}")
 
     def apply(self, batch: DataFrame, batch_id: int) -> None:
-        """One micro-batch of reports ``event_id, oid, ref_t, x, y, vx, vy``."""
+        """One micro-batch of reports ``event_id, oid, ref_t, x, y, vx, vy``.
+
+        A report that is older than its object's kept motion is late: its motion ended where that began, before any tick that is kept, so it changes nothing. The present
+        tick never goes back.
+        """
         spark = batch.sparkSession
         before = [v for v in self._versions(spark) if v < batch_id]
         old = before[-1] if before else -1
-        state = {t: self.read(spark, t, old) for t in ("hist", "motion", "coef")}
-        reports = batch.select("event_id", "oid", "ref_t", "x", "y", "vx", "vy").dropDuplicates(["event_id"]).withColumn("new", F.lit(True))
-        now = reports.agg(F.max("ref_t")).first()[0]
-        if now is None:
-            now = state["motion"].agg(F.max("ref_t")).first()[0]
-            if now is None:
-                return
-        both = reports.unionByName(state["motion"].withColumn("new", F.lit(False)))
+        state = {t: self.read(spark, t, old) for t in ("hist", "motion", *(["coef"] if self.poly is not None else []))}
+        reports = batch.select("event_id", "oid", "ref_t", "x", "y", "vx", "vy").dropDuplicates(["event_id"])
+        ticks = [df.agg(F.max("ref_t")).first()[0] for df in (reports, state["motion"])]
+        if ticks == [None, None]:
+            return
+        now = max(t for t in ticks if t is not None)
+        kept = state["motion"].select("oid", F.struct("ref_t", "event_id").alias("last"))
+        reports = reports.join(kept, "oid", "left").where(F.col("last").isNull() | (F.struct("ref_t", "event_id") > F.col("last"))).drop("last")
+        both = reports.withColumn("new", F.lit(True)).unionByName(state["motion"].withColumn("new", F.lit(False)))
         ups = pair_updates(both, "event_id", self.horizon, "new")  # pairs within the batch and with the kept motions
         target = f"{self.path}/v{batch_id}"
         hist = histogram.merge_histogram(state["hist"], histogram.histogram_deltas(ups, self.grid, self.horizon), now)

@@ -17,7 +17,7 @@ def paired_stream(reports: DataFrame, horizon: Horizon = Horizon(), tick_ms: int
     """Streaming ``reports(ts, event_id, oid, ref_t, x, y, vx, vy)`` -> updates: an insertion per report, and a deletion of the object's previous motion if it still reaches.
 
     The state of a silent object is dropped once the watermark passes its last report's tick plus the horizon. Reports of an object are taken in the order of their ticks
-    within a batch; a report that is older than the kept motion is late and inserts nothing.
+    within a batch, those of one tick by event_id; a report that is older than the kept motion is late and inserts nothing.
     """
     span = horizon.length
 
@@ -29,16 +29,16 @@ def paired_stream(reports: DataFrame, horizon: Horizon = Horizon(), tick_ms: int
         last = tuple(state.get) if state.exists else None
         out = []
         for r in rows.itertuples():
-            if last and r.ref_t < last[0]:
+            if last and (r.ref_t, r.event_id) <= (last[0], last[5]):
                 continue
             if last and last[0] + span >= r.ref_t:
-                out.append(("D", r.ref_t, last[0], key[0], *last[1:]))
-            last = (int(r.ref_t), int(r.x), int(r.y), int(r.vx), int(r.vy))
-            out.append(("I", r.ref_t, r.ref_t, key[0], *last[1:]))
+                out.append(("D", r.ref_t, last[0], key[0], *last[1:5]))
+            last = (int(r.ref_t), int(r.x), int(r.y), int(r.vx), int(r.vy), int(r.event_id))
+            out.append(("I", r.ref_t, r.ref_t, key[0], *last[1:5]))
         if last:
             state.update(last)
             state.setTimeoutTimestamp(max(start_ms + (last[0] + span + 1) * tick_ms, state.getCurrentWatermarkMs() + 1))
         yield pd.DataFrame(out, columns=["op", "now", "ref_t", "oid", "x", "y", "vx", "vy"])
 
     keyed = reports.withWatermark("ts", f"{horizon.update * tick_ms} milliseconds").groupBy("oid")
-    return keyed.applyInPandasWithState(pair, _UPDATE, "ref_t int, x long, y long, vx long, vy long", "append", GroupStateTimeout.EventTimeTimeout)
+    return keyed.applyInPandasWithState(pair, _UPDATE, "ref_t int, x long, y long, vx long, vy long, event_id long", "append", GroupStateTimeout.EventTimeTimeout)

@@ -9,6 +9,7 @@ import pandas as pd
 from pyspark.sql import Row, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.functions import udtf
+from pyspark.sql.types import ArrayType, DoubleType
 
 from .operators.coverage import dense_pieces
 
@@ -50,7 +51,7 @@ class SweepCells:
                 yield ci, cj, *r
 
 
-@F.pandas_udf("array<double>")
+@F.pandas_udf(ArrayType(DoubleType()))
 def cheb_coef_agg(fx: pd.Series, fy: pd.Series) -> list:
     """Sum of outer products of axis factors, lower triangle by total degree: a grouped-aggregate variant of the coefficient sums."""
     a = sum(np.outer(x, y) for x, y in zip(fx, fy))

@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+from fractions import Fraction
+
 import numpy as np
 import pytest
 from pyspark.sql import functions as F
@@ -302,3 +304,111 @@ def test_rectangle_algebra(spark):
     m = regions.region_measures(a, b, 7).collect()[0]
     assert (m.area_truth, m.area_answer, m.area_both) == (400, 400, 100)
     assert regions.region_stats(a, 3600).collect()[0].share == pytest.approx(400 / 3600)
+
+
+def test_cells_in_parts(spark):
+    """Hot cells are swept in parts: equal to the plain sweep, for crowds, for a point mass and at any number of parts."""
+    rng = np.random.default_rng(11)
+    crowd = [(int(x), int(y)) for x, y in rng.normal(30, 6, (300, 2)).round() if 0 <= x < 60 and 0 <= y < 60] + [(30, 30)] * 200 + POINTS
+    o = objs(spark, crowd)
+    for least, parts in ((60, (1, 30)), (260, (100,))):
+        truth = brute(crowd, 10, least)
+        for hot in parts:
+            assert (raster(api.exact_regions(o, least, 10, grid=GRID, hot=hot, joined=False)) == truth).all(), (least, hot)
+    grouped = o.withColumn("g", F.col("oid") % 2)
+    a, b = (sorted(map(tuple, api.exact_regions(grouped, 40, 10, grid=GRID, by=("g",), hot=h).collect())) for h in (1, 10_000))
+    assert a == b and a
+
+
+def test_filter_levels_and_wide_queries(spark):
+    o = objs(spark, POINTS)
+    got = api.dense_regions(o, 10, rho=Fraction(4, 100), grid=GridSpec(15, SMALL), filter_levels=3)
+    assert (raster(got) == brute(POINTS, 10, 4)).all()
+    many = spark.range(1001).selectExpr("cast(id as int) qid", "id min_count")
+    with pytest.raises(ValueError):
+        filtering.filter_step(o, GRID, 10, 0, many)
+
+
+def test_halo(spark):
+    """Objects just outside are seen from inside if asked for."""
+    points = [(-3, 10), (-1, 12), (-4, 11), (0, 10), (62, 59), (61, 58), (-6, 10), (30, -5), (31, -4), (30, 0), (20, 61), (21, 64)]
+    o = objs(spark, points)
+    for least in (1, 3):
+        got = api.exact_regions(o, least, 10, grid=GRID, outside="halo")
+        assert (raster(got) == brute(points, 10, least)).all()
+        inside = [p for p in points if 0 <= min(p) and max(p) < 60]
+        assert (raster(api.exact_regions(o, least, 10, grid=GRID)) == brute(inside, 10, least)).all()
+        assert (raster(api.dense_regions(o, 10, rho=Fraction(least, 100), grid=GRID, outside="halo")) == brute(points, 10, least)).all()
+    scattered = filtering.filter_step(o, GRID, 10, 0, 3, "scatter", outside="halo").where("status != 'reject'")
+    windowed = filtering.filter_step(o, GRID, 10, 0, 3, outside="halo").where("status != 'reject'")
+    cells = lambda df: sorted((r.ci, r.cj, r.status) for r in df.collect())
+    assert cells(scattered) == cells(windowed)
+    with pytest.raises(ValueError):
+        filtering.filter_step(o, GRID, 10, 0, 3, "prefix", outside="halo").collect()
+    poly = PolySpec(1, 5, 60, SMALL)
+    a, b = (cheb.build_coefs(o, poly, 10, outside=w).first().coef[0] for w in ("drop", "halo"))
+    assert b > a
+
+
+def test_region_is_dense(spark):
+    points = POINTS
+    truth = brute(points, 10, 4)
+    rng = np.random.default_rng(12)
+    asked = [(i, int(x), int(x + w), int(y), int(y + h)) for i, (x, y, w, h) in enumerate(np.concatenate([rng.integers(0, 50, (40, 2)), rng.integers(1, 9, (40, 2))], axis=1))] + [(100, 70, 80, 0, 5), (101, 28, 31, 28, 31), (102, 55, 65, 55, 65)]
+    got = api.region_is_dense(objs(spark, points), spark.createDataFrame(asked, "rid long, x_lo long, x_hi long, y_lo long, y_hi long"), 4, 10, grid=GRID).collect()
+    assert len(got) == len(asked)
+    for r in got:
+        own = truth[r.x_lo : r.x_hi, r.y_lo : r.y_hi]
+        assert (r.dense_area, r.is_dense) == (own.sum(), bool(own.all()))
+
+
+def test_many_ticks_in_one_plan(spark):
+    o = objs(spark, POINTS, (1, 0)).withColumn("vy", F.col("oid") % 3 - 1)
+    for method in ("exact", "cheb", "optimistic"):
+        options = {"rel_rho": 1.5, "grid": GRID, "poly": PolySpec(3, 4, 20, SMALL), "method": method}
+        whole = api.dense_regions(o, 10, 0, t2=4, **options)
+        for t in (0, 3):
+            assert (raster(whole.where(F.col("t") == t)) == raster(api.dense_regions(o, 10, t, **options))).all(), (method, t)
+
+
+def test_model_by_group(spark):
+    o = objs(spark, POINTS).withColumn("g", F.when(F.col("oid") % 3 == 0, "a").otherwise("b"))
+    poly = PolySpec(3, 4, 20, SMALL)
+    got = api.dense_regions(o, 10, rho=2 / 100, poly=poly, method="cheb", by=("g",))
+    for g in "ab":
+        assert rects(got.where(F.col("g") == g)) == rects(api.dense_regions(o.where(F.col("g") == g), 10, rho=2 / 100, poly=poly, method="cheb"))
+    zero = api.dense_regions(o, 10, rho=0, poly=poly, method="cheb", by=("g",)).groupBy("g").agg(F.sum((F.col("x_hi") - F.col("x_lo")) * (F.col("y_hi") - F.col("y_lo"))).alias("a"))
+    assert all(r.a <= 3600 for r in zero.collect())
+
+
+def test_squares_by_rounds(spark, monkeypatch):
+    o = objs(spark, POINTS * 2)
+    anchors = baselines.square_anchors(o, 10, 3, step=1, dom=SMALL)
+    for s in ("scan_xy", "scan_yx", "densest"):
+        plain = sorted(map(tuple, baselines.dense_squares(anchors, 10, s).collect()))
+        assert sorted(map(tuple, baselines.dense_squares_rounds(anchors, 10, s).collect())) == plain and plain
+    monkeypatch.setattr(baselines, "_MOST_ANCHORS", 5)
+    assert sorted(map(tuple, baselines.dense_squares(anchors, 10, "densest").collect())) == plain
+    assert baselines.dense_squares_rounds(anchors.limit(0), 10).count() == 0
+
+
+def test_experiments(spark, data):
+    from densefield.plans import experiments
+    from densefield.sources.carriers import carrier
+
+    o = carrier(spark, data, "orders")
+    n = o.count()
+    ticks = experiments.query_ticks()
+    assert len(ticks) == 20 and set(ticks) <= set(range(11))
+    rows = {(r.method, r.t): r for r in experiments.accuracy_sweep(o, n, rels=(5,), qt=(0, 4)).collect()}
+    for t in (0, 4):
+        one = {r.method: r for r in experiments.accuracy_sweep(o, n, rels=(5,), qt=t).collect()}
+        assert all(rows[m, t].area_both == one[m].area_both and rows[m, t].area_truth == one[m].area_truth for m in one) and len(one) == 3
+        assert rows["optimistic", t].r_fn == 0 == rows["pessimistic", t].r_fp
+    got = {r.method: r for r in experiments.accuracy_over_queries(o, n, [0, 4, 4], rels=(5,)).collect()}
+    assert got["cheb"].queries == 3 and got["cheb"].r_fp == pytest.approx((rows["cheb", 0].r_fp + 2 * rows["cheb", 4].r_fp) / 3)
+    cost = {r.rel: r for r in [type("R", (), x) for x in experiments.total_cost(o, n, rels=(5,))]}[5]
+    assert cost.exact_total_s > cost.exact_io_s > 0 and cost.cheb_total_s > 0
+    assert experiments.cpu_seconds() > 0
+    per = experiments.update_cost(carrier(spark, data, "events").where("ref_t < 10"))
+    assert per["updates"] > 0 and per["cheb_s"] > 0

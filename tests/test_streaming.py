@@ -57,6 +57,37 @@ def test_stream_equals_batch(spark, reports, tmp_path):
     assert cells(keeper.read(spark, "hist")) == again
 
 
+def test_shuffled_reports(spark, reports, tmp_path):
+    """Reports in any order: late ones change nothing, the present never goes back, and the state is that of the batch replay."""
+    keeper = Maintainer(str(tmp_path / "state"), Horizon(4, 2), GRID, POLY, 100_000)
+    bare = Maintainer(str(tmp_path / "bare"), Horizon(4, 2), GRID, None)
+    rows = reports.withColumn("part", F.pmod(F.xxhash64("event_id"), F.lit(3)))
+    for n in range(3):
+        keeper.apply(rows.where(F.col("part") == n).drop("part"), n)
+        bare.apply(rows.where(F.col("part") == n).drop("part"), n)
+    ups = motion.pair_updates(reports, horizon=Horizon(4, 2))
+    want = cells(histogram.histogram_deltas(ups, GRID, Horizon(4, 2)).where("t >= 11"))
+    assert cells(keeper.read(spark, "hist")) == cells(bare.read(spark, "hist")) == want and want
+    ours = {(r.t, r.gx, r.gy): r.coef for r in keeper.read(spark, "coef").collect()}
+    for r in cheb.coef_deltas(ups, POLY, 100_000, Horizon(4, 2)).where("t >= 11").collect():
+        assert ours[r.t, r.gx, r.gy] == pytest.approx(r.coef, abs=1e-9)
+    keeper.apply(reports.where("ref_t < 3"), 3)
+    assert cells(keeper.read(spark, "hist")) == want
+    one = spark.createDataFrame([(1, 1, 10, 500_000, 500_000, 0, 0)], reports.schema)
+    late = spark.createDataFrame([(2, 1, 5, 500_000, 500_000, 0, 0)], reports.schema)
+    single = Maintainer(str(tmp_path / "one"), Horizon(4, 2), GRID, None)
+    single.apply(one, 0)
+    single.apply(late, 1)
+    assert set(cells(single.read(spark, "hist")).values()) == {1} and min(t for t, _, _ in cells(single.read(spark, "hist"))) == 10
+
+
+def test_functions_import_without_a_session():
+    import subprocess
+    import sys
+
+    assert subprocess.run([sys.executable, "-c", "import densefield.udx"], capture_output=True, cwd=".").returncode == 0
+
+
 def test_stateful_pairs(spark, tmp_path):
     events = spark.read.parquet(f"{DATA}/events.parquet").select("event_id", F.col("ts").cast("timestamp").alias("ts"))
     rows = carrier(spark, DATA, "events").where("ref_t < 9").join(events, "event_id").select("ts", *COLS)
