@@ -70,7 +70,8 @@ def test_shuffled_reports(spark, reports, tmp_path):
     assert cells(keeper.read(spark, "hist")) == cells(bare.read(spark, "hist")) == want and want
     ours = {(r.t, r.gx, r.gy): r.coef for r in keeper.read(spark, "coef").collect()}
     for r in cheb.coef_deltas(ups, POLY, 100_000, Horizon(4, 2)).where("t >= 11").collect():
-        assert ours[r.t, r.gx, r.gy] == pytest.approx(r.coef, abs=1e-9)
+        # what a replay inserts and deletes again leaves zeros; the stream never had it
+        assert ours.get((r.t, r.gx, r.gy), [0.0] * len(r.coef)) == pytest.approx(r.coef, abs=1e-9)
     keeper.apply(reports.where("ref_t < 3"), 3)
     assert cells(keeper.read(spark, "hist")) == want
     one = spark.createDataFrame([(1, 1, 10, 500_000, 500_000, 0, 0)], reports.schema)
