@@ -1,7 +1,7 @@
 """Language ID (operator 6): compression classification with per-language zstandard raw-content dictionaries.
 
-A text is compressed once with each language's dictionary; the language whose dictionary leaves the fewest bytes wins. The margin to the second says how sure that is.
-Short texts, which zstandard would store as they are, are measured by the bytes they add behind stretches of the dictionary.
+A text is measured with each language's dictionary, piece by piece, by the bytes that it adds behind a few stretches of that dictionary (alone, zstandard would store a short
+text as it is); the language with the fewest bytes wins. The margin to the second says how sure that is. Texts of all lengths go the same way.
 """
 
 from __future__ import annotations
@@ -16,7 +16,7 @@ from pyspark.sql import functions as F
 
 _WORD = re.compile(r"[^\W\d_]+")
 _LETTER = re.compile(r"[^\W\d_]")
-_SHORT, _BEHIND, _STRETCH = 250, 4, 1000
+_BEHIND, _STRETCH, _PIECE = 4, 1000, 4000
 
 
 def normalised(text: str) -> bytes:
@@ -59,10 +59,8 @@ class Classifier:
         self.base = [sum(len(t.compress(b)) for b in own) for t, own in zip(self.tools, self.before)]
 
     def _costs(self, data: bytes) -> list[int]:
-        if len(data) < _SHORT:
-            return [max(1, sum(len(t.compress(b + data)) for b in own) - base) for t, own, base in zip(self.tools, self.before, self.base)]
         pieces = [data[i : i + self.piece] for i in range(0, len(data), self.piece)]
-        return [sum(len(t.compress(p)) for p in pieces) for t in self.tools]
+        return [max(1, sum(len(t.compress(b + p)) for p in pieces for b in own) - len(pieces) * base) for t, own, base in zip(self.tools, self.before, self.base)]
 
     def __call__(self, text: str | None) -> tuple[str, float, float]:
         """Language, score and margin; ``und`` if there is no letter or no language was learned."""
@@ -75,7 +73,7 @@ class Classifier:
         return self.langs[best], min(1.0, margin / (margin + 0.02)) if margin > 0 else 0.0, margin
 
 
-def classify(docs: DataFrame, dictionaries: dict[str, bytes], level: int = 6, piece: int = 1000, min_margin: float = 0.002) -> DataFrame:
+def classify(docs: DataFrame, dictionaries: dict[str, bytes], level: int = 6, piece: int = _PIECE, min_margin: float = 0.002) -> DataFrame:
     """All columns of ``docs`` with ``lang_pred``, ``score`` (0 to 1) and ``rejected``.
 
     Only ``text`` is looked at, whole, in pieces of ``piece`` bytes. Null texts and texts without a letter: ``und``, score 0, rejected. Otherwise rejected says that the
@@ -98,7 +96,7 @@ def classify(docs: DataFrame, dictionaries: dict[str, bytes], level: int = 6, pi
     return docs.mapInArrow(run, schema)
 
 
-def keep_known(docs: DataFrame, dictionaries: dict[str, bytes], level: int = 6, piece: int = 1000, min_margin: float = 0.002) -> DataFrame:
+def keep_known(docs: DataFrame, dictionaries: dict[str, bytes], level: int = 6, piece: int = _PIECE, min_margin: float = 0.002) -> DataFrame:
     """``docs`` without the rows that ``classify`` rejects; columns stay as they are, whatever their names."""
     at = docs.columns.index("text")
 

@@ -414,6 +414,30 @@ def test_language_held_out_and_odd_rows(spark, data):
     assert langid.identify(docs(spark, [])).count() == 0
 
 
+def test_language_against_plain_compression(spark, data):
+    """Predictions by plain calls: bytes added behind four stretches of each dictionary, piece by piece, for every text length."""
+    import zstandard
+
+    table = spark.read.parquet(f"{data}/documents.parquet")
+    learned = langid.learn(table)
+    texts = [(r.doc_id, r.text) for r in table.collect() if r.text]
+    texts += [(10_000 + i, t[: 7 * i]) for i, (_, t) in enumerate(texts[:60])] + [(20_000, texts[0][1] * 30)]
+    want = {}
+    for i, t in texts:
+        body = langid.normalised(t)
+        if not body:
+            want[i] = "und"
+            continue
+        cost = {}
+        for lang in sorted(learned):
+            size = lambda x: len(zstandard.ZstdCompressor(level=6, dict_data=zstandard.ZstdCompressionDict(learned[lang], dict_type=zstandard.DICT_TYPE_RAWCONTENT), write_checksum=False, write_content_size=False, write_dict_id=False).compress(x))
+            stretches = [learned[lang][len(learned[lang]) * k // 4 :][:1000] + b" " for k in range(4)]
+            cost[lang] = max(1, sum(size(s + body[a : a + 4000]) - size(s) for a in range(0, len(body), 4000) for s in stretches))
+        want[i] = min(cost, key=lambda x: (cost[x], x))
+    got = langid.classify(docs(spark, texts), learned).collect()
+    assert {r.doc_id: r.lang_pred for r in got} == want
+
+
 def test_neighbours_recall_ties_and_odd_rows(spark, monkeypatch):
     monkeypatch.setattr(neighbours, "LEAF_ROWS", 128)
     rng = np.random.default_rng(7)

@@ -18,7 +18,7 @@ from .test_operators import groups_of, plain_set  # noqa: E402
 def test_stages_against_a_plain_version(spark):
     table = spark.read.parquet(f"{DATA}/documents.parquet")
     rows = {r.doc_id: r.asDict() for r in table.collect()}
-    tool = langid.Classifier(langid.learn(table), 6, 1000)
+    tool = langid.Classifier(langid.learn(table), 6, langid._PIECE)
     for d in [d for d, r in rows.items() if (got := tool(r["text"]))[0] == "und" or got[2] < 0.002]:
         del rows[d]
     key = lambda x: x.strip(" \t\n\x0b\f\r").translate({c: c + 32 for c in range(65, 91)})
