@@ -38,7 +38,8 @@ def exact_regions(objs: DataFrame, least: int, l: int, qt: int = 0, grid: GridSp
     """Filter and refinement: ``[by...], t, x_lo, x_hi, y_lo, y_hi`` (``joined``: touching rectangles across cells joined too; else with ``ci, cj``).
 
     ``t2``: every tick of ``[qt, t2]`` in one plan. Without the filter every cell is swept, which gives the same answer; so does a filter of several levels, in finer cells.
-    ``outside="halo"``: objects up to half a square outside the domain are seen from inside it. Cells that more than ``hot`` objects can reach are swept in parts. The filter's
+    ``outside="halo"``: objects up to half a square outside the domain are seen from inside it. Cells that more than ``hot`` objects can reach are swept in parts, which cuts
+    the same region in other rectangles. The filter's
     answer is found at once and kept in a checkpoint, the sweep's when it is asked for.
     """
     grid.check(l)

@@ -328,11 +328,11 @@ def _(spark, d):
     return api.dense_regions(_objs(spark, d), L, rel_rho=REL, filter_levels=2).agg(F.sum(scalar.rect_area()).alias("area"))
 
 
-@_register("exact_in_parts", _with(S.exact(), _RECT_SQL))
+@_register("exact_in_parts", _with(S.exact(), "SELECT CAST(sum((x_hi - x_lo) * (y_hi - y_lo)) AS BIGINT) AS area FROM exact"))
 def _(spark, d):
-    """Every cell that more than 100 objects can reach is swept in parts."""
+    """Every cell that more than 100 objects can reach is swept in parts: the same points, in rectangles cut otherwise."""
     objs = _objs(spark, d)
-    return api.exact_regions(objs, _count(objs), L, hot=100).select(*RECT)
+    return api.exact_regions(objs, _count(objs), L, hot=100).agg(F.sum(scalar.rect_area()).alias("area"))
 
 
 _HALO_POS = f"carrier AS MATERIALIZED ({carriers.carrier_sql()}), pos AS MATERIALIZED (SELECT * FROM (SELECT * EXCLUDE (x, y), x + vx * 30 AS x, y + vy * 30 AS y FROM carrier) WHERE x >= -20000 AND x < {S.EDGE + 20_000} AND y >= -20000 AND y < {S.EDGE + 20_000})"
