@@ -17,7 +17,7 @@ TABLES = "region nation customer supplier part orders lineitem events documents
 SOME = [
     "carrier_lineitem", "carrier_events", "trajectories", "point_density_probe_40", "region_density", "histogram_horizon", "histogram_updates", "histogram_replay", "neighborhood_window_50", "neighborhood_prefix_50",
     "cell_status_workload", "multilevel_filter", "candidate_fetch", "block_range_query", "refine_area_window", "refine_area_arrow", "refine_area_tile", "exact_regions", "mass_conservation", "coef_grid", "coef_updates",
-    "bnb_regions", "bnb_regions_folded", "grid_regions", "interval_bounds", "poly_bounds", "dense_square_anchors", "accuracy_cheb", "centres_dense", "status_cube", "last_report_asof", "motion_validity_interval", "reports_session", "late_reports", "udtf_dense_regions", "sql_functions",
+    "bnb_regions", "bnb_regions_folded", "grid_regions", "interval_bounds", "poly_bounds", "dense_square_anchors", "accuracy_cheb", "centres_dense", "exact_in_parts", "region_is_dense", "cell_status_halo", "bnb_nodes", "dense_squares", "connected_regions", "attribute_plane", "model_by_priority", "cost_model", "scaling_in_n", "status_cube", "last_report_asof", "motion_validity_interval", "reports_session", "late_reports", "udtf_dense_regions", "sql_functions",
 ]
 
 
@@ -46,7 +46,7 @@ def test_against_sql(spark, duck, name):
     a = sorted((tuple(plain(r[c]) for c in cols) for r in got.collect()), key=str)
     at = [want.columns.index(c) for c in cols]
     b = sorted((tuple(plain(r[i]) for i in at) for r in want.fetchall()), key=str)
-    assert len(a) == len(b)
+    assert len(a) == len(b) > 0
     for x, y in zip(a, b):
         assert all(p == q or (isinstance(p, float) and isinstance(q, float) and math.isclose(p, q, rel_tol=1e-9, abs_tol=2e-6)) for p, q in zip(x, y)), (x, y)
 
