@@ -28,9 +28,9 @@ def keep_one(docs: DataFrame, percent: int = 85) -> DataFrame:
     Rows that repeat both doc_id and text are one document (any of its rows stays); rows that repeat a doc_id with another text are documents of their own; rows with a null
     doc_id, and rows without words, are linked with nothing and stay.
     """
-    own = private("mark")
-    named = docs.where("doc_id is not null").withColumn(own, F.struct("doc_id", F.xxhash64("text").alias("mark")))
-    groups, _ = near_groups(named.select(F.col(own).alias("k"), "text"), percent)
-    kept = groups.where("k = component").select(F.col("k").alias(own)).distinct()
-    out = named.join(kept.hint("merge"), own, "left_semi").dropDuplicates([own]).select(*(f"`{c}`" for c in docs.columns))
+    mark = private("mark")
+    named = docs.where("doc_id is not null").withColumn(mark, F.xxhash64("text"))
+    groups, _ = near_groups(named.select(F.struct("doc_id", F.col(mark).alias("mark")).alias("k"), "text"), percent)
+    kept = groups.where("k = component").select(F.col("k.doc_id").alias("doc_id"), F.col("k.mark").alias(mark)).distinct()
+    out = named.join(kept.hint("merge"), ["doc_id", mark], "left_semi").dropDuplicates(["doc_id", mark]).select(*(f"`{c}`" for c in docs.columns))
     return out.unionByName(docs.where("doc_id is null"))
