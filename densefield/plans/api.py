@@ -34,7 +34,7 @@ def counted(objs: DataFrame, grid: GridSpec, t: int, by: tuple[str, ...] = (), t
     return rows.where("ci is not null").drop("objects"), n
 
 
-def exact_regions(objs: DataFrame, least: int, l: int, qt: int = 0, grid: GridSpec = GridSpec(), by: tuple[str, ...] = (), impl: str = "arrow", use_filter: bool = True, hist: DataFrame | None = None, joined: bool = True, refined_only: bool = False, t2: int | None = None, outside: str = "drop", filter_levels: int = 1, hot: int = 8192) -> DataFrame:
+def exact_regions(objs: DataFrame, least: int, l: int, qt: int = 0, grid: GridSpec = GridSpec(), by: tuple[str, ...] = (), impl: str = "arrow", use_filter: bool = True, hist: DataFrame | None = None, joined: bool = True, refined_only: bool = False, t2: int | None = None, outside: str = "drop", filter_levels: int = 1, hot: int = 32_768) -> DataFrame:
     """Filter and refinement: ``[by...], t, x_lo, x_hi, y_lo, y_hi`` (``joined``: touching rectangles across cells joined too; else with ``ci, cj``).
 
     ``t2``: every tick of ``[qt, t2]`` in one plan. Without the filter every cell is swept, which gives the same answer; so does a filter of several levels, in finer cells.

@@ -774,18 +774,27 @@ def _cost_sql(rel: int) -> str:
     )
 
 
-@_register("cost_model", " UNION ALL ".join(f"SELECT * FROM ({_cost_sql(rel)})" for rel in range(1, 6)))
-def _(spark, d):
-    """Reads of the exact method for thresholds 1 to 5; the model reads nothing."""
+def _cost(spark: SparkSession, d: str, rels: range) -> DataFrame:
     objs, out = _objs(spark, d), None
     n = objs.count()
-    for rel in range(1, 6):
+    for rel in rels:
         fetched = experiments.fetched_with_ids(objs, min_count(abs_rho(rel, n), L), L)
         one = measures.cost_model(objs, fetched, GRID).select(F.lit(rel).alias("rel"), "cells", "objects", "pages", "pages_all", "pages_read", "pages_distinct", "io_ms")
         out = one if out is None else out.unionByName(one)
     return out
 
 
+@_register("cost_model", _cost_sql(REL))
+def _(spark, d):
+    """Reads of the exact method; the model reads nothing."""
+    return _cost(spark, d, range(REL, REL + 1))
+
+
+@_register("cost_model_thresholds", " UNION ALL ".join(f"SELECT * FROM ({_cost_sql(rel)})" for rel in range(1, 6)))
+def _(spark, d):
+    return _cost(spark, d, range(1, 6))
+
+
 @_register("explain_query", _with(f"{S.filtered()}, {S.fetched(L)}", "SELECT status AS stage, count(*) AS items FROM cells GROUP BY status UNION ALL SELECT 'objects fetched', count(*) FROM fetched"))
 def _(spark, d):
     objs = _objs(spark, d)
