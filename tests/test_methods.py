@@ -412,3 +412,34 @@ def test_experiments(spark, data):
     assert experiments.cpu_seconds() > 0
     per = experiments.update_cost(carrier(spark, data, "events").where("ref_t < 10"))
     assert per["updates"] > 0 and per["cheb_s"] > 0
+
+
+def test_boxes_agree_with_the_plain_sweep(monkeypatch):
+    """Counting box by box gives the plain sweep's pieces and areas, cut at any stops."""
+    from densefield.operators import coverage
+
+    rng = np.random.default_rng(21)
+    for n, edge in ((0, 300), (5, 300), (400, 300), (900, 5000)):
+        at = [rng.integers(-edge + 1, 2 * edge, n) for _ in range(2)]
+        rect = [np.clip(z + s * edge, 0, edge) for z in at for s in (-1, 1)]
+        w, box = rng.integers(1, 3, n), (0, edge, 0, edge)
+        for least in (1, n // 2, int(n * 0.66), 2 * n + 1):
+            plain, boxed = (coverage.dense_pieces(*rect, w, box, least, b) for b in (False, True))
+            assert all(np.array_equal(a, b) for a, b in zip(plain, boxed))
+            some = coverage.Boxes(*rect, w, box, [edge // 3], [edge // 2])
+            area = some.areas([least, least + 1])[0]
+            i, j = (np.searchsorted(b, np.searchsorted(s, v)) for b, s, v in ((some.bx, some.xs, edge // 3), (some.by, some.ys, edge // 2)))
+            parts = [((np.minimum(plain[1], a) - plain[0]).clip(0) * (np.minimum(plain[3], b) - plain[2]).clip(0)).sum() for a, b in ((edge, edge), (edge // 3, edge // 2))]
+            assert [area.sum(), area[:i, :j].sum()] == parts
+
+
+def test_parts_and_lone_cells_give_the_same_rectangles(spark, monkeypatch):
+    rng = np.random.default_rng(11)
+    o = objs(spark, [(int(x), int(y)) for x, y in rng.normal(30, 6, (300, 2)).round() if 0 <= x < 60 and 0 <= y < 60] + POINTS)
+    answer = lambda **options: sorted(map(tuple, api.exact_regions(o, 60, 10, grid=GRID, joined=False, **options).collect()))
+    plain = answer()
+    assert plain and answer(hot=1) == plain
+    monkeypatch.setattr(sweep, "_TILE_OBJECTS", 100)
+    assert answer() == plain
+    monkeypatch.setattr(sweep, "TASK_OBJECTS", 100)
+    assert (raster(api.exact_regions(o, 60, 10, grid=GRID, joined=False, hot=100)) == raster(api.exact_regions(o, 60, 10, grid=GRID, use_filter=False, impl="window"))).all()
