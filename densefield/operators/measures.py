@@ -12,7 +12,10 @@ from .regions import region_measures
 
 def accuracy(truth: DataFrame, answer: DataFrame, edge: int = 10_000, keys: tuple[str, ...] = ("t",)) -> DataFrame:
     """``[keys...], area_truth, area_answer, area_both, r_fp, r_fn``: what the answer has too much, and lacks, over the true area; both null if there is none."""
-    m = region_measures(truth, answer, edge, keys)
+    return error_ratios(region_measures(truth, answer, edge, keys))
+
+
+def error_ratios(m: DataFrame) -> DataFrame:
     whole = F.when(F.col("area_truth") > 0, F.col("area_truth"))
     return m.withColumns({"r_fp": (F.col("area_answer") - F.col("area_both")) / whole, "r_fn": (F.col("area_truth") - F.col("area_both")) / whole})
 

@@ -8,13 +8,14 @@ from collections import Counter
 from collections.abc import Iterable
 from functools import reduce
 
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from ..config import GridSpec, Horizon, PolySpec, abs_rho, min_count
-from ..operators import baselines, bnb, cheb, filtering, histogram, measures, sweep
+from ..functions.scalar import rect_area
+from ..operators import baselines, bnb, cheb, filtering, histogram, measures, regions, sweep
 from ..operators.cuts import cut
-from ..operators.motion import pair_updates, positions_at
+from ..operators.motion import pair_updates, positions_at, positions_between
 from ..operators.regions import RECT
 from .api import exact_regions
 
@@ -27,32 +28,47 @@ def query_ticks(queries: int = 20, horizon: Horizon = Horizon(), now: int = 0) -
 def accuracy_sweep(objs: DataFrame, n: int, l: int = 40_000, rels: tuple[float, ...] = (1, 2, 3, 4, 5), qt: int | Iterable[int] = 0, grids: tuple[GridSpec, ...] = (GridSpec(),), polys: tuple[PolySpec, ...] = (PolySpec(),), methods: tuple[str, ...] = ("cheb", "optimistic", "pessimistic")) -> DataFrame:
     """``method, rel, l, m, g, k, bytes, t, area_truth, area_answer, area_both, r_fp, r_fn`` of all combinations at each tick of ``qt``. Truth is the exact method on the first grid.
 
-    The truth of a threshold is found once, for all ticks in one plan, and so are counters and coefficients; all answers are measured together.
+    Counters and coefficients are found once, for all ticks in one plan, and one fetch does for the truth of all thresholds. All answers are measured where a cell is swept, so
+    the truth's rectangles are never kept.
     """
     ticks = [qt] if isinstance(qt, int) else sorted(set(qt))
     wanted = F.col("t").isin(ticks)
     span = {"t2": ticks[-1]} if len(ticks) > 1 else {}
     bounds = {rel: (abs_rho(rel, n), min_count(abs_rho(rel, n), l)) for rel in rels}
     union = lambda parts: reduce(DataFrame.unionByName, parts)
-    kind = {"method": "string", "m": "int", "g": "int", "k": "int", "bytes": "long"}
-    label = lambda *v: [F.lit(x).cast(kind[c]).alias(c) for c, x in zip(kind, v)]
-    tagged = lambda df, rel: df.select(F.lit(float(rel)).alias("rel"), "t", *RECT)
-    truth = cut(union([tagged(exact_regions(objs, least, l, ticks[0], grids[0], joined=False, **span).where(wanted), rel) for rel, (_, least) in bounds.items()]))
+    asked = objs.sparkSession.createDataFrame([(float(rel), least) for rel, (_, least) in bounds.items()], "qid double, min_count long")
     answers, labels = [], []
+    answer = lambda df: df.select("rel", "t", *RECT, F.lit(len(labels)).alias("label"))
     for p in polys if "cheb" in methods else ():
-        labels.append(("cheb", 0, p.g, p.k, p.bytes(Horizon())))
         coefs = cut(cheb.build_coefs(objs, p, l, ticks[0], span.get("t2")).where(wanted))
-        answers += [tagged(bnb.approx_regions(coefs, p, float(rho * l * l)), rel).select("*", *label(*labels[-1])) for rel, (rho, _) in bounds.items()]
-    asked = objs.sparkSession.createDataFrame([(float(rel), least) for rel, (_, least) in bounds.items()], "qid double, min_count long")
+        answers += [answer(bnb.approx_regions(coefs, p, float(rho * l * l)).withColumn("rel", F.lit(float(rel)))) for rel, (rho, _) in bounds.items()]
+        labels.append(("cheb", 0, p.g, p.k, p.bytes(Horizon())))
     filters = [m for m in methods if m != "cheb"]
-    for g in grids if filters else ():
-        cells = cut(filtering.filter_step(objs, g, l, ticks[0], asked, **span).where(wanted & F.col("status").isin("accept", "candidate")).select("qid", "t", "ci", "cj", "status"))
+    for n_grid, g in enumerate(grids if filters else grids[:1]):
+        cells = filtering.filter_step(objs, g, l, ticks[0], asked, **span).where(wanted & F.col("status").isin("accept", "candidate"))
+        cells = cut(cells.select("qid", F.col("min_count").alias("least"), "t", "ci", "cj", "n_exp", "status"))
+        undecided = cells if n_grid == 0 else undecided
         for method in filters:
+            answers.append(answer(baselines.hist_regions(cells, g, method, ("qid",)).withColumnRenamed("qid", "rel")))
             labels.append((method, g.m, 0, 0, g.bytes(Horizon())))
-            answers.append(baselines.hist_regions(cells, g, method, ("qid",)).withColumnRenamed("qid", "rel").select("rel", "t", *RECT, *label(*labels[-1])))
-    keys = ("rel", "t", *kind)
-    every = F.inline(F.array(*(F.struct(*label(*v)) for v in labels)))
-    got = measures.accuracy(truth.select("rel", "t", *RECT, every), union(answers), grids[0].cell, keys)
+    # what is asked about each cell of the first grid: all of it (the truth, label -1), and each answer's part of it
+    first = grids[0]
+    undecided = sweep.shared_tiles(undecided, ("qid",)).withColumn("tile", F.min("tile").over(Window.partitionBy("t", "ci", "cj")))
+    parts = regions.bucketed(union(answers), first.cell).select(F.col("rel").alias("qid"), "t", F.col("bi").cast("int").alias("ci"), F.col("bj").cast("int").alias("cj"), "label", *RECT)
+    whole = regions.accepted_rects(undecided.withColumn("label", F.lit(-1)), first, ("qid", "label"))
+    pieces = cut(whole.select(*parts.columns).unionByName(parts).join(undecided, ["qid", "t", "ci", "cj"], "left"))
+    area = F.sum(rect_area()).alias("area")
+    own = pieces.where("label >= 0").groupBy("t", "qid", "label").agg(area)
+    swept = sweep.measure_shared(positions_between(objs, ticks[0], span.get("t2")).where(wanted), pieces.where("status = 'candidate'"), first, l, ticks[-1] - ticks[0] + 1)
+    dense = pieces.where("status = 'accept'").groupBy("t", "qid", "label").agg(area).unionByName(swept)
+    dense = cut(dense.groupBy("t", "qid", "label").agg(F.sum("area").alias("area")))
+    every = F.explode(F.array(*(F.lit(i) for i in range(len(labels)))))
+    side = lambda df, **v: df.select("t", "qid", "label", *(F.lit(v.get(c, 0)).cast("long").alias(c) if not v.get(c) else F.col(v[c]).alias(c) for c in ("area_truth", "area_answer", "area_both")))
+    rows = [side(dense.where("label < 0").withColumn("label", every), area_truth="area"), side(own, area_answer="area"), side(dense.where("label >= 0"), area_both="area")]
+    got = union(rows).groupBy("t", "qid", "label").agg(*(F.sum(c).alias(c) for c in ("area_truth", "area_answer", "area_both"))).where("area_truth > 0 or area_answer > 0")
+    kind = {"method": "string", "m": "int", "g": "int", "k": "int", "bytes": "long"}
+    named = F.array(*(F.struct(*(F.lit(x).cast(kind[c]).alias(c) for c, x in zip(kind, v))) for v in labels))
+    got = measures.error_ratios(got.select("*", named[F.col("label")].alias("named")).select("t", F.col("qid").alias("rel"), "named.*", "area_truth", "area_answer", "area_both"))
     return got.select("method", "rel", F.lit(l).alias("l"), "m", "g", "k", "bytes", "t", "area_truth", "area_answer", "area_both", "r_fp", "r_fn")
 
 

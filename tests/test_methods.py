@@ -443,3 +443,24 @@ def test_parts_and_lone_cells_give_the_same_rectangles(spark, monkeypatch):
     assert answer() == plain
     monkeypatch.setattr(sweep, "TASK_OBJECTS", 100)
     assert (raster(api.exact_regions(o, 60, 10, grid=GRID, joined=False, hot=100)) == raster(api.exact_regions(o, 60, 10, grid=GRID, use_filter=False, impl="window"))).all()
+
+
+@pytest.mark.parametrize("lone", [False, True])
+def test_accuracy_keeps_no_rectangles_of_the_truth(spark, data, monkeypatch, lone):
+    from densefield.plans import experiments
+    from densefield.sources.carriers import carrier
+
+    o = carrier(spark, data, "orders")
+    n = o.count()
+    truth = {t: api.exact_regions(o, min_count(abs_rho(5, n), 40_000), 40_000, t, joined=False) for t in (0, 3)}
+    model = {t: api.dense_regions(o, 40_000, t, rel_rho=5, method="cheb", n=n) for t in (0, 3)}
+    want = {t: measures.accuracy(truth[t], model[t]).first() for t in (0, 3)}
+
+    def refuse(*_, **__):
+        raise AssertionError("no rectangles are needed")
+
+    monkeypatch.setattr(experiments, "exact_regions", refuse)
+    if lone:
+        monkeypatch.setattr(sweep, "_TILE_OBJECTS", 10)
+    for r in experiments.accuracy_sweep(o, n, rels=(5, 4), qt=(0, 3), methods=("cheb",)).where("rel = 5").collect():
+        assert all(r[c] == want[r.t][c] for c in ("area_truth", "area_answer", "area_both", "r_fp", "r_fn"))
