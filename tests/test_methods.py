@@ -464,3 +464,13 @@ def test_accuracy_keeps_no_rectangles_of_the_truth(spark, data, monkeypatch, lon
         monkeypatch.setattr(sweep, "_TILE_OBJECTS", 10)
     for r in experiments.accuracy_sweep(o, n, rels=(5, 4), qt=(0, 3), methods=("cheb",)).where("rel = 5").collect():
         assert all(r[c] == want[r.t][c] for c in ("area_truth", "area_answer", "area_both", "r_fp", "r_fn"))
+
+
+def test_band_counts_meet_no_objects_with_pieces(spark):
+    o = objs(spark, POINTS)
+    cells = filtering.filter_step(o, GRID, 10, 0, 4).where("status = 'candidate'")
+    fetched = sweep.fetch_for_cells(motion.positions_at(o, 0, SMALL), cells, GRID, 10)
+    rows = lambda df: sorted(tuple(r) for r in df.select("ci", "cj", "x_lo", "band").distinct().collect())
+    got = sweep.band_counts(fetched, GRID, 4)
+    assert rows(got) == rows(sweep.x_bands(fetched, GRID, 4)) != []
+    assert got.count() == len(rows(got))
