@@ -6,6 +6,7 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
+from pyspark.sql import DataFrame
 from pyspark.sql.datasource import DataSource, DataSourceReader, InputPartition, SimpleDataSourceStreamReader
 
 _SCHEMA = "oid long, ref_t int, x long, y long, vx long, vy long"
@@ -13,8 +14,13 @@ _ROWS = 100_000
 
 
 def objects(first: int, last: int, seed: int, layout: str, edge: int = 1_000_000, tick: int = 0) -> list[np.ndarray]:
-    """Columns of objects ``first`` to ``last``: each object's numbers depend on its id, the seed and the tick only."""
-    ids = np.arange(first, last, dtype=np.uint64)
+    """Columns of objects ``first`` to ``last``."""
+    return numbered(np.arange(first, last, dtype=np.uint64), seed, layout, edge, tick)
+
+
+def numbered(ids: np.ndarray, seed: int, layout: str, edge: int = 1_000_000, tick: int = 0) -> list[np.ndarray]:
+    """Columns of the objects with these ids: each object's numbers depend on its id, the seed and the tick only."""
+    ids = ids.astype(np.uint64)
 
     def u(salt: int) -> np.ndarray:
         with np.errstate(over="ignore"):
@@ -44,6 +50,16 @@ def objects(first: int, last: int, seed: int, layout: str, edge: int = 1_000_000
     return [ids.astype(np.int64), np.full(len(ids), tick, np.int32), clip(x), clip(y), np.floor(speed * np.cos(angle)).astype(np.int64), np.floor(speed * np.sin(angle)).astype(np.int64)]
 
 
+def keyed_objects(keys: DataFrame, seed: int = 42, layout: str = "hub") -> DataFrame:
+    """Objects with the (whole, not null) keys of a table's one column as ids, drawn in the tasks that read it."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in batches:
+            yield pa.RecordBatch.from_arrays([pa.array(c) for c in numbered(b.column(0).to_numpy(zero_copy_only=False), seed, layout)], ["oid", "ref_t", "x", "y", "vx", "vy"])
+
+    return keys.where(keys[keys.columns[0]].isNotNull()).mapInArrow(run, _SCHEMA)
+
+
 class _Part(InputPartition):
     def __init__(self, first: int, last: int) -> None:
         self.first, self.last = first, last
