@@ -11,6 +11,7 @@ import __spark_entry__ as entry
 from .conftest import DATA
 
 NAMES = [
+    "sql_functions",
     "query_times",
     "memory_bytes",
     "interval_bounds",
