@@ -44,3 +44,16 @@ def test_shared_sweep_sends_packs(spark, data, monkeypatch):
     by_cell = sweep.refine_arrow(sweep.fetch_for_cells(pos, cand, GridSpec(), 40_000), GridSpec(), 48)
     order = ["ci", "cj", "x_lo", "y_lo"]
     assert got.orderBy(order).collect() == by_cell.orderBy(order).collect()
+
+
+def test_relative_threshold_reads_the_objects_once(spark, data, monkeypatch):
+    """The joins behind a carrier are run once: threshold, counters and sweep take the kept positions."""
+    o = carrier(spark, data, "lineitem")
+    seen = spark.sparkContext.accumulator(0)
+    tapped = o.mapInArrow(lambda batches: (seen.add(len(b)) or b for b in batches), o.schema)
+    got = api.dense_regions(tapped, 40_000, rel_rho=5)
+    rects = sorted(map(tuple, got.collect()))
+    n = o.count()
+    assert seen.value == n
+    least = api.min_count(api.abs_rho(5, n), 40_000)
+    assert rects == sorted(map(tuple, api.exact_regions(o, least, 40_000).collect())) != []
