@@ -6,7 +6,7 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import functions as F
 
-from densefield.config import GridSpec
+from densefield.config import Domain, GridSpec
 from densefield.operators import motion, packs, sweep
 from densefield.plans import api
 from densefield.sources.carriers import carrier
@@ -57,3 +57,17 @@ def test_relative_threshold_reads_the_objects_once(spark, data, monkeypatch):
     assert seen.value == n
     least = api.min_count(api.abs_rho(5, n), 40_000)
     assert rects == sorted(map(tuple, api.exact_regions(o, least, 40_000).collect())) != []
+
+
+def test_window_sweep_meets_no_cell_of_objects_with_its_pieces(spark, monkeypatch):
+    """X pieces of a whole cell don't meet its objects: it is cut in boxes first, and only boxes inside which few objects have an edge are swept."""
+
+    def refuse(*_, **__):
+        raise AssertionError("rows would grow with the square of a cell's objects")
+
+    x, y = np.random.default_rng(3).normal(500, 60, (2, 400)).astype(int)
+    o = spark.createDataFrame([(i, 0, int(a), int(b), 0, 0) for i, (a, b) in enumerate(zip(x, y))], "oid long, ref_t int, x long, y long, vx long, vy long")
+    grid = GridSpec(10, Domain(1000))
+    monkeypatch.setattr(sweep, "x_bands", refuse)
+    got, want = (sorted(map(tuple, api.exact_regions(o, 150, 200, grid=grid, impl=impl, refined_only=True).collect())) for impl in ("window", "arrow"))
+    assert got == want != []
