@@ -8,6 +8,7 @@ from pyspark.sql import functions as F
 
 from densefield.config import Domain, GridSpec
 from densefield.operators import motion, packs, sweep
+from densefield.operators.coverage import Boxes, slabs
 from densefield.plans import api
 from densefield.sources.carriers import carrier
 
@@ -71,3 +72,49 @@ def test_window_sweep_meets_no_cell_of_objects_with_its_pieces(spark, monkeypatc
     monkeypatch.setattr(sweep, "x_bands", refuse)
     got, want = (sorted(map(tuple, api.exact_regions(o, 150, 200, grid=grid, impl=impl, refined_only=True).collect())) for impl in ("window", "arrow"))
     assert got == want != []
+
+
+def test_events_say_what_the_counts_are():
+    """Running sums over a row's events, from each piece's first count, are the counts of its pieces; dense pieces outside the rows there are none."""
+    rng = np.random.default_rng(7)
+    for n, edge, half in ((1, 40, 5), (300, 40, 30), (300, 300, 60), (900, 300, 400), (1400, 1000, 300)):
+        x, y = rng.normal(edge / 2, edge / 2, (2, n)).astype(int)
+        near = (x + half > 0) & (x - half < edge) & (y + half > 0) & (y - half < edge)
+        x, y, w = x[near], y[near], rng.integers(1, 4, near.sum())
+        rects = [np.maximum(x - half, 0), np.minimum(x + half, edge), np.maximum(y - half, 0), np.minimum(y + half, edge), w]
+        boxes = Boxes(*rects, (0, edge, 0, edge))
+        counts = np.concatenate([c for _, c in slabs(*rects, boxes.xs, boxes.ys)])
+        for least in {1, int(np.median(counts)) + 1, int(counts.max())}:
+            strip, (wide, x_lo, x_hi, low), (high, ys, inner, change) = boxes.events(least)
+            dense = np.zeros(counts.shape, bool)
+            p, q, r = (np.append(0, np.cumsum(v)) for v in (wide, high, inner))
+            for k in range(len(strip)):
+                j = np.searchsorted(boxes.ys, ys[q[k] : q[k + 1]])
+                for i in range(p[k], p[k + 1]):
+                    at = np.searchsorted(boxes.xs, x_lo[i])
+                    assert boxes.xs[at + 1] == x_hi[i]
+                    n_at = low[i] + np.append(0, np.cumsum(change[r[k] : r[k + 1]]))
+                    if len(j) > 2:
+                        assert np.array_equal(n_at, counts[at, j[:-1]])
+                    for a, b, v in zip(j[:-1], j[1:], n_at):
+                        dense[at, a:b] |= v >= least
+            assert np.array_equal(dense, counts >= least)
+
+
+def test_window_sweep_sends_packs(spark, monkeypatch):
+    """Objects of the window sweep take no rows of their own; with groups and ticks, and where cells are too full for a task, the rectangles are the same."""
+    x, y = np.random.default_rng(5).normal(500, 130, (2, 900)).astype(int)
+    o = spark.createDataFrame([(i, 0, int(a), int(b), i % 7 - 3, i % 5 - 2, i % 2) for i, (a, b) in enumerate(zip(x, y))], "oid long, ref_t int, x long, y long, vx long, vy long, g int")
+    grid = GridSpec(10, Domain(1000))
+    got = lambda impl, **more: sorted(map(tuple, api.exact_regions(o, 60, 200, grid=grid, impl=impl, refined_only=True, **more).collect()))
+    want, grouped = got("arrow"), got("arrow", by=("g",), t2=2, outside="halo")
+    with monkeypatch.context() as m:
+        m.setattr(sweep, "TASK_OBJECTS", 120)
+        assert got("window") == want != []
+
+    def refuse(*_, **__):
+        raise AssertionError("a row for each object and cell")
+
+    monkeypatch.setattr(sweep, "fetch_for_cells", refuse)
+    assert got("window") == want
+    assert got("window", by=("g",), t2=2, outside="halo") == grouped != []
